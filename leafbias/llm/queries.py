@@ -6,10 +6,18 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact_dedup, mixing, packing, simhash, toxicity
+from . import embedding_join, exact_dedup, mixing, packing, pii, simhash, toxicity, training_order
 from .common import documents
 
 
+def op1_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_join.near_vectors(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
+
+
+def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.digest(documents(spark, sf_dir))
+
+
 def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_dedup(documents(spark, sf_dir))
 
@@ -27,12 +35,16 @@ def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mixed(documents(spark, sf_dir))
 
 
+def op9_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return training_order.listing(training_order.shards(documents(spark, sf_dir)))
+
+
 def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(documents(spark, sf_dir))
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op4_exact_dedup, op5_simhash_near_dedup, op6_toxicity, op7_mixing, op10_packing)
+    f.__name__: f for f in (op1_embedding_near_dedup, op2_pii, op4_exact_dedup, op5_simhash_near_dedup, op6_toxicity, op7_mixing, op9_training_order, op10_packing)
 }
 
 ORACLE_SQL: dict[str, str] = {

@@ -14,6 +14,7 @@ repeat are scored alike. Other columns are ignored.
 
 from __future__ import annotations
 
+import math
 import re
 from collections import Counter
 from collections.abc import Iterator
@@ -56,20 +57,26 @@ class NoisyOr:
         """The cues of a word that have weights; remembered for a bounded number of words."""
         if len(self.known) > 500_000:
             self.known.clear()
-        found = self.known[word] = tuple(c for c in cues({word}) if c in self.weights) if word[: PREFIXES[0]] in self.stems else ()
+        held = self.weights
+        found = [word] if word in held else []
+        if word[: PREFIXES[0]] in self.stems:
+            found += [c for n in PREFIXES if len(word) > n and (c := word[:n] + "*") in held]
+        self.known[word] = found = tuple(found)
         return found
 
     def logit(self, sentence: str) -> float | None:
         """Of a lower-case sentence; the bias where no cue occurs, none where there is no word."""
-        known, hit = self.known, set()
         words = TOKEN.findall(sentence)
+        if not words:
+            return None
+        known, hit = self.known, None
         for w in words:
             found = known.get(w)
             if found is None:
                 found = self._of(w)
             if found:
-                hit.update(found)
-        return self.bias + sum(self.weights[c] for c in sorted(hit)) if words else None
+                hit = hit.union(found) if hit else set(found)
+        return self.bias + sum(self.weights[c] for c in sorted(hit)) if hit else self.bias
 
     def sentence_scores(self, text: str) -> list[tuple[str, float]]:
         """The sentences of a text that hold words, each with its own score."""
@@ -85,27 +92,41 @@ class NoisyOr:
                 if z == self.bias:
                     n += 1
                 else:
-                    total += float(np.logaddexp(0.0, z))
-        return float(-np.expm1(-(total + n * np.log1p(np.exp(self.bias)))))
+                    total += max(z, 0.0) + math.log1p(math.exp(-abs(z)))
+        return -math.expm1(-(total + n * math.log1p(math.exp(self.bias))))
 
 
-def telling_words(bags: list[list[set[str]]], labels: list[int]) -> dict[str, int]:
-    """Words that toxic documents hold in more distinct sentences than chance allows.
+def bag_of(text: str) -> list[list[str]]:
+    """The distinct words of each sentence of a text."""
+    return [b for b in (sorted(set(TOKEN.findall(s))) for s in SENTENCE.split(text.lower())) if b]
 
-    A word is counted once for each distinct sentence, so that copies and near-copies of a
+
+def _counted(texts: list[str], only: set[str] | None) -> tuple[Counter, int]:
+    """Cues by distinct sentences, and how many of these there are; ``only`` bounds the cues counted."""
+    held: Counter = Counter()
+    known: set[int] = set()
+    for t in texts:
+        for sentence in bag_of(t):
+            if (key := hash(tuple(sentence))) not in known:
+                known.add(key)
+                found = cues(set(sentence))
+                held.update(found if only is None else found & only)
+    return held, len(known)
+
+
+def telling_words(toxic: list[str], clean: list[str]) -> dict[str, int]:
+    """Cues that toxic documents hold in more distinct sentences than chance allows.
+
+    A cue is counted once for each distinct sentence, so that copies and near-copies of a
     document lend its words no weight. It is kept where it stands in at least ``LEAST``
     distinct sentences of toxic documents and a one-sided Poisson score against the clean
     rate is at least ``SCORE``.
     """
-    held = (Counter(), Counter())
-    known: tuple[set, set] = (set(), set())
-    for bag, y in zip(bags, labels):
-        for sentence in bag:
-            if (key := frozenset(sentence)) not in known[y]:
-                known[y].add(key)
-                held[y].update(sentence)
-    ratio = len(known[1]) / max(1, len(known[0]))
-    score = {w: (n - ratio * held[0][w]) / np.sqrt(ratio * held[0][w] + ratio * (1 + ratio)) for w, n in held[1].items() if n >= LEAST}
+    held, n = _counted(toxic, None)
+    held = {w: k for w, k in held.items() if k >= LEAST}
+    other, m = _counted(clean, set(held))
+    ratio = n / max(1, m)
+    score = {w: (k - ratio * other[w]) / np.sqrt(ratio * other[w] + ratio * (1 + ratio)) for w, k in held.items()}
     order = sorted((w for w, z in score.items() if z >= SCORE), key=lambda w: (-score[w], w))[:MAX_WORDS]
     return {w: i for i, w in enumerate(order)}
 
@@ -114,14 +135,14 @@ def fit(texts: list[str], labels: list[int], epochs: int = EPOCHS, rate: float =
     """Fits sentence weights to document labels by AdaGrad on the noisy-or likelihood."""
     pairs = dict(zip(texts, labels))
     texts, labels = list(pairs), list(pairs.values())
-    bags = [[cues(b) for b in (set(TOKEN.findall(s)) for s in SENTENCE.split(t.lower())) if b] for t in texts]
-    words = telling_words(bags, labels)
+    words = telling_words([t for t, y in pairs.items() if y], [t for t, y in pairs.items() if not y])
     if not words:
         return NoisyOr({}, PRIOR)
     word, sent, doc, s = [], [], [], 0
-    for d, bag in enumerate(bags):
-        for sentence in bag:
-            hit = [words[w] for w in sentence if w in words]
+    stems = {w[: PREFIXES[0]] for w in words}
+    for d, t in enumerate(texts):
+        for sentence in bag_of(t):
+            hit = [words[c] for c in sorted(cues({w for w in sentence if w[: PREFIXES[0]] in stems})) if c in words]
             word += hit
             sent += [s] * len(hit)
             doc.append(d)
