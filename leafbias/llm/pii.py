@@ -78,8 +78,12 @@ def passes(kind: str, v: Column) -> Column:
     return F.lit(True)
 
 
+def _passing(kind: str):
+    return lambda x: passes(kind, x["v"])
+
+
 def base_spans(text: Column) -> dict[str, Column]:
-    return {k: F.filter(spans_of(text, PATTERNS[k]), lambda x, k=k: passes(k, x["v"])) for k in KINDS}
+    return {k: F.filter(spans_of(text, PATTERNS[k]), _passing(k)) for k in KINDS}
 
 
 def listed(spans: Column) -> Column:
@@ -91,23 +95,23 @@ def with_contexts(rows: DataFrame) -> DataFrame:
     """Adds ``base``: spans with kind, place, value and the text on both sides, by kind and start."""
     text = F.col("text")
     rows = rows.withColumns({f"_{k}": c for k, c in base_spans(text).items()})
-    parts = []
-    for k in KINDS:
-        parts.append(
-            F.transform(
-                F.col(f"_{k}"),
-                lambda x, k=k: F.struct(
-                    F.lit(k).alias("kind"),
-                    x["s"].alias("s"),
-                    x["e"].alias("e"),
-                    x["v"].alias("v"),
-                    F.greatest(x["s"] - WINDOW, F.lit(0)).alias("from"),
-                    F.substring(text, F.greatest(x["s"] - WINDOW, F.lit(0)) + 1, x["s"] - F.greatest(x["s"] - WINDOW, F.lit(0))).alias("before"),
-                    F.substring(text, x["e"] + 1, F.lit(WINDOW)).alias("after"),
-                ),
+
+    def around(kind: str):
+        def made(x: Column) -> Column:
+            start = F.greatest(x["s"] - WINDOW, F.lit(0))
+            return F.struct(
+                F.lit(kind).alias("kind"),
+                x["s"].alias("s"),
+                x["e"].alias("e"),
+                x["v"].alias("v"),
+                start.alias("from"),
+                F.substring(text, start + 1, x["s"] - start).alias("before"),
+                F.substring(text, x["e"] + 1, F.lit(WINDOW)).alias("after"),
             )
-        )
-    return rows.withColumn("base", F.concat(*parts)).drop(*[f"_{k}" for k in KINDS])
+
+        return made
+
+    return rows.withColumn("base", F.concat(*[F.transform(F.col(f"_{k}"), around(k)) for k in KINDS])).drop(*[f"_{k}" for k in KINDS])
 
 
 def context_terms(found: DataFrame) -> DataFrame:
@@ -149,10 +153,14 @@ def detect(docs: DataFrame, **thresholds) -> DataFrame:
     return found.join(told, "_row", "left").select("_row", "doc_id", "base", F.coalesce("told", empty).alias("told"))
 
 
+def _of_kind(kind: str):
+    return lambda x: x["kind"] == kind
+
+
 def digest(docs: DataFrame, **thresholds) -> DataFrame:
     """(doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_terms)."""
     found = detect(docs, **thresholds)
-    counts = [F.size(F.filter("base", lambda x, k=k: x["kind"] == k)).cast("long").alias(f"n_{k}") for k in KINDS]
+    counts = [F.size(F.filter("base", _of_kind(k))).cast("long").alias(f"n_{k}") for k in KINDS]
     plain = F.transform("base", lambda x: F.struct(x["kind"].alias("kind"), x["s"].alias("s"), x["e"].alias("e")))
     return found.select("doc_id", *counts, F.sha2(listed(F.col("base")).cast("binary"), 256).alias("base_sha256"), listed(F.concat(plain, F.col("told"))).alias("spans"), F.size("told").cast("long").alias("n_terms"))
 
