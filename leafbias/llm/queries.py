@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import embedding_join, exact_dedup, mixing, packing, pii, simhash, toxicity, training_order
+from . import embedding_join, exact_dedup, mixing, packing, pii, simhash, substring_dedup, toxicity, training_order
 from .common import documents
 
 
@@ -35,6 +35,10 @@ def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mixed(documents(spark, sf_dir))
 
 
+def op8_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.substring_dedup(documents(spark, sf_dir))
+
+
 def op9_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     return training_order.listing(training_order.shards(documents(spark, sf_dir)))
 
@@ -44,7 +48,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_embedding_near_dedup, op2_pii, op4_exact_dedup, op5_simhash_near_dedup, op6_toxicity, op7_mixing, op9_training_order, op10_packing)
+    f.__name__: f for f in (op1_embedding_near_dedup, op2_pii, op4_exact_dedup, op5_simhash_near_dedup, op6_toxicity, op7_mixing, op8_suffix_array_dedup, op9_training_order, op10_packing)
 }
 
 ORACLE_SQL: dict[str, str] = {
