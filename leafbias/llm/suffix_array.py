@@ -53,14 +53,14 @@ def common_prefixes(text: np.ndarray, order: np.ndarray, lanes: list[tuple[int,
     """Kasai's common prefixes, at most ``cap``, of each place in ``order`` with the one before it.
 
     ``order`` holds the places of interest, which are the runs ``lanes`` (start, end); all
-    lanes advance in step. Where the neighbour's next place isn't of interest the count of
-    a lane starts anew.
+    lanes advance in step. A lane carries its count on only while the neighbour's next place
+    is of interest and still comes first, which a tie at the sorted depth may undo.
     """
     n = len(text)
     before = np.full(n + 1, -1, np.int64)
     before[order[1:]] = order[:-1]
-    inside = np.zeros(n + 1, bool)
-    inside[order] = True
+    where = np.full(n + 1, n, np.int64)
+    where[order] = np.arange(len(order))
     padded = np.concatenate([text, np.zeros(8, np.uint8)])
     words = np.lib.stride_tricks.sliding_window_view(padded, 8)[:n].copy().view(np.uint64).ravel()
     out = np.zeros(n, np.int32)
@@ -92,7 +92,7 @@ def common_prefixes(text: np.ndarray, order: np.ndarray, lanes: list[tuple[int,
             at = at[h[at] < cap]
         h = np.minimum(h, cap)
         out[i] = h
-        carried[:live] = np.where((j >= 0) & inside[np.minimum(j + 1, n)], np.maximum(h - 1, 0), 0)
+        carried[:live] = np.where((j >= 0) & (where[np.minimum(j + 1, n)] < where[i + 1]) & (where[i + 1] < n), np.maximum(h - 1, 0), 0)
     return out
 
 
