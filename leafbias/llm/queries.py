@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import embedding_join, exact_dedup, mixing, packing, pii, simhash, substring_dedup, toxicity, training_order
+from . import embedding_join, exact_dedup, lm_scoring, mixing, packing, pii, simhash, substring_dedup, toxicity, training_order
 from .common import documents
 
 
@@ -18,6 +18,10 @@ def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.digest(documents(spark, sf_dir))
 
 
+def op3_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm_scoring.lm_scores(documents(spark, sf_dir))
+
+
 def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_dedup(documents(spark, sf_dir))
 
@@ -48,7 +52,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_embedding_near_dedup, op2_pii, op4_exact_dedup, op5_simhash_near_dedup, op6_toxicity, op7_mixing, op8_suffix_array_dedup, op9_training_order, op10_packing)
+    f.__name__: f for f in (op1_embedding_near_dedup, op2_pii, op3_lm_scoring, op4_exact_dedup, op5_simhash_near_dedup, op6_toxicity, op7_mixing, op8_suffix_array_dedup, op9_training_order, op10_packing)
 }
 
 ORACLE_SQL: dict[str, str] = {
