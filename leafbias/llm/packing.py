@@ -16,6 +16,8 @@ are ignored.
 
 from __future__ import annotations
 
+import json
+import struct
 import zlib
 from collections.abc import Iterator
 
@@ -28,16 +30,28 @@ from .common import arrow_map, doc_table, staged
 
 CAPACITY, END, TOKENIZER = 4096, 1, "word_bpe_49k.json"
 #: Chunks of text whose ids a worker remembers, and salts of a length.
-REMEMBERED, SALTS = 600_000, 256
+REMEMBERED, SALTS = 500_000, 256
+
+
+def _byte_letters() -> list[str]:
+    """The letter that a byte-level vocabulary writes for each byte: printable ones stand for themselves."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    other = iter(range(256, 512))
+    return [chr(b) if b in set(plain) else chr(next(other)) for b in range(256)]
 
 
 class ChunkEncoder:
     """Token ids of whole texts, encoded chunk by chunk between ASCII white space.
 
     The tokenizer drops white space and never merges over it, so the ids of a text are those
-    of its chunks in turn. Chunks repeat, which saves most of the encoding.
+    of its chunks in turn. Chunks repeat, and what was encoded is remembered in two
+    generations of bounded size. A chunk of Latin letters, with plain marks after it, is one
+    word for the tokenizer's own merges, which are asked directly; all others take its
+    whole way.
     """
 
+    PLAIN, LATIN = ".,;:!?", "\u0250"
+
     def __init__(self, name: str = TOKENIZER, folder: str | None = None):
         from tokenizers import Tokenizer
 
@@ -49,19 +63,57 @@ class ChunkEncoder:
             path = f"{folder}/{name}"
         self.tokenizer = Tokenizer.from_file(path)
         self.known: dict[bytes, bytes] = {}
+        self.old: dict[bytes, bytes] = {}
+        self.letters = dict(enumerate(_byte_letters()))
+        model = json.loads(self.tokenizer.to_str())
+        lower = any(x.get("type") == "Lowercase" for x in (model.get("normalizer") or {}).get("normalizers", []))
+        self.words = lower and model["model"].get("end_of_word_suffix") == "</w>"
+
+    def _whole(self, chunks: list[bytes]) -> None:
+        for i in range(0, len(chunks), 4096):
+            some = chunks[i : i + 4096]
+            for w, e in zip(some, self.tokenizer.encode_batch_fast([w.decode() for w in some], add_special_tokens=False)):
+                self.known[w] = np.array(e.ids, "<u4").tobytes()
+
+    def _learn(self, chunks: set[bytes]) -> None:
+        """Adds chunks to what is known."""
+        known, old, other, marks, later = self.known, self.old, [], set(), []
+        merges = self.tokenizer.model.tokenize
+        for w in chunks:
+            if (found := old.get(w)) is not None:
+                known[w] = found
+                continue
+            text = w.decode()
+            core = text.rstrip(self.PLAIN)
+            word = core.lower()
+            plain = word.isascii() and core.isascii()
+            if not (self.words and word.isalpha() and (plain or core.isalpha() and max(word) < self.LATIN and max(core) < self.LATIN)):
+                other.append(w)
+                continue
+            key = word.encode()
+            if key not in known:
+                ids = old.get(key)
+                if ids is None:
+                    ids = struct.pack(f"<{len(found)}I", *found) if (found := [t.id for t in merges(word if plain else key.decode("latin-1").translate(self.letters))]) else b""
+                known[key] = ids
+            if key != w:
+                mark = w[len(core.encode()) :]
+                if mark and mark not in known:
+                    marks.add(mark)
+                later.append((w, key, mark))
+        self._whole([*other, *marks])
+        for w, key, mark in later:
+            known[w] = known[key] + (known[mark] if mark else b"")
 
     def encode(self, texts: list[bytes]) -> Iterator[bytes]:
         """Ids of each text as little-endian uint32 bytes."""
-        known = self.known
         parts = [t.split() for t in texts]
-        new = list({w for words in parts for w in words if w not in known})
-        if len(known) + len(new) > REMEMBERED:
-            known.clear()
-            new = list({w for words in parts for w in words})
-        for i in range(0, len(new), 4096):
-            some = new[i : i + 4096]
-            for w, e in zip(some, self.tokenizer.encode_batch_fast([w.decode() for w in some], add_special_tokens=False)):
-                known[w] = np.array(e.ids, "<u4").tobytes()
+        new = {w for words in parts for w in words if w not in self.known}
+        if len(self.known) + len(new) > REMEMBERED:
+            self.known, self.old = {}, self.known
+            new = {w for words in parts for w in words}
+        self._learn(new)
+        known = self.known
         for words in parts:
             yield b"".join([known[w] for w in words])
 
