@@ -144,7 +144,7 @@ def _slices(texts: list[str], limit: int = 1 << 21) -> Iterator[list[bytes]]:
 
 
 def pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER, folder: str | None = None, with_ids: bool = False) -> DataFrame:
-    """(doc_id, piece, start, length, ids_crc32[, ids]): the pieces of every document."""
+    """(doc_id, piece, start, length, ids_crc32[, ids]): the pieces of every document; ids are little-endian uint32."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         encode, end = encoder(tokenizer, folder).encode, np.array([END], "<u4").tobytes()
@@ -157,11 +157,11 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER
                     n = len(data) // 4
                     for k, start in enumerate(range(0, n, capacity)):
                         cut = data[4 * start : 4 * (start + capacity)]
-                        rows.append((d, k, start, len(cut) // 4, zlib.crc32(cut), np.frombuffer(cut, "<u4").tolist() if with_ids else None))
+                        rows.append((d, k, start, len(cut) // 4, zlib.crc32(cut), cut if with_ids else None))
                 at += len(some)
                 yield dict(zip(("doc_id", "piece", "start", "length", "ids_crc32", "ids"), map(list, zip(*rows))))
 
-    made = arrow_map(doc_table(docs), work, "doc_id long, piece int, start long, length long, ids_crc32 long, ids array<long>")
+    made = arrow_map(doc_table(docs), work, "doc_id long, piece int, start long, length long, ids_crc32 long, ids binary")
     return made if with_ids else made.drop("ids")
 
 
@@ -262,4 +262,10 @@ def sequences(docs: DataFrame, placed: DataFrame, capacity: int = CAPACITY, toke
     full = pieces(docs, capacity, tokenizer, folder, with_ids=True).select("doc_id", "piece", "ids")
     joined = placed.join(full, ["doc_id", "piece"])
     held = joined.groupBy("sequence_id").agg(F.sort_array(F.collect_list(F.struct("offset", "ids"))).alias("parts"))
-    return held.select("sequence_id", F.flatten("parts.ids").alias("ids"), F.transform("parts.ids", lambda x: F.size(x)).alias("lengths"))
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        for batch in batches:
+            parts = [[np.frombuffer(p["ids"], "<u4").astype(np.int64) for p in x] for x in batch.column("parts").to_pylist()]
+            yield {"sequence_id": batch.column("sequence_id"), "ids": [np.concatenate(x) for x in parts], "lengths": [[len(y) for y in x] for x in parts]}
+
+    return arrow_map(held, work, "sequence_id long, ids array<long>, lengths array<int>")

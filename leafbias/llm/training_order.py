@@ -92,17 +92,9 @@ def in_order(made: DataFrame, key: int = KEY) -> tuple[DataFrame, int]:
 
 def shards(docs: DataFrame, length: int = LENGTH, shard: int = SHARD, key: int = KEY, tokenizer: str = TOKENIZER, folder: str | None = None) -> DataFrame:
     """(shard, first_slot, n, stride, payload): the training set as fixed-stride shards."""
-    # ids travel as bytes; each shard has a bounded number of records, so a group is bounded
-    made = pieces(docs, length, tokenizer, folder, with_ids=True).select("doc_id", "piece", F.col("ids"))
-
-    def as_bytes(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        for batch in batches:
-            ids = batch.column("ids")
-            at, flat = ids.offsets.to_numpy(), ids.values.to_numpy().astype("<u4")
-            yield {"doc_id": batch.column("doc_id"), "piece": batch.column("piece"), "ids": [flat[s:e].tobytes() for s, e in zip(at[:-1], at[1:])]}
-
-    made = staged(arrow_map(made, as_bytes, "doc_id long, piece int, ids binary"), "sequences")
-    rows, total = in_order(made.select("doc_id", "piece", "ids"), key)
+    # each shard has a bounded number of records, so that a group is bounded
+    made = staged(pieces(docs, length, tokenizer, folder, with_ids=True).select("doc_id", "piece", "ids"), "sequences")
+    rows, total = in_order(made, key)
     rows = rows.withColumn("shard", F.floor(F.col("slot") / shard).cast("long"))
     stride = HEAD.itemsize + 4 * length
 
