@@ -143,8 +143,8 @@ def _slices(texts: list[str], limit: int = 1 << 21) -> Iterator[list[bytes]]:
         yield held
 
 
-def pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER, folder: str | None = None, with_ids: bool = False) -> DataFrame:
-    """(doc_id, piece, start, length, ids_crc32[, ids]): the pieces of every document; ids are little-endian uint32."""
+def pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER, folder: str | None = None, id_bytes: int = 0) -> DataFrame:
+    """(doc_id, piece, start, length, ids_crc32[, ids]): the pieces of every document; ids are little-endian, of 2 or 4 bytes if any."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         encode, end = encoder(tokenizer, folder).encode, np.array([END], "<u4").tobytes()
@@ -157,12 +157,12 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER
                     n = len(data) // 4
                     for k, start in enumerate(range(0, n, capacity)):
                         cut = data[4 * start : 4 * (start + capacity)]
-                        rows.append((d, k, start, len(cut) // 4, zlib.crc32(cut), cut if with_ids else None))
+                        rows.append((d, k, start, len(cut) // 4, zlib.crc32(cut), np.frombuffer(cut, "<u4").astype("<u2").tobytes() if id_bytes == 2 else cut if id_bytes else None))
                 at += len(some)
                 yield dict(zip(("doc_id", "piece", "start", "length", "ids_crc32", "ids"), map(list, zip(*rows))))
 
     made = arrow_map(doc_table(docs), work, "doc_id long, piece int, start long, length long, ids_crc32 long, ids binary")
-    return made if with_ids else made.drop("ids")
+    return made if id_bytes else made.drop("ids")
 
 
 def minimum_slack(counts: dict[int, int], capacity: int) -> list[tuple[list[tuple[int, int]], int]]:
@@ -259,7 +259,7 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER,
 
 def sequences(docs: DataFrame, placed: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER, folder: str | None = None) -> DataFrame:
     """(sequence_id, ids, lengths): the packed sequences themselves; each has at most ``capacity`` ids."""
-    full = pieces(docs, capacity, tokenizer, folder, with_ids=True).select("doc_id", "piece", "ids")
+    full = pieces(docs, capacity, tokenizer, folder, id_bytes=4).select("doc_id", "piece", "ids")
     joined = placed.join(full, ["doc_id", "piece"])
     held = joined.groupBy("sequence_id").agg(F.sort_array(F.collect_list(F.struct("offset", "ids"))).alias("parts"))
 

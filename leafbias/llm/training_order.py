@@ -1,14 +1,14 @@
 """Token-ID / binary output (operator 9): fixed-stride shards in training order.
 
 Documents are tokenised and cut into sequences of at most ``LENGTH`` ids. The sequences
-are numbered densely, and a keyed Feistel permutation with cycle-walking gives every number
-its global slot, so the training order is a function of the key alone. Rows go to the
-range partition of their slot; ``SHARD`` consecutive slots make one shard, whose payload
+are staged and numbered densely by their place there, and a keyed Feistel permutation with
+cycle-walking gives every number its global slot, so the training order is a function of the
+staged table and the key. Ids move once: rows go to the range partition of their slot; ``SHARD`` consecutive slots make one shard, whose payload
 holds one record of fixed stride for each slot. Slot s lies in shard s // SHARD at byte
 (s % SHARD) * stride, so that a reader goes on sequentially from any slot.
 
-A record is: doc_id (int64), piece (int32), number of ids (int32), then the ids (uint32),
-padded with zeros, little-endian. Null and empty texts give the end token alone. A null
+A record is: doc_id (int64), piece (int32), number of ids (int32), then the ids (uint16 for
+vocabularies of up to 65,536 ids, else uint32), padded with zeros, little-endian. Null and empty texts give the end token alone. A null
 ``doc_id`` is written as -1. Rows that repeat are sequences of their own. An empty table
 gives no shard. Other columns are ignored.
 """
@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import arrow_map, mix64, staged
-from .packing import TOKENIZER, pieces
+from .packing import TOKENIZER, encoder, pieces
 
 LENGTH, SHARD, KEY = 1024, 1024, 20240607
 HEAD = np.dtype([("doc_id", "<i8"), ("piece", "<i4"), ("n", "<i4")])
@@ -61,57 +61,55 @@ class Feistel:
         return self._walk(slot, True)
 
 
-def numbered(rows: DataFrame, salts: int = 256) -> tuple[DataFrame, int]:
-    """``rows`` with a dense ``number`` from 0, and how many there are; nothing is ordered in one task."""
-    rows = rows.withColumn("_salt", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(salts)).cast("int"))
-    counts = staged(rows.groupBy("_salt").agg(F.count(F.lit(1)).alias("n")), "counts")
-    held = counts.orderBy("_salt").collect()  # at most ``salts`` rows
-    ahead, total = {}, 0
-    for r in held:
-        ahead[r["_salt"]] = total
-        total += r["n"]
-    if not total:
-        return rows.drop("_salt").withColumn("number", F.lit(0).cast("long")), 0
-    start = F.element_at(F.create_map(*[F.lit(x) for kv in ahead.items() for x in kv]), F.col("_salt"))
-    within = F.row_number().over(Window.partitionBy("_salt").orderBy("doc_id", "piece"))
-    return rows.withColumn("number", (within - 1 + start).cast("long")).drop("_salt"), total
+def numbered(rows: DataFrame) -> tuple[DataFrame, int]:
+    """``rows`` with a dense ``number`` from 0 by their ``_seq``, and how many there are.
+
+    ``_seq`` holds the task that staged a row and its place there; the tasks' counts, one
+    small row each, give the offsets, so that no row moves.
+    """
+    task = F.shiftright("_seq", 33)
+    counts = staged(rows.groupBy(task.alias("_task")).agg(F.count(F.lit(1)).alias("n")), "counts")
+    total = counts.agg(F.sum("n")).first()[0] or 0
+    ahead = Window.orderBy("_task").rowsBetween(Window.unboundedPreceding, -1)  # a row for each staging task
+    offsets = counts.select("_task", F.coalesce(F.sum("n").over(ahead), F.lit(0)).alias("_ahead"))
+    placed = rows.withColumn("_task", task).join(F.broadcast(offsets), "_task")
+    return placed.withColumn("number", F.col("_ahead") + F.col("_seq").bitwiseAND(F.lit((1 << 33) - 1))).drop("_task", "_ahead", "_seq"), total
 
 
 def in_order(made: DataFrame, key: int = KEY) -> tuple[DataFrame, int]:
-    """Sequences with their global ``slot``, and how many there are."""
+    """Sequences (with ``_seq``) with their global ``slot``, and how many there are."""
     rows, total = numbered(made)
-    names = [f"{c} {t}" for c, t in rows.dtypes]
 
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        order = Feistel(max(1, total), key)
-        for batch in batches:
-            yield {c: batch.column(c) for c in batch.schema.names} | {"slot": order.slot(batch.column("number").to_numpy())}
+    @F.pandas_udf("long")
+    def slot(number: pd.Series) -> pd.Series:
+        return pd.Series(Feistel(max(1, total), key).slot(number.to_numpy()))
 
-    return arrow_map(rows, work, ", ".join([*names, "slot long"])), total
+    return rows.withColumn("slot", slot("number")).drop("number"), total
 
 
 def shards(docs: DataFrame, length: int = LENGTH, shard: int = SHARD, key: int = KEY, tokenizer: str = TOKENIZER, folder: str | None = None) -> DataFrame:
-    """(shard, first_slot, n, stride, payload): the training set as fixed-stride shards."""
-    # each shard has a bounded number of records, so that a group is bounded
-    made = staged(pieces(docs, length, tokenizer, folder, with_ids=True).select("doc_id", "piece", "ids"), "sequences")
-    rows, total = in_order(made, key)
+    """(shard, first_slot, n, stride, id_bytes, payload): the training set as fixed-stride shards."""
+    wide = 2 if encoder(tokenizer, folder).tokenizer.get_vocab_size() <= 1 << 16 else 4
+    made = pieces(docs, length, tokenizer, folder, id_bytes=wide).select("doc_id", "piece", "ids").withColumn("_seq", F.monotonically_increasing_id())
+    rows, total = in_order(staged(made, "sequences"), key)
     rows = rows.withColumn("shard", F.floor(F.col("slot") / shard).cast("long"))
-    stride = HEAD.itemsize + 4 * length
+    stride = HEAD.itemsize + wide * length
 
     def write(pdf: pd.DataFrame) -> pd.DataFrame:
+        """One shard: a bounded number of records of fixed size."""
         pdf = pdf.sort_values("slot")
         first = int(pdf["shard"].iloc[0]) * shard
         out = bytearray(stride * len(pdf))
         for k, (d, p, ids) in enumerate(zip(pdf["doc_id"], pdf["piece"], pdf["ids"])):
             at = k * stride
-            out[at : at + HEAD.itemsize] = np.array([(-1 if pd.isna(d) else int(d), p, len(ids) // 4)], HEAD).tobytes()
+            out[at : at + HEAD.itemsize] = np.array([(-1 if pd.isna(d) else int(d), p, len(ids) // wide)], HEAD).tobytes()
             out[at + HEAD.itemsize : at + HEAD.itemsize + len(ids)] = ids
         assert pdf["slot"].tolist() == list(range(first, first + len(pdf)))
-        return pd.DataFrame({"shard": [pdf["shard"].iloc[0]], "first_slot": [first], "n": [len(pdf)], "stride": [stride], "payload": [bytes(out)]})
+        return pd.DataFrame({"shard": [pdf["shard"].iloc[0]], "first_slot": [first], "n": [len(pdf)], "stride": [stride], "id_bytes": [wide], "payload": [bytes(out)]})
 
     parts = max(1, -(-total // shard))
     dealt = rows.repartitionByRange(min(parts, 20000), "shard")
-    return dealt.groupBy("shard").applyInPandas(write, "shard long, first_slot long, n long, stride long, payload binary")
+    return dealt.groupBy("shard").applyInPandas(write, "shard long, first_slot long, n long, stride long, id_bytes int, payload binary")
 
 
 def save(made: DataFrame, path: str) -> None:
@@ -123,12 +121,12 @@ def read_from(made: DataFrame, slot: int = 0, shard: int = SHARD) -> Iterator[tu
     """(slot, doc_id, piece, ids) from ``slot`` on, shard after shard."""
     for r in made.where(F.col("shard") >= slot // shard).orderBy("shard").toLocalIterator():
         for s in range(max(slot, r["first_slot"]), r["first_slot"] + r["n"]):
-            yield (s, *record(bytes(r["payload"]), (s - r["first_slot"]) * r["stride"]))
+            yield (s, *record(bytes(r["payload"]), (s - r["first_slot"]) * r["stride"], r["id_bytes"]))
 
 
-def record(payload: bytes, at: int) -> tuple[int, int, list[int]]:
+def record(payload: bytes, at: int, id_bytes: int) -> tuple[int, int, list[int]]:
     d, p, n = np.frombuffer(payload, HEAD, 1, at)[0]
-    return int(d), int(p), np.frombuffer(payload, "<u4", n, at + HEAD.itemsize).tolist()
+    return int(d), int(p), np.frombuffer(payload, f"<u{id_bytes}", n, at + HEAD.itemsize).tolist()
 
 
 def listing(made: DataFrame) -> DataFrame:
@@ -137,10 +135,10 @@ def listing(made: DataFrame) -> DataFrame:
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         for batch in batches:
-            for shard, first, n, stride, payload in zip(*(batch.column(c).to_pylist() for c in ("shard", "first_slot", "n", "stride", "payload"))):
+            for shard, first, n, stride, wide, payload in zip(*(batch.column(c).to_pylist() for c in ("shard", "first_slot", "n", "stride", "id_bytes", "payload"))):
                 heads = np.array([np.frombuffer(payload, HEAD, 1, k * stride)[0] for k in range(n)], HEAD)
                 at = np.arange(n, dtype=np.int64) * stride
-                crc = [zlib.crc32(payload[a + HEAD.itemsize : a + HEAD.itemsize + 4 * int(m)]) for a, m in zip(at.tolist(), heads["n"])]
+                crc = [zlib.crc32(np.frombuffer(payload, f"<u{wide}", int(m), a + HEAD.itemsize).astype("<u4").tobytes()) for a, m in zip(at.tolist(), heads["n"])]
                 yield {"slot": first + np.arange(n), "shard": np.full(n, shard), "byte_offset": at, "doc_id": heads["doc_id"].astype(np.int64), "piece": heads["piece"].astype(np.int32), "length": heads["n"].astype(np.int64), "ids_crc32": np.array(crc, np.int64)}
 
-    return arrow_map(made.select("shard", "first_slot", "n", "stride", "payload"), work, "slot long, shard long, byte_offset long, doc_id long, piece int, length long, ids_crc32 long")
+    return arrow_map(made.select("shard", "first_slot", "n", "stride", "id_bytes", "payload"), work, "slot long, shard long, byte_offset long, doc_id long, piece int, length long, ids_crc32 long")
