@@ -30,7 +30,7 @@ from .components import connected_components
 SHINGLE, SEED, RADIUS = 3, 42, 2
 LOW_BITS = 0x5555555555555555
 #: Members of a cell that are compared with each other in one block.
-BLOCK = 2048
+BLOCK = 512
 
 
 def fingerprint(text: bytes, shingle: int = SHINGLE, seed: int = SEED) -> int:
@@ -108,7 +108,7 @@ def spanning(f: np.ndarray, radius: int = RADIUS) -> tuple[np.ndarray, np.ndarra
 
 
 def _spread(f: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    label, k = np.arange(len(f)), len(f)
+    label, k = np.arange(len(f), dtype=np.int32), np.int32(len(f))
     while True:
         new = label.copy()
         for i, near in _near(f, radius):
