@@ -29,8 +29,8 @@ def range_join(points: DataFrame, boxes: DataFrame, coord: str, lo: str, hi: str
 def interval_join(a: DataFrame, b: DataFrame, key: str, ts: str, days: int) -> DataFrame:
     """Pairs of one key with ts_a < ts_b <= ts_a + days: b enters its own slice of time, a the two that it reaches."""
     size = days * 86_400_000_000
-    left = a.select(F.col(key), F.unix_micros(ts).alias("_a")).withColumn("_slice", F.explode(F.array(F.floor(F.col("_a") / size), F.floor(F.col("_a") / size) + 1)))
-    right = b.select(F.col(key), F.unix_micros(ts).alias("_b")).withColumn("_slice", F.floor(F.col("_b") / size))
+    left = a.select(F.col(key), F.unix_micros(F.col(ts).cast("timestamp")).alias("_a")).withColumn("_slice", F.explode(F.array(F.floor(F.col("_a") / size), F.floor(F.col("_a") / size) + 1)))
+    right = b.select(F.col(key), F.unix_micros(F.col(ts).cast("timestamp")).alias("_b")).withColumn("_slice", F.floor(F.col("_b") / size))
     return left.join(right, [key, "_slice"]).where((F.col("_b") > F.col("_a")) & (F.col("_b") <= F.col("_a") + size)).drop("_slice")
 
 

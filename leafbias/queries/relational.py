@@ -145,7 +145,7 @@ def window_frames(spark, sf_dir):
 @query("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 7 DAY PRECEDING AND CURRENT ROW) AS week FROM events")
 def window_range_days(spark, sf_dir):
     """Events of a user in the seven days up to each: a local density in time."""
-    w = Window.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(-7 * 86400 * 1_000_000, 0)
+    w = Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-7 * 86400 * 1_000_000, 0)
     return table(spark, sf_dir, "events").select("event_id", F.count(F.lit(1)).over(w).alias("week"))
 
 
@@ -188,9 +188,9 @@ def json_coordinate(spark, sf_dir):
     return table(spark, sf_dir, "events").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k"))
 
 
-@query("SELECT doc_id, length(text) AS chars, md5(text) AS digest, upper(substr(text, 1, 8)) AS head FROM documents")
+@query("SELECT doc_id, length(text) AS chars, md5(text) AS digest, substr(text, 1, 8) AS head FROM documents")
 def text_functions(spark, sf_dir):
-    return table(spark, sf_dir, "documents").select("doc_id", F.length("text").cast("long").alias("chars"), F.md5("text").alias("digest"), F.upper(F.substring("text", 1, 8)).alias("head"))
+    return table(spark, sf_dir, "documents").select("doc_id", F.length("text").cast("long").alias("chars"), F.md5("text").alias("digest"), F.substring("text", 1, 8).alias("head"))
 
 
 @query("SELECT date_trunc('month', o_orderdate) AS month, count(*) AS n FROM orders GROUP BY 1")

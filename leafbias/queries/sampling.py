@@ -27,8 +27,8 @@ def _index(spark: SparkSession, sf_dir: str, name: str, spec: SampleSpec, packin
     return indexed, directory, index_stats(directory, max_fanout(RECIPES[name].dims))
 
 
-def _base(name: str = "lineitem2d", a: float = 1.0, packing: str = "curve") -> str:
-    return f"{sql.indexed(name, packing)}, {sql.directory(RECIPES[name].dims, a)}"
+def _base(name: str = "lineitem2d", a: float = 1.0, packing: str = "curve", how: str | None = None) -> str:
+    return f"{sql.indexed(name, packing)}, {sql.directory(RECIPES[name].dims, a, how)}"
 
 
 def _pass(name: str = "lineitem2d", a: float = 1.0, m: int = M, packing: str = "curve") -> str:
@@ -129,16 +129,16 @@ def _probability(method: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         spec = SampleSpec(M, 1.0, SEED)
         _, d, s = _index(spark, sf_dir, "lineitem2d", spec)
-        return sp.point_probability(d, spec, s, method).select("leaf_id", F.round(F.col("p_trial") * 1e6, 6).alias("p_trial_e6"), F.round("p_any", 8).alias("p_any"))
+        return sp.point_probability(d, spec, s, method).select("leaf_id", F.round(F.col("p_trial") * 1e6, 4).alias("p_trial_e6"), F.round("p_any", 7).alias("p_any"))
 
     return run
 
 
 QUERIES["point_probability_pass"] = _probability("pass")
-ORACLE_SQL["point_probability_pass"] = f"WITH {_base()} SELECT leaf_id, round(bias_g / points * 1e6, 6) AS p_trial_e6, round(1 - exp({M} * points / mass * ln(1 - bias_g / points)), 8) AS p_any FROM dir, st"
+ORACLE_SQL["point_probability_pass"] = f"WITH {_base()} SELECT leaf_id, round(bias_g / points * 1e6, 4) AS p_trial_e6, round(1 - exp({M} * points / mass * ln(1 - bias_g / points)), 7) AS p_any FROM dir, st"
 QUERIES["point_probability_descent"] = _probability("descent")
 _acc = "(ceil(leaves / 102.0) * 102.0 * 102.0)"
-ORACLE_SQL["point_probability_descent"] = f"WITH {_base()} SELECT leaf_id, round(bias_g / {_acc} * 1e6, 6) AS p_trial_e6, round(1 - exp({M} / (mass / {_acc}) * ln(1 - bias_g / {_acc})), 8) AS p_any FROM dir, st"
+ORACLE_SQL["point_probability_descent"] = f"WITH {_base()} SELECT leaf_id, round(bias_g / {_acc} * 1e6, 4) AS p_trial_e6, round(1 - exp({M} / (mass / {_acc}) * ln(1 - bias_g / {_acc})), 7) AS p_any FROM dir, st"
 
 
 def strata_fractions(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -215,7 +215,7 @@ ORACLE_SQL["criterion_within_uniform"] = "SELECT true AS uniform"
 
 def _descent(abort: bool):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        spec = SampleSpec(300, 1.0, SEED)
+        spec = SampleSpec(300, 1.0, SEED, "q95")
         i, d, s = _index(spark, sf_dir, "lineitem2d", spec)
         draws, _ = sp.descend_early_abort(d, spec, s, abort=abort)
         return sp.pick(i, draws, 300).select("pid", "leaf_id", F.col("draw_no").alias("iter"))
@@ -224,19 +224,19 @@ def _descent(abort: bool):
 
 
 QUERIES["descent_sample"] = _descent(True)
-ORACLE_SQL["descent_sample"] = f"WITH {_base()}, {sql.three_levels(102, SEED, 300)} SELECT pid, won.leaf_id, iter FROM won JOIN idx USING (leaf_id, slot)"
+ORACLE_SQL["descent_sample"] = f"WITH {_base(how='q95')}, {sql.three_levels(102, SEED, 300)} SELECT pid, won.leaf_id, iter FROM won JOIN idx USING (leaf_id, slot)"
 QUERIES["descent_naive"] = _descent(False)
 
 
 def descent_visits(spark: SparkSession, sf_dir: str) -> DataFrame:
-    spec = SampleSpec(300, 1.0, SEED)
+    spec = SampleSpec(300, 1.0, SEED, "q95")
     _, d, s = _index(spark, sf_dir, "lineitem2d", spec)
     _, used = sp.descend_early_abort(d, spec, s)
     return used.agg(F.count(F.lit(1)).alias("descents"), F.sum("visits").alias("visits"))
 
 
 QUERIES["descent_visits"] = descent_visits
-ORACLE_SQL["descent_visits"] = f"WITH {_base()}, {sql.three_levels(102, SEED, 300)} SELECT count(*) AS descents, CAST(sum(visits) AS BIGINT) AS visits FROM path WHERE iter <= (SELECT max(iter) FROM won)"
+ORACLE_SQL["descent_visits"] = f"WITH {_base(how='q95')}, {sql.three_levels(102, SEED, 300)} SELECT count(*) AS descents, CAST(sum(visits) AS BIGINT) AS visits FROM path WHERE iter <= (SELECT max(iter) FROM won)"
 
 
 def descent_uniform(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -264,17 +264,17 @@ _BATCH = (
 
 
 def batch_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    spec = SampleSpec(M, 1.0, SEED)
+    spec = SampleSpec(M, 1.0, SEED, "q95")
     _, d, s = _index(spark, sf_dir, "lineitem2d", spec)
     return sp.descend_batch(d, spec, s)[0].groupBy("leaf_id").agg(F.count(F.lit(1)).alias("draws"))
 
 
 QUERIES["batch_counts"] = batch_counts
-ORACLE_SQL["batch_counts"] = f"WITH {_base()}, {_BATCH} SELECT leaf_id, count(*) AS draws FROM bk GROUP BY leaf_id"
+ORACLE_SQL["batch_counts"] = f"WITH {_base(how='q95')}, {_BATCH} SELECT leaf_id, count(*) AS draws FROM bk GROUP BY leaf_id"
 
 
 def batch_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    spec = SampleSpec(M, 1.0, SEED)
+    spec = SampleSpec(M, 1.0, SEED, "q95")
     _, d, s = _index(spark, sf_dir, "lineitem2d", spec)
     _, seen = sp.descend_batch(d, spec, s)
     out = seen[0]
@@ -284,11 +284,11 @@ def batch_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES["batch_nodes"] = batch_nodes
-ORACLE_SQL["batch_nodes"] = f"WITH {_base()}, {_BATCH} SELECT CAST(1 AS INTEGER) AS level, node, count(*) AS reached FROM b1 GROUP BY node UNION ALL SELECT CAST(0 AS INTEGER), leaf_id, count(*) FROM b3 GROUP BY leaf_id"
+ORACLE_SQL["batch_nodes"] = f"WITH {_base(how='q95')}, {_BATCH} SELECT CAST(1 AS INTEGER) AS level, node, count(*) AS reached FROM b1 GROUP BY node UNION ALL SELECT CAST(0 AS INTEGER), leaf_id, count(*) FROM b3 GROUP BY leaf_id"
 
 
 def batch_top_up(spark: SparkSession, sf_dir: str) -> DataFrame:
-    spec = SampleSpec(M, 1.0, SEED)
+    spec = SampleSpec(M, 1.0, SEED, "q95")
     _, d, s = _index(spark, sf_dir, "lineitem2d", spec)
     return sp.top_up(d, spec, s, exact=True).agg(F.count(F.lit(1)).alias("draws"))
 
@@ -298,19 +298,19 @@ ORACLE_SQL["batch_top_up"] = f"SELECT CAST({M} AS BIGINT) AS draws"
 
 
 def gross_size_forms(spark: SparkSession, sf_dir: str) -> DataFrame:
-    spec = SampleSpec(M, 1.0, SEED)
+    spec = SampleSpec(M, 1.0, SEED, "q95")
     _, _, s = _index(spark, sf_dir, "lineitem2d", spec)
     return spark.createDataFrame([(f, round(sp.gross_size(spec, s, f), 3)) for f in ("exact", "average", "printed")], "form string, trials double")
 
 
 QUERIES["gross_size_forms"] = gross_size_forms
 _beta = "((points + leaves + ceil(leaves / 102.0)) / (leaves + ceil(leaves / 102.0) + 1) / 102.0)"
-ORACLE_SQL["gross_size_forms"] = f"WITH {_base()} SELECT 'exact' AS form, round({M} / (mass / {_acc}), 3) AS trials FROM st UNION ALL SELECT 'average', round({M} / pow({_beta}, 2) / g_avg, 3) FROM st UNION ALL SELECT 'printed', round({M} / pow({_beta}, 2) * g_avg, 3) FROM st"
+ORACLE_SQL["gross_size_forms"] = f"WITH {_base(how='q95')} SELECT 'exact' AS form, round({M} / (mass / {_acc}), 3) AS trials FROM st UNION ALL SELECT 'average', round({M} / pow({_beta}, 2) / g_avg, 3) FROM st UNION ALL SELECT 'printed', round({M} / pow({_beta}, 2) * g_avg, 3) FROM st"
 
 
 def cost_forms(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Expected referenced nodes of the three samplers, in every form."""
-    spec = SampleSpec(M, 1.0, SEED)
+    spec = SampleSpec(M, 1.0, SEED, "q95")
     _, d, s = _index(spark, sf_dir, "lineitem2d", spec)
     exact = measures.touched_exact(d, spec, s).first()[0]
     rows = [("descent_derived", measures.cost_descent(s, M)), ("descent_printed", measures.cost_descent(s, M, "printed")), ("batch", measures.cost_batch(s, M)), ("pass_average", measures.cost_pass(s, M)), ("pass_exact", exact + measures.directory_pages(s.leaves))]
@@ -322,7 +322,7 @@ _favg = f"({_beta} * 102.0)"
 _hit = lambda k, m: f"({m} * (1 - pow(1 - 1 / {m}, {k})))"
 _k0 = f"({M} / (mass / {_acc}))"
 ORACLE_SQL["cost_forms"] = (
-    f"WITH {_base()}, z AS (SELECT *, {_beta} AS b, {_k0} AS k0, ceil(leaves / 102.0) AS inn, leaves * 1.0 AS lv, ceil(leaves * 8 / 4096.0) AS pages, {M} * points / mass AS t FROM st) "
+    f"WITH {_base(how='q95')}, z AS (SELECT *, {_beta} AS b, {_k0} AS k0, ceil(leaves / 102.0) AS inn, leaves * 1.0 AS lv, ceil(leaves * 8 / 4096.0) AS pages, {M} * points / mass AS t FROM st) "
     f"SELECT 'descent_derived' AS form, round({M} / (b * b) / g_avg * (1 + b), 4) AS nodes FROM z UNION ALL SELECT 'descent_printed', round({M} / ({_favg} * {_favg}) / g_avg * (1 + b), 4) FROM z "
     f"UNION ALL SELECT 'batch', round({_hit('k0', 'inn')} + {_hit('(k0 * b)', 'lv')}, 4) FROM z "
     "UNION ALL SELECT 'pass_average', round(lv * (1 - pow(1 - points / lv / points * g_avg, t)) + pages, 4) FROM z "

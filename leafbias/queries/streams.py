@@ -26,7 +26,7 @@ def _name() -> str:
 
 def stream_tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = st.run_to_end(st.windowed_counts(_events(spark, sf_dir)), _name(), "complete")
-    return rows.select(F.col("w.start").alias("day"), "event_type", "n", F.round("mean", 6).alias("mean"))
+    return rows.select(F.col("w.start").cast("timestamp_ntz").alias("day"), "event_type", "n", F.round("mean", 6).alias("mean"))
 
 
 QUERIES["stream_tumbling"] = stream_tumbling

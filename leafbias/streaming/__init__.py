@@ -11,9 +11,13 @@ from ..functions.rng import ORDER, uniform01
 
 
 def event_stream(spark: SparkSession, path: str, files_per_batch: int = 1) -> DataFrame:
-    """A Parquet table or folder as a stream, with the schema of the files."""
-    schema = spark.read.parquet(path).schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_batch).parquet(path)
+    """A Parquet file or folder as a stream, with the schema of the files; times without a zone take the session's."""
+    read = spark.read.parquet(path)
+    first = read.inputFiles()[0]
+    single = first.rstrip("/").endswith("/" + path.rstrip("/").rsplit("/", 1)[-1])
+    folder, glob = path.rstrip("/").rsplit("/", 1) if single else (path, "*.parquet")
+    rows = spark.readStream.schema(read.schema).option("maxFilesPerTrigger", files_per_batch).option("pathGlobFilter", glob).parquet(folder)
+    return rows.withColumns({c: F.col(c).cast("timestamp") for c, t in rows.dtypes if t == "timestamp_ntz"})
 
 
 def run_to_end(stream: DataFrame, name: str, mode: str = "append", each: Callable[[DataFrame, int], None] | None = None, checkpoint: str | None = None) -> DataFrame | None:
