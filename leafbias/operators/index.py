@@ -291,8 +291,8 @@ def split_leaves(indexed: DataFrame, f_max: int) -> DataFrame:
             todo += [p.iloc[len(p) // 2 :], p.iloc[: len(p) // 2]]
         return pd.concat([p.assign(_part=k, slot=range(len(p))) for k, p in enumerate(done)])
 
-    schema = ", ".join(f"{c} {t}" for c, t in small.dtypes)
-    parts = big.groupBy("leaf_id").applyInPandas(lambda pdf: halve(pdf)[small.columns], schema)
+    schema, columns = ", ".join(f"{c} {t}" for c, t in small.dtypes), small.columns
+    parts = big.groupBy("leaf_id").applyInPandas(lambda pdf: halve(pdf)[columns], schema)
     both = small.unionByName(parts).withColumnRenamed("leaf_id", "_old")
     return _renumbered(both, ["_old", "_part"])
 
