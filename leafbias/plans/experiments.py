@@ -50,6 +50,8 @@ class Bench:
             return grid_biased(self.points, spec.m, GRID_EXPONENT, per_dim, max(1, self.points.count() // 5), spec.seed).select(*names)
         if method == "kernel":
             return kernel_biased(self.points, spec.m, spec.a, kernels, bandwidth, spec.seed).select(*names)
+        if method in ("descent", "batch") and spec.a >= 0:
+            spec = replace(spec, norm="q95")  # the densest leaf alone would reject nearly every path
         directory, stats = self.directory(spec)
         if method == "pass":
             return leaf_pass(self.indexed, directory, spec, stats).select(*names)
@@ -110,7 +112,7 @@ def cost_curve(bench: Bench, shares: list[float], a: float = 1.0, seed: int = 7)
     rows = []
     for share in shares:
         m = round(n * share / 100)
-        spec = SampleSpec(m, a, seed)
+        spec = SampleSpec(m, a, seed, "q95" if a >= 0 else None)
         directory, stats = bench.directory(spec)
         counts = leaf_pass_counts(directory, spec, stats).where("draws > 0").count()
         pages = measures.directory_pages(stats.leaves)
