@@ -15,6 +15,7 @@ gives no shard. Other columns are ignored.
 
 from __future__ import annotations
 
+import struct
 from collections.abc import Iterator
 
 import numpy as np
@@ -102,7 +103,7 @@ def shards(docs: DataFrame, length: int = LENGTH, shard: int = SHARD, key: int =
         out = bytearray(stride * len(pdf))
         for k, (d, p, ids) in enumerate(zip(pdf["doc_id"], pdf["piece"], pdf["ids"])):
             at = k * stride
-            out[at : at + HEAD.itemsize] = np.array([(-1 if pd.isna(d) else int(d), p, len(ids) // wide)], HEAD).tobytes()
+            struct.pack_into("<qii", out, at, -1 if pd.isna(d) else int(d), p, len(ids) // wide)
             out[at + HEAD.itemsize : at + HEAD.itemsize + len(ids)] = ids
         assert pdf["slot"].tolist() == list(range(first, first + len(pdf)))
         return pd.DataFrame({"shard": [pdf["shard"].iloc[0]], "first_slot": [first], "n": [len(pdf)], "stride": [stride], "id_bytes": [wide], "payload": [bytes(out)]})
@@ -136,7 +137,7 @@ def listing(made: DataFrame) -> DataFrame:
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         for batch in batches:
             for shard, first, n, stride, wide, payload in zip(*(batch.column(c).to_pylist() for c in ("shard", "first_slot", "n", "stride", "id_bytes", "payload"))):
-                heads = np.array([np.frombuffer(payload, HEAD, 1, k * stride)[0] for k in range(n)], HEAD)
+                heads = np.ndarray((n,), HEAD, payload, 0, (stride,))  # the records' heads, one stride apart
                 at = np.arange(n, dtype=np.int64) * stride
                 crc = [zlib.crc32(np.frombuffer(payload, f"<u{wide}", int(m), a + HEAD.itemsize).astype("<u4").tobytes()) for a, m in zip(at.tolist(), heads["n"])]
                 yield {"slot": first + np.arange(n), "shard": np.full(n, shard), "byte_offset": at, "doc_id": heads["doc_id"].astype(np.int64), "piece": heads["piece"].astype(np.int32), "length": heads["n"].astype(np.int64), "ids_crc32": np.array(crc, np.int64)}
