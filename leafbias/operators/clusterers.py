@@ -150,7 +150,7 @@ def cluster(sample: DataFrame, k: int, method: str = "scattered_reps", by: list[
 
     kinds = dict(sample.dtypes)
     schema = ", ".join([*[f"{b} {kinds[b]}" for b in by], "cluster_id int", "size long", *[f"c{j} double" for j in range(len(names))]])
-    grouped = sample.groupBy(*by) if by else sample.groupBy(F.lit(1))
+    grouped = sample.groupBy(*by) if by else sample.withColumn("_all", F.lit("all")).groupBy("_all")
     return grouped.applyInPandas(run, schema)
 
 

@@ -122,7 +122,7 @@ def count_correct(found: DataFrame, truth: DataFrame, threshold: float = 0.01, b
 
     kinds = dict(found.dtypes)
     schema = ", ".join([*[f"{b} {kinds[b]}" for b in by], "nc int"])
-    matched = (pairs.groupBy(*by) if by else pairs.groupBy(F.lit(1))).applyInPandas(match, schema)
+    matched = (pairs.groupBy(*by) if by else pairs.withColumn("_all", F.lit("all")).groupBy("_all")).applyInPandas(match, schema)
     if not by:
         return matched
     return found.select(*by).distinct().join(matched, by, "left").select(*by, F.coalesce("nc", F.lit(0)).alias("nc"))
