@@ -1,17 +1,21 @@
 """PII (operator 2): detection and information-theoretic sanitisation, in SQL functions only.
 
-Base spans of four kinds come from fixed patterns. Around every base span lies a context,
-``WINDOW`` code points on each side. A term of a context tells about the entity in it (the
-value of the span) as much as their pointwise mutual information over the corpus,
+Base spans of four kinds come from fixed patterns. The entities of a document are the values
+of its base spans; its terms are the runs of letters, marks and numbers outside of them, of any
+length, in lower case. A term tells about an entity as much as their pointwise mutual
+information over the corpus,
 
     PMI(t; e) = log2(n_te * N / (n_t * n_e)),
 
-where n_te counts distinct contexts of e that hold t, n_e distinct contexts of e, n_t the
-documents that hold t, and N all documents. The whole information of the entity is
-log2(N / n_e). A term that gives away at least ``remove`` of it, in at least ``support``
-distinct contexts, is removed; one that gives away at least ``generalise`` is replaced by a
-general word. Counts cover all documents; repeated contexts, such as those of copies, count
-once. Base spans are always replaced by their kind.
+where n_te, n_t and n_e count documents that hold both, the term, and the entity, and N all
+documents. The whole information of the entity is log2(N / n_e). A term that gives away at
+least ``remove`` of it is removed; one that gives away at least ``generalise`` is replaced by
+a general word, both wherever it stands in a document that holds the entity. Rare entities
+have no floor: what occurs only beside a value that occurs once gives it away. Copies are
+documents as others are. Base spans are always replaced by their kind.
+
+Pairs are formed only where n_te at its greatest, min(n_t, n_e), would reach ``generalise``;
+that loses no pair, and spares those of common words.
 
 Null and empty texts have no span. Rows are kept apart even where they repeat a ``doc_id``,
 which may be null. An empty table gives an empty result. Other columns are ignored.
@@ -19,6 +23,8 @@ which may be null. An empty table gives an empty result. Other columns are ignor
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -33,8 +39,8 @@ PATTERNS = {
     "card": r"(?:\G|(?<![0-9]))[0-9](?:[\x20-]?[0-9]){12,}+",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
-TERM = r"\p{L}{4,}"
-WINDOW, SUPPORT, GENERALISE, REMOVE = 80, 3, 0.75, 0.95
+TERM = r"[\p{L}\p{M}\p{N}]++"
+GENERALISE, REMOVE = 0.75, 0.95
 SPAN = "array<struct<s:int,e:int,v:string>>"
 
 
@@ -91,64 +97,106 @@ def listed(spans: Column) -> Column:
     return F.concat_ws(",", F.transform(spans, lambda x: F.concat_ws(":", x["kind"], x["s"].cast("string"), x["e"].cast("string"))))
 
 
-def with_contexts(rows: DataFrame) -> DataFrame:
-    """Adds ``base``: spans with kind, place, value and the text on both sides, by kind and start."""
-    text = F.col("text")
-    rows = rows.withColumns({f"_{k}": c for k, c in base_spans(text).items()})
-
-    def around(kind: str):
-        def made(x: Column) -> Column:
-            start = F.greatest(x["s"] - WINDOW, F.lit(0))
-            return F.struct(
-                F.lit(kind).alias("kind"),
-                x["s"].alias("s"),
-                x["e"].alias("e"),
-                x["v"].alias("v"),
-                start.alias("from"),
-                F.substring(text, start + 1, x["s"] - start).alias("before"),
-                F.substring(text, x["e"] + 1, F.lit(WINDOW)).alias("after"),
-            )
-
-        return made
-
-    return rows.withColumn("base", F.concat(*[F.transform(F.col(f"_{k}"), around(k)) for k in KINDS])).drop(*[f"_{k}" for k in KINDS])
-
-
-def context_terms(found: DataFrame) -> DataFrame:
-    """(_row, entity, ctx, term, s, e): every whole term in the context of a base span."""
-    rows = found.where(F.size("base") > 0).select("_row", F.explode("base").alias("b"))
-    entity = F.concat_ws(":", "b.kind", F.lower("b.v"))
-    ctx = F.xxhash64(F.lower("b.before"), F.lower("b.after"))
-    rows = rows.select("_row", entity.alias("entity"), ctx.alias("ctx"), F.explode(F.array(F.struct(F.col("b.from").alias("at"), F.col("b.before").alias("t"), F.lit(True).alias("front")), F.struct(F.col("b.e").alias("at"), F.col("b.after").alias("t"), F.lit(False).alias("front")))).alias("w"))
-    rows = rows.select("_row", "entity", "ctx", "w", F.explode(spans_of(F.col("w.t"), TERM)).alias("x"))
-    # a term that the outer edge of the window may have cut isn't whole
-    whole = F.when(F.col("w.front"), (F.col("x.s") > 0) | (F.col("w.at") == 0)).otherwise((F.col("x.e") < WINDOW) | (F.char_length("w.t") < WINDOW))
-    return rows.where(whole).select("_row", "entity", "ctx", F.lower("x.v").alias("term"), (F.col("w.at") + F.col("x.s")).alias("s"), (F.col("w.at") + F.col("x.e")).alias("e"))
-
-
-def disclosing(terms: DataFrame, docs: DataFrame, support: int = SUPPORT, generalise: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
-    """(entity, term, share, action): terms of contexts that give away too much of an entity."""
-    contexts = terms.select("entity", "term", "ctx").distinct()
-    pairs = contexts.groupBy("entity", "term").agg(F.count(F.lit(1)).alias("n_te")).where(F.col("n_te") >= support)
-    sizes = terms.select("entity", "ctx").distinct().groupBy("entity").agg(F.count(F.lit(1)).alias("n_e"))
-    pairs = staged(pairs.join(sizes, "entity"), "pairs")
-    words = F.explode(F.array_distinct(F.regexp_extract_all(F.lower(F.col("text")), F.lit(TERM), F.lit(0)))).alias("term")
-    spread = docs.select(words).groupBy("term").agg(F.count(F.lit(1)).alias("n_t"))
-    total = docs.agg(F.count(F.lit(1)).alias("N"))
-    told = pairs.join(spread, "term").crossJoin(F.broadcast(total))  # one row
-    share = F.log2(F.col("n_te") * F.col("N") / (F.greatest("n_t", "n_te") * F.col("n_e"))) / F.log2(F.greatest(F.col("N") / F.col("n_e"), F.lit(1.0000001)))
+def let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """``body`` of a value that is computed once."""
+    return F.transform(F.array(value), body)[0]
+
+
+def word_spans(text: Column) -> Column:
+    """``spans_of`` for the many terms of a text: by stretches of about the root of their number, as appending copies."""
+    found = F.regexp_extract_all(text, F.lit(TERM), F.lit(0))
+    steps = F.zip_with(found, F.slice(F.split(text, TERM, -1), 1, F.size(found)), lambda v, g: F.struct(v.alias("v"), F.char_length(g).alias("gap"), (F.char_length(g) + F.char_length(v)).alias("n")))
+
+    def placed(at: Column, part: Column) -> Column:
+        def step(acc: Column, x: Column) -> Column:
+            e = acc["at"] + x["n"]
+            return F.struct(e.alias("at"), F.concat(acc["got"], F.array(F.struct((acc["at"] + x["gap"]).alias("s"), e.alias("e"), x["v"].alias("v")))).alias("got"))
+
+        return F.aggregate(part, F.struct(at.alias("at"), F.array().cast(SPAN).alias("got")), step, lambda acc: acc["got"])
+
+    def in_stretches(words: Column) -> Column:
+        wide = F.ceil(F.sqrt(F.size(words))).cast("int")
+        parts = F.transform(F.sequence(F.lit(1), F.size(words), wide), lambda i: F.slice(words, i, wide))
+        return let(parts, starting)
+
+    def starting(parts: Column) -> Column:
+        def add(acc: Column, part: Column) -> Column:
+            return F.concat(acc, F.array(F.element_at(acc, -1) + F.aggregate(part, F.lit(0), lambda n, x: n + x["n"])))
+
+        begun = F.aggregate(parts, F.array(F.lit(0)), add)
+        return F.flatten(F.zip_with(F.slice(begun, 1, F.size(parts)), parts, placed))
+
+    return let(steps, lambda words: F.when(F.size(words) > 0, in_stretches(words)).otherwise(F.array().cast(SPAN)))
+
+
+def masked(text: Column, base: Column) -> Column:
+    """The text with as many blanks in place of every base span."""
+
+    def step(acc: Column, x: Column) -> Column:
+        s, e = F.greatest(x["s"], acc["at"]), F.greatest(x["e"], acc["at"])
+        return F.struct(e.alias("at"), F.concat(acc["out"], F.substring(text, acc["at"] + 1, s - acc["at"]), F.repeat(F.lit(" "), e - s)).alias("out"))
+
+    by_place = F.array_sort(F.transform(base, lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"))))
+    whole = F.aggregate(by_place, F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), step, lambda acc: F.concat(acc["out"], F.substring(text, acc["at"] + 1, F.char_length(text))))
+    return F.when(F.size(base) > 0, whole).otherwise(text)
+
+
+def with_terms(rows: DataFrame) -> DataFrame:
+    """Adds ``base``: spans with kind, place and value, by kind and start; ``terms``: distinct terms; and
+    where there are base spans ``words``: every term with its place."""
+    rows = rows.withColumns({f"_{k}": c for k, c in base_spans(F.col("text")).items()})
+
+    def of(kind: str):
+        return lambda x: F.struct(F.lit(kind).alias("kind"), x["s"].alias("s"), x["e"].alias("e"), x["v"].alias("v"))
+
+    rows = rows.withColumn("base", F.concat(*[F.transform(F.col(f"_{k}"), of(k)) for k in KINDS])).drop(*[f"_{k}" for k in KINDS])
+    rows = rows.withColumn("_open", masked(F.col("text"), F.col("base")))
+    found = F.array_distinct(F.regexp_extract_all(F.col("_open"), F.lit(TERM), F.lit(0)))
+    words = F.when(F.size("base") > 0, word_spans(F.col("_open"))).otherwise(F.array().cast(SPAN))
+    return rows.withColumns({"terms": F.array_distinct(F.transform(found, F.lower)), "words": words}).drop("_open", "text")
+
+
+def share_of(n_te: Column, n_t: Column, n_e: Column, total: Column) -> Column:
+    """What part of an entity's information a term gives away."""
+    return F.log2(n_te * total / (n_t * n_e)) / F.log2(F.greatest(total / n_e, F.lit(1.0000001)))
+
+
+def entity_pairs(found: DataFrame, generalise: float = GENERALISE) -> DataFrame:
+    """(_row, entity, term, n_e, n_t, N): pairs of each document that can reach ``generalise``."""
+    spread = found.select(F.explode("terms").alias("term")).groupBy("term").agg(F.count(F.lit(1)).alias("n_t"))
+    holds = found.where(F.size("base") > 0)
+    entities = holds.select("_row", F.explode(F.array_distinct(F.transform("base", lambda x: F.concat_ws(":", x["kind"], F.lower(x["v"]))))).alias("entity"))
+    sizes = entities.groupBy("entity").agg(F.count(F.lit(1)).alias("n_e"))
+    theirs = entities.join(sizes, "entity").groupBy("_row").agg(F.collect_list(F.struct("entity", "n_e")).alias("es"))
+    own = holds.select("_row", F.explode("terms").alias("term")).join(spread, "term").groupBy("_row").agg(F.collect_list(F.struct("term", "n_t")).alias("ts"))
+    total = found.agg(F.count(F.lit(1)).alias("N"))
+    rows = theirs.join(own, "_row").crossJoin(F.broadcast(total))  # one row
+
+    def of(e: Column) -> Column:
+        able = F.filter("ts", lambda t: share_of(F.least(t["n_t"], e["n_e"]), t["n_t"], e["n_e"], F.col("N")) >= generalise - 1e-9)
+        return F.transform(able, lambda t: F.struct(e["entity"].alias("entity"), t["term"].alias("term"), e["n_e"].alias("n_e"), t["n_t"].alias("n_t")))
+
+    return rows.select("_row", "N", F.explode("es").alias("e"), "ts").select("_row", "N", F.explode(of(F.col("e"))).alias("p")).select("_row", "p.*", "N")
+
+
+def disclosing(pairs: DataFrame, generalise: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
+    """(entity, term, share, action): terms that give away too much of an entity."""
+    counted = pairs.groupBy("entity", "term").agg(F.count(F.lit(1)).alias("n_te"), F.first("n_t").alias("n_t"), F.first("n_e").alias("n_e"), F.first("N").alias("N"))
     action = F.when(F.col("share") >= remove, "removed").otherwise("generalised")
-    return told.withColumn("share", share).where(F.col("share") >= generalise).select("entity", "term", "share", action.alias("action"))
+    return counted.withColumn("share", share_of(*map(F.col, ("n_te", "n_t", "n_e", "N")))).where(F.col("share") >= generalise).select("entity", "term", "share", action.alias("action"))
 
 
-def detect(docs: DataFrame, **thresholds) -> DataFrame:
+def detect(docs: DataFrame, generalise: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
     """(_row, doc_id, base, told): base spans and the spans of disclosing terms, for every row."""
     texts = doc_table(docs)
-    found = staged(with_contexts(texts.withColumn("_row", F.monotonically_increasing_id())).drop("text"), "spans")
-    terms = context_terms(found)
-    flagged = staged(disclosing(terms, texts, **thresholds), "disclosing")
-    spans = F.sort_array(F.collect_set(F.struct(F.concat(F.lit("term_"), F.col("action")).alias("kind"), F.col("s"), F.col("e"))))
-    told = terms.join(flagged, ["entity", "term"]).groupBy("_row").agg(F.array_sort(spans, lambda a, b: F.when(a["s"] != b["s"], a["s"] - b["s"]).otherwise(a["e"] - b["e"])).alias("told"))
+    found = staged(with_terms(texts.withColumn("_row", F.monotonically_increasing_id())), "spans")
+    pairs = staged(entity_pairs(found, generalise), "pairs")
+    flagged = disclosing(pairs, generalise, remove)
+    # "removed" comes after "generalised" and holds where entities differ
+    marked = pairs.join(flagged, ["entity", "term"]).groupBy("_row", "term").agg(F.max("action").alias("action"))
+    words = found.where(F.size("base") > 0).select("_row", F.explode("words").alias("x")).select("_row", F.lower("x.v").alias("term"), "x.s", "x.e")
+    spans = F.collect_list(F.struct(F.col("s"), F.col("e"), F.concat(F.lit("term_"), F.col("action")).alias("kind")))
+    told = words.join(marked, ["_row", "term"]).groupBy("_row").agg(F.transform(F.sort_array(spans), lambda x: F.struct(x["kind"].alias("kind"), x["s"].alias("s"), x["e"].alias("e"))).alias("told"))
     empty = F.array().cast("array<struct<kind:string,s:int,e:int>>")
     return found.join(told, "_row", "left").select("_row", "doc_id", "base", F.coalesce("told", empty).alias("told"))
 

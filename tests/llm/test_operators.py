@@ -112,6 +112,31 @@ def test_pii_terms(spark):
     assert "Blackbird" not in clean[2] and "<EMAIL>" in clean[2] and clean[150] == rows[6 + 50][1]
 
 
+def test_pii_terms_whole_documents(spark):
+    """Against brute force: rare entities, copies, far, short and numeric terms, every occurrence."""
+    far = "common words " * 20
+    once = f"Zorro met 77x at noon {far}write to solo@mail.example.org or x {far}and zorro again"
+    copied = f"the qq file {far} call +49 30 1234567 now"
+    texts = [once, copied, copied, "é1.2.3.4 rare 1.2.3.4 éa@b.cd é"] + [f"the common words and a file or x to write at noon {i % 7}" for i in range(60)] + ["", None]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    base, terms = [], []
+    for t in texts:
+        t = t or ""
+        spans = [(k, m.start(), m.end(), m.group()) for k, p, ok in BASE for m in re.finditer(p, t) if ok(m.group())]
+        for _, s, e, _ in spans:
+            t = t[:s] + " " * (e - s) + t[e:]
+        base.append({f"{k}:{v.lower()}" for k, _, _, v in spans})
+        terms.append([(m.group().lower(), m.start(), m.end()) for m in re.finditer(r"[^\W_]+", t)])
+    n_t, n_e, n_te = (collections.Counter(x for b, t in zip(base, terms) for x in of(b, {w for w, _, _ in t})) for of in (lambda b, t: t, lambda b, t: b, lambda b, t: [(w, e) for w in t for e in b]))
+    share = {(w, e): math.log2(k * len(texts) / (n_t[w] * n_e[e])) / math.log2(len(texts) / n_e[e]) for (w, e), k in n_te.items()}
+    for r in pii.digest(df).collect():
+        best = [(s, e, max(share[w, x] for x in base[r.doc_id])) for w, s, e in terms[r.doc_id] if base[r.doc_id]]
+        want = [f"term_{'removed' if b >= pii.REMOVE else 'generalised'}:{s}:{e}" for s, e, b in best if b >= pii.GENERALISE]
+        assert [x for x in r.spans.split(",") if x.startswith("term_")] == want and r.n_terms == len(want)
+    clean = {r.doc_id: r.text for r in pii.sanitise(df).collect()}
+    assert "orro" not in clean[0] and "77x" not in clean[0] and "qq" not in clean[1] and "qq" not in clean[2] and clean[10] == texts[10]
+
+
 def test_lm(spark, docs, none):
     texts = [(r.doc_id, r.text or "") for r in docs.collect()] + [(100 + i, " ".join(random.Random(i).choices("a b c d e f G h".split(), k=30))) for i in range(60)]
     df = spark.createDataFrame(texts, "doc_id long, text string")
