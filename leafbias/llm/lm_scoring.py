@@ -1,15 +1,18 @@
-"""LM scoring (operator 3): a sharded Elias-Fano bigram trie that every text is scored by.
+"""LM scoring (operator 3): a sharded Elias-Fano n-gram trie that every text is scored by.
 
 Counts cover all training documents and the model is never gathered in one place. Texts are
 put into blocks, compressed, in the shared folder. A block sends each shard of the model
-its distinct words and word pairs with their counts, once; a shard merges what all blocks
-send, builds its trie of smoothed, quantised probabilities, and answers every block's pairs
+its distinct contexts and their successors with their counts, once; a shard merges what all blocks
+send, builds its trie of smoothed, quantised probabilities, and answers every block's n-grams
 by successor search; the block then scores its texts with the answers alone. What moves is
-the distinct pairs of blocks, there, and a byte or so for each, back.
+the distinct n-grams of blocks, there, and a byte or so for each, back.
 
 Probabilities: words p(w) = (c + 1) / (N + V + 1); pairs by absolute discounting,
-p(w | v) = max(c(vw) - D, 0) / c(v) + g(v) p(w) for pairs seen at least ``LEAST`` times,
-where g(v) is the mass left over. Discounted shares and g are quantised to one byte.
+p(w | v) = max(c(vw) - D, 0) / c(v) + g(v) p(w) for pairs seen at least ``LEAST`` times, that
+is all, where g(v) is the mass left over. At order three, p(w | uv) does the same with triples
+over p(w | v). Discounted shares and g are quantised to one byte. A text starts with one end
+token, so its first word has a context of one. Contexts of each order have shards of their
+own, dealt by the hash of the whole context.
 
 Words are identified by 64-bit hashes, and successors within a context by 40 bits of them.
 Null and empty texts are the end token alone. Rows that repeat count as often as they
@@ -37,7 +40,7 @@ from .ngram_trie import Level, NgramTrie, quantised, restored
 FOLDS, HELD_OUT = 7, 2
 #: Bytes of text in a block, and distinct pairs of blocks that a shard is meant for.
 BLOCK_BYTES, SHARD_PAIRS = 10 << 20, 1_500_000
-DISCOUNT, LEAST = 0.75, 2
+DISCOUNT, LEAST = 0.75, 1
 END = np.uint64(0x1D8AF066B2C3E4F5)
 BASE = 0x9E3779B97F4A7C15 | 1
 SLICE = 1 << 20
@@ -108,9 +111,12 @@ def word_hashes(data: bytes) -> tuple[np.ndarray, np.ndarray]:
 
 
 class Block:
-    """Tokens of a block: ``words`` sorted distinct hashes, ``pairs`` sorted distinct (context, successor)."""
+    """Tokens of a block: ``words`` sorted distinct hashes, ``pairs`` sorted distinct (context, successor).
 
-    def __init__(self, payload: bytes):
+    At order three ``contexts`` are sorted distinct hashes of two tokens, ``triples`` as ``pairs``.
+    """
+
+    def __init__(self, payload: bytes, order: int = 2):
         ids, known, lengths, raw = _unpack(payload, "<i8", "u1", "<i8", "u1")
         self.ids = [int(i) if k else None for i, k in zip(ids, known)]
         text, hashes, doc = raw.tobytes().lower(), [], []
@@ -138,33 +144,53 @@ class Block:
         train = np.repeat([trains(i) for i in self.ids], self.sizes)
         self.word_counts = np.bincount(self.word[train], minlength=len(self.words))
         self.pair_counts = np.bincount(self.pair[train], minlength=len(self.pairs))
-
-    def ranges(self, shards: int) -> list[tuple[int, int, int, int]]:
-        """Of each shard, the range of its words and of the pairs that start with them."""
-        shard = shard_of(self.words, shards)
-        w = np.searchsorted(shard, np.arange(shards + 1))
-        p = np.searchsorted(self.pairs >> np.uint64(40), w.astype(np.uint64))
-        return list(zip(w[:-1].tolist(), w[1:].tolist(), p[:-1].tolist(), p[1:].tolist()))
+        #: Of each order: contexts, their counts as words, n-grams, and counts of these.
+        self.orders = [(self.words, self.word_counts, self.pairs, self.pair_counts)]
+        if order == 3:
+            one, two = np.full(len(token), END, np.uint64), np.full(len(token), END, np.uint64)
+            one[1:], two[2:] = token[:-1], token[:-2]
+            two[self.begin] = END
+            self.contexts, at = np.unique(mix64(mix64(two) * np.uint64(BASE) + one), return_inverse=True)
+            self.triples, self.triple = np.unique(at.astype(np.uint64) << np.uint64(40) | token >> np.uint64(24), return_inverse=True)
+            train[self.begin] = False  # no triple ends in a first word
+            triple_counts = np.bincount(self.triple[train], minlength=len(self.triples))
+            self.orders.append((self.contexts, np.zeros(len(self.contexts), np.int64), self.triples, triple_counts))
+
+    def ranges(self, shards: int) -> list[tuple[int, int, int, int, int]]:
+        """Of each shard, its order, the range of its contexts and of the n-grams that start with them."""
+        out = []
+        for k, (contexts, _, grams, _) in enumerate(self.orders):
+            n = shards_at(k, shards)
+            w = np.searchsorted(shard_of(contexts, n), np.arange(n + 1))
+            p = np.searchsorted(grams >> np.uint64(40), w.astype(np.uint64))
+            out += zip([k] * n, w[:-1].tolist(), w[1:].tolist(), p[:-1].tolist(), p[1:].tolist())
+        return out
+
+
+def shards_at(k: int, shards: int) -> int:
+    """Shards of the k-th order: there are more triples than pairs."""
+    return shards * (k + 1)
 
 
 def shard_of(words: np.ndarray, shards: int) -> np.ndarray:
     return ((words >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32)).astype(np.int64)
 
 
-def requests(made: DataFrame, shards: int) -> DataFrame:
-    """(shard, block, body): distinct words and pairs of each block with training counts."""
+def requests(made: DataFrame, shards: int, order: int = 2) -> DataFrame:
+    """(shard, block, body): distinct contexts and n-grams of each block with training counts."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         for batch in batches:
             for block, payload in zip(batch.column("block").to_pylist(), batch.column("payload").to_pylist()):
-                b = Block(payload)
+                b = Block(payload, order)
                 rows = []
-                for s, (w0, w1, p0, p1) in enumerate(b.ranges(shards)):
+                for s, (k, w0, w1, p0, p1) in enumerate(b.ranges(shards)):
                     if w1 > w0:
-                        pairs = b.pairs[p0:p1]
+                        contexts, counts, grams, gram_counts = b.orders[k]
+                        pairs = grams[p0:p1]
                         many = np.bincount((pairs >> np.uint64(40)).astype(np.int64) - w0, minlength=w1 - w0).astype(np.uint32)
                         successor = np.ascontiguousarray((pairs & np.uint64((1 << 40) - 1)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :5])
-                        rows.append((s, block, _pack(b.words[w0:w1], b.word_counts[w0:w1].astype(np.uint32), many, b.pair_counts[p0:p1].astype(np.uint32), successor)))
+                        rows.append((s, block, _pack(contexts[w0:w1], counts[w0:w1].astype(np.uint32), many, gram_counts[p0:p1].astype(np.uint32), successor)))
                 del b
                 for i in range(0, len(rows), 64):
                     yield dict(zip(("shard", "block", "body"), map(list, zip(*rows[i : i + 64]))))
@@ -211,20 +237,24 @@ def _answered(pdf: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame(rows, columns=["block", "shard", "tokens", "kinds", "body"])
 
 
-def _scored(asked: pd.DataFrame, answers: pd.DataFrame, shards: int, tokens: int, kinds: int) -> pd.DataFrame:
+def _scored(asked: pd.DataFrame, answers: pd.DataFrame, shards: int, tokens: int, kinds: int, order: int = 2) -> pd.DataFrame:
     """Scores the texts of one block from the answers of the shards."""
     out = []
     for payload in asked["payload"]:
-        b = Block(payload)
-        count, back, code = np.zeros(len(b.words), np.int64), np.zeros(len(b.words), np.uint8), np.zeros(len(b.pairs), np.uint8)
+        b = Block(payload, order)
+        got = [(np.zeros(len(c), np.int64), np.zeros(len(c), np.uint8), np.zeros(len(g), np.uint8)) for c, _, g, _ in b.orders]
         ranges = b.ranges(shards)
         for s, body in zip(answers["shard"], answers["body"]):
-            w0, w1, p0, p1 = ranges[s]
-            count[w0:w1], back[w0:w1], code[p0:p1] = _unpack(body, "<u4", "u1", "u1")
+            k, w0, w1, p0, p1 = ranges[s]
+            got[k][0][w0:w1], got[k][1][w0:w1], got[k][2][p0:p1] = _unpack(body, "<u4", "u1", "u1")
+        count = got[0][0]
         single = (count + 1) / (tokens + kinds + 1)
-        context = (b.pairs >> np.uint64(40)).astype(np.int64)
-        rest = np.where(back[context] > 0, restored(back[context]), 1.0)
-        smoothed = np.log10(restored(code)[b.pair] + rest[b.pair] * single[b.word])
+        smoothed = single[b.word]
+        for (_, back, code), (_, _, grams, _), gram in zip(got, b.orders, (b.pair, b.triple) if order == 3 else (b.pair,)):
+            context = (grams >> np.uint64(40)).astype(np.int64)
+            rest = np.where(back[context] > 0, restored(back[context]), 1.0)
+            smoothed = restored(code)[gram] + rest[gram] * smoothed
+        smoothed = np.log10(smoothed)
         held = [not trains(i) for i in b.ids]
         out.append(
             pd.DataFrame(
@@ -242,21 +272,23 @@ def _scored(asked: pd.DataFrame, answers: pd.DataFrame, shards: int, tokens: int
     return pd.concat(out) if out else pd.DataFrame({c: [] for c in ("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score")})
 
 
-def answers_of(made: DataFrame, shards: int) -> DataFrame:
+def answers_of(made: DataFrame, shards: int, order: int = 2) -> DataFrame:
     """(block, shard, tokens, kinds, body): what each shard of the model answers each block."""
-    asked = requests(made, shards)
+    asked = requests(made, shards, order)
     return staged(asked.groupBy("shard").applyInPandas(_answered, "block long, shard int, tokens long, kinds long, body binary"), "answers")
 
 
-def lm_scores(docs: DataFrame, block_bytes: int = BLOCK_BYTES, shard_pairs: int = SHARD_PAIRS) -> DataFrame:
-    """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) for every row of ``docs``."""
+def lm_scores(docs: DataFrame, block_bytes: int = BLOCK_BYTES, shard_pairs: int = SHARD_PAIRS, order: int = 2) -> DataFrame:
+    """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) for every row of ``docs``; ``order`` is two or three."""
+    if order not in (2, 3):
+        raise ValueError("order must be 2 or 3")
     made = blocks(docs, block_bytes)
     # compressed text holds about a distinct pair for each four bytes
     volume = made.agg(F.sum(F.length("payload"))).first()[0] or 0
     shards = max(16, -(-volume // (4 * shard_pairs)))
-    answers = answers_of(made, shards)
+    answers = answers_of(made, shards, order)
     held = answers.groupBy("shard").agg(F.max("tokens").alias("n"), F.max("kinds").alias("v")).agg(F.sum("n"), F.sum("v")).first()
     tokens, kinds = held[0] or 0, held[1] or 0
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     asked = answers.select("block", "shard", "body")
-    return made.groupBy("block").cogroup(asked.groupBy("block")).applyInPandas(lambda a, b: _scored(a, b, shards, tokens, kinds), schema)
+    return made.groupBy("block").cogroup(asked.groupBy("block")).applyInPandas(lambda a, b: _scored(a, b, shards, tokens, kinds, order), schema)

@@ -19,7 +19,7 @@ def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lm_scoring.lm_scores(documents(spark, sf_dir))
+    return lm_scoring.lm_scores(documents(spark, sf_dir), order=3)
 
 
 def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

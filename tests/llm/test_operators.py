@@ -173,6 +173,39 @@ def test_lm(spark, docs, none):
     assert lm_scoring.lm_scores(docs.withColumn("doc_id", F.lit(None).cast("long"))).count() == len(TEXTS)
 
 
+def test_lm_order_three(spark):
+    """Pairs and triples seen once count, and triples back off to pairs, pairs to words."""
+    texts = [(i, " ".join(random.Random(i).choices("a b c d e f g h".split(), [9, 5, 3, 3, 2, 2, 1, 1], k=i % 23))) for i in range(80)] + [(100, "once only here"), (101, "once only here too")]
+    df = spark.createDataFrame(texts, "doc_id long, text string")
+    lines = [[None, *t.split(), None] for _, t in texts]
+    counts, seen = collections.Counter(), collections.defaultdict(collections.Counter)
+    for (i, _), t in zip(texts, lines):
+        if zlib.crc32(str(i).encode()) % 7 != 2:
+            counts.update(t[1:])
+            for k in range(1, len(t)):
+                seen[(t[k - 1],)][t[k]] += 1
+                if k > 1:
+                    seen[t[k - 2], t[k - 1]][t[k]] += 1
+
+    def byte(x):
+        return float(restored(quantised(np.log10(x))))
+
+    def p(context, w):
+        if not context:
+            return (counts[w] + 1) / (sum(counts.values()) + len(counts) + 1)
+        lower, after = p(context[1:], w), seen[context]
+        if not after:
+            return lower
+        n = sum(after.values())
+        left = 1 - sum(byte((c - 0.75) / n) for c in after.values())
+        return (byte((after[w] - 0.75) / n) if after[w] else 0) + byte(max(left, 1e-7)) * lower
+
+    want = {i: sum(math.log10(p(tuple(t[max(0, k - 2) : k]), t[k])) for k in range(1, len(t))) for (i, _), t in zip(texts, lines)}
+    for size in (1 << 20, 300):
+        for r in lm_scoring.lm_scores(df, block_bytes=size, order=3).collect():
+            assert math.isclose(r.score, want[r.doc_id], rel_tol=1e-9)
+
+
 def test_trie():
     rng = np.random.default_rng(2)
     for values in ([0], [5, 5, 5], np.sort(rng.integers(0, 2**63, 999)), np.arange(1000) // 7, []):
