@@ -44,7 +44,7 @@ def op8_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return training_order.listing(training_order.shards(documents(spark, sf_dir)))
+    return training_order.listing(training_order.saved(training_order.shards(documents(spark, sf_dir))))
 
 
 def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

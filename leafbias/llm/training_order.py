@@ -16,6 +16,7 @@ gives no shard. Other columns are ignored.
 from __future__ import annotations
 
 import struct
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -24,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import arrow_map, mix64, staged
+from .common import arrow_map, delete_at_exit, mix64, shared_dir, staged
 from .packing import TOKENIZER, encoder, pieces
 
 LENGTH, SHARD, KEY = 1024, 1024, 20240607
@@ -115,7 +116,18 @@ def shards(docs: DataFrame, length: int = LENGTH, shard: int = SHARD, key: int =
 
 def save(made: DataFrame, path: str) -> None:
     """Writes the shards, one row each, in the order of their slots."""
-    made.write.mode("errorifexists").parquet(path)
+    # payloads are megabytes: small row groups bound what writers and readers hold
+    small = {"parquet.block.size": 16 << 20, "parquet.block.size.row.check.min": 1, "parquet.page.size.row.check.min": 1, "parquet.enable.dictionary": "false", "compression": "zstd"}
+    made.write.mode("errorifexists").options(**small).parquet(path)
+
+
+def saved(made: DataFrame) -> DataFrame:
+    """The shards as they are read again after saving them in the shared folder, until the session ends."""
+    spark = made.sparkSession
+    path = f"{shared_dir(spark)}/leafbias-shards-{uuid.uuid4().hex}"
+    save(made, path)
+    delete_at_exit(spark, path)
+    return spark.read.schema(made.schema).parquet(path)
 
 
 def read_from(made: DataFrame, slot: int = 0, shard: int = SHARD) -> Iterator[tuple[int, int, int, list[int]]]:

@@ -14,7 +14,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from leafbias.llm import embedding_join, exact_dedup, lm_scoring, mixing, packing, pii, simhash, substring_dedup, toxicity, training_order
+from leafbias.llm import embedding_join, exact_dedup, lm_scoring, mixing, packing, pii, queries, simhash, substring_dedup, toxicity, training_order
 from leafbias.llm.components import connected_components
 from leafbias.llm.ngram_trie import EliasFano, Level, NgramTrie, quantised, restored
 from leafbias.llm.suffix_array import common_prefixes, suffix_array
@@ -420,6 +420,18 @@ def test_training_order(spark, docs, none):
     assert training_order.listing(training_order.shards(none)).count() == 0
 
 
+def test_training_order_saved(spark, docs, tmp_path, monkeypatch):
+    """The query saves whole shards and lists what it reads again."""
+    paths = []
+    save = training_order.save
+    monkeypatch.setattr(training_order, "save", lambda made, path: (paths.append(path), save(made, path)))
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    listed = queries.op9_training_order(spark, str(tmp_path)).orderBy("slot").collect()
+    stored = spark.read.parquet(paths[0])
+    assert [r[1:3] for r in training_order.read_from(stored)] == [(r.doc_id, r.piece) for r in listed] and len(listed) >= len(TEXTS)
+    assert all(zlib.crc32(np.array(ids, "<u4").tobytes()) == r.ids_crc32 for (_, _, _, ids), r in zip(training_order.read_from(stored), listed))
+
+
 def test_packing(spark, docs, none):
     tokenizer = packing.encoder().tokenizer
     texts = [r.text or "" for r in docs.collect()] + ["́x \x1c\x1d y z İSTANBUL ΣΑΣ é", "don't WE'LL 12345 --- ß ﬁ"]
