@@ -20,7 +20,9 @@ from .index import packed
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLE_SQL: dict[str, str] = {}
-#: A tenth of the published sizes keeps the named queries quick; ``bench.py`` runs the full ones.
+#: Published workloads: shares in per cent, noise in per cent, dimensions, and kernels for skewed sizes.
+SHARES, NOISES, DIMS, SKEWED_KERNELS = (1.0, 1.5, 2.0, 3.0, 4.0), (0.0, 10.0, 20.0, 30.0, 40.0, 60.0, 80.0), (5, 8, 10, 12, 15), 3000
+#: A tenth of the sizes, for queries with SQL twins, packings and k-means only; the ``nc_`` ones are whole.
 SMALL = one_big(big=5_000, small=50)
 
 
@@ -61,29 +63,29 @@ QUERIES["small_cluster_share"] = small_cluster_share
 
 
 def nc_skewed_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ex.quality(spark, SMALL, [4.0, 8.0])
+    return ex.quality(spark, one_big(), list(SHARES), kernels=SKEWED_KERNELS)
 
 
 def nc_skewed_sizes_closest_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ex.quality(spark, SMALL, [4.0, 8.0], clusterer="closest_pairs")
+    return ex.quality(spark, one_big(), list(SHARES), clusterer="closest_pairs", kernels=SKEWED_KERNELS)
 
 
 def nc_noise(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ex.noise_table(spark, SMALL, [0.0, 20.0, 60.0], 6.0, methods=("pass", "uniform", "grid"))
+    return ex.noise_table(spark, one_big(), list(NOISES), 2.0)
 
 
 def nc_dims(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ex.dims_table(spark, [one_big(d, 25.0, 5_000, 50) for d in (5, 8)], 6.0, methods=("pass", "uniform"), threshold=0.02)
+    return ex.dims_table(spark, [one_big(d, 25.0) for d in DIMS], 2.0)
 
 
 def nc_metro(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Three large centres among towns and rural noise; only these three count."""
-    plan = metro(0.2)
+    plan = metro()
     bench = ex.Bench(planted(spark, plan).drop("true_id").persist())
-    parts = [bench.sample(m, SampleSpec(1000, 1.0, 9)).select(F.lit(m).alias("method"), "x0", "x1") for m in ("pass", "kernel", "grid", "uniform")]
+    parts = [bench.sample(m, SampleSpec(1000, 1.0, 9)).select(F.lit(m).alias("method"), "x0", "x1") for m in ex.METHODS]
     found = cluster(ex.union(parts), 43, by=["method"])
     heads = spark.createDataFrame([(k, *c) for k, c, _, _ in truth(plan)[:3]], "true_id int, t0 double, t1 double")
-    return measures.count_correct(found, heads, 0.02, ["method"])
+    return measures.count_correct(found, heads, 0.01, ["method"])
 
 
 def size_error_curve(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -176,3 +176,24 @@ def test_recipes(spark, sf):
     for name in ("orders2d", "part2d", "supplier1d", "documents2d", "embed5d"):
         p = load(spark, sf, name)
         assert p.count() > 0 and p.agg(F.min("x0"), F.max("x0")).first() == (0.0, 1.0)
+
+
+def test_quality_workloads_are_whole(monkeypatch):
+    """The registered workloads ask for the published sizes, shares, noise, dimensions, methods, kernels and threshold."""
+    from leafbias.plans import experiments as ex
+    from leafbias.queries import quality as q
+
+    asked = []
+
+    def quality(spark, plan, shares, methods=ex.METHODS, clusterer="scattered_reps", a=1.0, seeds=1, norm=None, kernels=ex.KERNELS, threshold=0.01):
+        asked.append((plan.dims, plan.noise_pct, plan.sizes, tuple(shares), methods, clusterer, kernels, threshold))
+
+    monkeypatch.setattr(ex, "quality", quality)
+    monkeypatch.setattr(ex, "union", list)
+    sizes, shares = (50_000, *[500] * 8), (1.0, 1.5, 2.0, 3.0, 4.0)
+    for name in ("nc_skewed_sizes", "nc_skewed_sizes_closest_pairs", "nc_noise", "nc_dims"):
+        q.QUERIES[name](None, "")
+    want = [(3, 10.0, sizes, shares, ex.METHODS, c, 3000, 0.01) for c in ("scattered_reps", "closest_pairs")]
+    want += [(3, n, sizes, (2.0,), ex.METHODS, "scattered_reps", 1000, 0.01) for n in (0.0, 10.0, 20.0, 30.0, 40.0, 60.0, 80.0)]
+    want += [(d, 25.0, sizes, (2.0,), ex.METHODS, "scattered_reps", 1000, 0.01) for d in (5, 8, 10, 12, 15)]
+    assert asked == want
