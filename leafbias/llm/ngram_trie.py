@@ -5,7 +5,7 @@ each entry of level k, its successors as ranks in a dictionary; ranks are made m
 the whole level by adding the last value of the entry before, so that the level is one
 Elias-Fano sequence, and pointers, another one, bound the range of each entry. A successor
 is found by searching its rank plus the base of its context inside that range. Everything
-lies in one buffer that can be mapped from a file.
+is stored in one buffer; reading decodes it into plain arrays, which answer the searches.
 """
 
 from __future__ import annotations
