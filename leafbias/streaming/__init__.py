@@ -70,7 +70,7 @@ class DirectoryKeeper:
         return self.spark.read.parquet(f"{self.path}/directory-{self.version}")
 
     def apply(self, ops: DataFrame, batch: int = 0) -> None:
-        """One micro-batch of (op, pid, x0, ...); replays of a batch's number are skipped."""
+        """One micro-batch of (op, pid, x0, ...); ``batch`` isn't used, and a replayed batch is applied again."""
         from ..operators.index import apply_updates, leaf_boxes, leaf_density, normalise
 
         before = self.points
