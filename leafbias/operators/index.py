@@ -6,6 +6,7 @@ its leaf). The directory has one row for each leaf: f, box, log density, bias fa
 
 from __future__ import annotations
 
+import json
 import math
 
 import pandas as pd
@@ -17,33 +18,56 @@ from ..functions.rng import ORDER, uniform01
 from ..plans.spec import IndexStats, SampleSpec, level_sizes, max_fanout
 from ..sources.points import dims_of
 
-#: Pieces that a global order is cut into; their ends are the only rows the driver sees.
-PIECES = 64
+#: Rows that a piece of a global order is meant for, pieces at most, and sampled rows for each.
+PIECE_ROWS, PIECES, SAMPLED = 100_000, 1 << 14, 20
 #: Share of a dimension's extent that a side of a box counts for at least.
 MIN_SIDE = 1e-6
+#: How far from a quantile's rank its bracket reaches, and rows that are bracketed as a whole.
+BRACKET, WHOLE = 5e-4, 100_000
 
 
-def global_rank(df: DataFrame, *order: Column | str, name: str = "rank", pieces: int = PIECES) -> DataFrame:
+def _cuts(df: DataFrame, pieces: int) -> list[tuple]:
+    """Ascending tuples that cut the rows of ``df`` into about equal pieces, from a bounded sample of rows."""
+    n = df.count()
+    pieces = min(PIECES, pieces or math.ceil(n / PIECE_ROWS))
+    if pieces < 2 or not n:
+        return []
+    want = SAMPLED * pieces
+    rows = df if n <= want else df.sample(min(1.0, 1.2 * want / n), 17)
+    found = sorted(tuple(r) for r in rows.dropna().collect())  # some ``SAMPLED`` rows for each piece
+    return sorted({found[len(found) * k // pieces] for k in range(1, pieces)}) if found else []
+
+
+def global_rank(df: DataFrame, *order: Column | str, name: str = "rank", pieces: int | None = None) -> DataFrame:
     """Exact rank from 0 over all rows without ordering them in one task.
 
-    Approximate quantiles of the first column cut the rows into pieces; ranks are exact for
-    any cuts. The pieces' counts, at most ``pieces`` rows, give the offsets. Rows that tie on
-    the first column share a piece, so it should have many values.
+    Sampled tuples of all order columns cut the rows into pieces, whose number grows with
+    the rows; rows that tie on one column are cut by the next. Ranks are exact for any
+    cuts. A row finds its piece in two steps of a square root of the pieces each. The pieces'
+    counts, at most ``PIECES`` rows, give the offsets. Nulls come first, in the first piece.
     """
     cols = [F.col(c) if isinstance(c, str) else c for c in order]
-    df = df.withColumn("_first", cols[0].cast("double"))
-    cuts = df.agg(F.percentile_approx("_first", [k / pieces for k in range(1, pieces)], 2000).alias("c")).first()["c"] or []
-    cuts = sorted({float(c) for c in cuts if c is not None})
-    # a sum of comparisons: the key is computed once, inside generated code
-    piece = F.lit(0)
-    for c in cuts:
-        piece = piece + (F.col("_first") >= F.lit(c)).cast("int")
-    df = df.withColumn("_piece", piece)
+    keys = [f"_k{j}" for j in range(len(cols))]
+    df = df.withColumns(dict(zip(keys, cols)))
+    schema = df.select(*keys).schema
+    cuts = _cuts(df.select(*keys), pieces or 0)
+    if cuts:
+        wide = math.isqrt(len(cuts)) + 1
+        fields = ",".join(f"{f.name}:{f.dataType.simpleString()}" for f in schema.fields)
+        as_rows = lambda some: [dict(zip(keys, c)) for c in some]
+        heads = F.from_json(F.lit(json.dumps(as_rows(cuts[::wide]))), f"array<struct<{fields}>>")
+        blocks = F.from_json(F.lit(json.dumps([as_rows(cuts[i : i + wide]) for i in range(0, len(cuts), wide)])), f"array<array<struct<{fields}>>>")
+        own = F.struct(*keys)
+        df = df.withColumn("_block", F.size(F.filter(heads, lambda c: c <= own)))
+        within = F.size(F.filter(F.element_at(blocks, F.col("_block")), lambda c: c <= own))
+        df = df.withColumn("_piece", F.when(F.col("_block") > 0, (F.col("_block") - 1) * wide + within).otherwise(0)).drop("_block")
+    else:
+        df = df.withColumn("_piece", F.lit(0))
     counts = df.groupBy("_piece").agg(F.count(F.lit(1)).alias("_n"))
     ahead = Window.orderBy("_piece").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.select("_piece", F.coalesce(F.sum("_n").over(ahead), F.lit(0)).alias("_ahead"))
-    within = F.row_number().over(Window.partitionBy("_piece").orderBy(*cols))
-    return df.withColumn("_at", within).join(F.broadcast(offsets), "_piece").withColumn(name, F.col("_at") - 1 + F.col("_ahead")).drop("_first", "_piece", "_at", "_ahead")
+    within = F.row_number().over(Window.partitionBy("_piece").orderBy(*keys))
+    return df.withColumn("_at", within).join(F.broadcast(offsets), "_piece").withColumn(name, F.col("_at") - 1 + F.col("_ahead")).drop("_piece", "_at", "_ahead", *keys)
 
 
 def _runs(ranked: DataFrame, f_max: int) -> DataFrame:
@@ -101,14 +125,75 @@ def pack_grid(points: DataFrame, cells_per_dim: int) -> DataFrame:
     return keyed.join(dense, "_key").drop("_key").withColumn("slot", slot)
 
 
+def skew_cuts(cells: dict[tuple[int, ...], int], per_dim: int, dims: int, buckets: int) -> dict[tuple[int, ...], int]:
+    """Cells of a grid dealt to ``buckets`` boxes: the box and cut that lower the spread of counts most come next."""
+    import numpy as np
+
+    grid = np.zeros((per_dim,) * dims)
+    for c, n in cells.items():
+        grid[c] = n
+
+    def spread(x: np.ndarray) -> float:
+        return float(((x - x.mean()) ** 2).sum()) if x.size else 0.0
+
+    def best(box: tuple[slice, ...]) -> tuple[float, int, int]:
+        x = grid[box]
+        found = [(spread(x) - spread(np.take(x, range(c), j)) - spread(np.take(x, range(c, x.shape[j]), j)), -j, -c) for j in range(dims) for c in range(1, x.shape[j])]
+        gain, j, c = max(found, default=(-1.0, 0, 0))
+        return gain, -j, -c
+
+    boxes = {(slice(0, per_dim),) * dims: best((slice(0, per_dim),) * dims)}
+    while len(boxes) < buckets:
+        box, (gain, j, c) = max(boxes.items(), key=lambda item: item[1][0])
+        if gain <= 0:
+            break
+        del boxes[box]
+        for part in (slice(box[j].start, box[j].start + c), slice(box[j].start + c, box[j].stop)):
+            new = (*box[:j], part, *box[j + 1 :])
+            boxes[new] = best(new)
+    out = {}
+    for k, box in enumerate(sorted(boxes, key=lambda b: [(s.start, s.stop) for s in b])):
+        for c in np.ndindex(*[s.stop - s.start for s in box]):
+            out[tuple(s.start + i for s, i in zip(box, c))] = k
+    return out
+
+
+def pack_minskew(points: DataFrame, buckets: int, per_dim: int | None = None) -> DataFrame:
+    """Boxes of grid cells as leaves, cut where counts differ most; a box may hold any number of points.
+
+    The driver sees the counts of at most 4,096 cells, whatever the number of points.
+    """
+    names = dims_of(points)
+    per_dim = per_dim or max(2, int(4096 ** (1 / len(names)) + 1e-9))
+    if per_dim ** len(names) > 4096:
+        raise ValueError("at most 4,096 cells")
+    cell = [F.least(F.lit(per_dim - 1), F.floor(F.col(c) * per_dim)).cast("int").alias(f"_c{j}") for j, c in enumerate(names)]
+    keys = [f"_c{j}" for j in range(len(names))]
+    placed = points.select("*", *cell)
+    counts = {tuple(r[k] for k in keys): r["n"] for r in placed.groupBy(*keys).agg(F.count(F.lit(1)).alias("n")).collect()}
+    of = skew_cuts(counts, per_dim, len(names), buckets)
+    dense = {b: i for i, b in enumerate(sorted({of[c] for c in counts}))}  # boxes that hold points
+    rows = [(*c, dense[of[c]]) for c in counts]
+    table = points.sparkSession.createDataFrame(rows, ", ".join([*[f"{k} int" for k in keys], "leaf_id long"]))
+    slot = (F.row_number().over(Window.partitionBy("leaf_id").orderBy("pid")) - 1).cast("int")
+    return placed.join(F.broadcast(table), keys).drop(*keys).withColumn("slot", slot)
+
+
 def _insert_built(pdf: pd.DataFrame, names: list[str], f_max: int, min_fill: float) -> pd.DataFrame:
-    """Leaves grown one point at a time: least enlargement, overflow split at the best cut of any axis."""
+    """Leaves grown one point at a time by least enlargement.
+
+    When a leaf overflows for the first time while a point goes in, the three tenths of its
+    points that lie farthest from its centre are put in anew; a further overflow splits it at
+    the best cut of any axis.
+    """
     import numpy as np
 
     x = pdf[names].to_numpy()
     leaves: list[list[int]] = []
     lo, hi = np.zeros((0, len(names))), np.zeros((0, len(names)))
-    for i in range(len(x)):
+    waiting = [(i, False) for i in range(len(x))][::-1]
+    while waiting:
+        i, again = waiting.pop()
         if not leaves:
             leaves, lo, hi = [[i]], x[i : i + 1].copy(), x[i : i + 1].copy()
             continue
@@ -117,7 +202,14 @@ def _insert_built(pdf: pd.DataFrame, names: list[str], f_max: int, min_fill: flo
         k = int(np.lexsort((np.maximum(hi - lo, 1e-9).prod(axis=1), grow))[0])
         leaves[k].append(i)
         lo[k], hi[k] = nlo[k], nhi[k]
-        if len(leaves[k]) > f_max:
+        if len(leaves[k]) > f_max and not again and (far := int(0.3 * f_max)):
+            mine = np.array(leaves[k])
+            away = ((x[mine] - (lo[k] + hi[k]) / 2) ** 2).sum(axis=1)
+            order = mine[np.argsort(away, kind="stable")]
+            leaves[k] = order[:-far].tolist()
+            lo[k], hi[k] = x[leaves[k]].min(axis=0), x[leaves[k]].max(axis=0)
+            waiting += [(int(j), True) for j in order[-far:][::-1]]  # the nearest of them first
+        elif len(leaves[k]) > f_max:
             mine, best = np.array(leaves[k]), None
             least = max(1, int(min_fill * f_max))
             for axis in range(len(names)):
@@ -142,7 +234,8 @@ def _insert_built(pdf: pd.DataFrame, names: list[str], f_max: int, min_fill: flo
 def pack_insert(points: DataFrame, f_max: int, min_fill: float = 0.4, region_points: int = 4000) -> DataFrame:
     """Insert-built leaves inside regions of the curve order, stitched region after region.
 
-    Insertion is sequential, so that regions of bounded size are built beside each other.
+    Insertion is sequential, so that regions of bounded size are built beside each other, each
+    with reinsertion.
     """
     names = dims_of(points)
     ranked = global_rank(points.withColumn("_key", zkey(names)), "_key", "pid").drop("_key")
@@ -176,13 +269,32 @@ def leaf_density(boxes: DataFrame, min_side: float | list[float] = MIN_SIDE, cor
     return boxes.withColumn("log_vol", vol).withColumn("log_dens", F.log(F.col("f") * core**dims) - F.col("log_vol"))
 
 
+def exact_quantile(df: DataFrame, column: str, q: float, name: str) -> DataFrame:
+    """One row: the interpolated quantile, without holding all values in one task.
+
+    A sketch brackets the quantile's ranks, the rows below are counted, and only those inside
+    the bracket, a thousandth of many rows, are ordered.
+    """
+    at = F.percentile_approx(column, [max(0.0, q - BRACKET), min(1.0, q + BRACKET)], 10_000)
+    ends = df.agg(F.count(column).alias("_n"), F.min(column).alias("_least"), F.max(column).alias("_most"), at.alias("_q"))
+    whole = F.col("_n") <= WHOLE
+    ends = ends.select("_n", F.when(whole, F.col("_least")).otherwise(F.col("_q")[0]).alias("_lo"), F.when(whole, F.col("_most")).otherwise(F.col("_q")[1]).alias("_hi"))
+    met = df.select(F.col(column).alias("_v")).crossJoin(F.broadcast(ends))  # one row
+    inside = F.when(F.col("_v").between(F.col("_lo"), F.col("_hi")), F.col("_v"))
+    held = met.agg(F.first("_n").alias("_n"), F.sum(F.when(F.col("_v") < F.col("_lo"), 1).otherwise(0)).alias("_below"), F.sort_array(F.collect_list(inside)).alias("_in"))
+    place = F.lit(q) * (F.col("_n") - 1)
+    low = F.floor(place)
+    nth = lambda k: F.get("_in", (k - F.col("_below")).cast("int"))
+    return held.select((nth(low) * (low + 1 - place) + F.coalesce(nth(low + 1), nth(low)) * (place - low)).alias(name))
+
+
 def log_normaliser(densities: DataFrame, how: str, prior: float | None = None) -> DataFrame:
     """One row, log_norm: the density that counts as one."""
+    if how in ("q95", "q05"):
+        return exact_quantile(densities, "log_dens", 0.95 if how == "q95" else 0.05, "log_norm")
     agg = {
         "max": F.max("log_dens"),
         "min": F.min("log_dens"),
-        "q95": F.percentile("log_dens", 0.95),
-        "q05": F.percentile("log_dens", 0.05),
         "sticky_max": F.greatest(F.max("log_dens"), F.lit(prior if prior is not None else float("-inf"))),
     }[how]
     return densities.agg(agg.alias("log_norm"))
@@ -243,33 +355,65 @@ def leaf_representatives(indexed: DataFrame) -> DataFrame:
     return indexed.join(centres, "leaf_id").groupBy("leaf_id").agg(F.min_by("pid", F.struct(F.round(away, 12), F.col("pid"))).alias("pid"))
 
 
-def apply_updates(indexed: DataFrame, ops: DataFrame) -> DataFrame:
-    """Point set after inserts and deletes (op, pid, x0, ...); leaves stay where they are.
+def leaf_starts(indexed: DataFrame) -> DataFrame:
+    """(leaf_id, start_key): where the curve range of each leaf begins."""
+    return indexed.withColumn("_key", zkey(dims_of(indexed))).groupBy("leaf_id").agg(F.min("_key").alias("start_key"))
 
-    Deletes drop their pid. An insert goes to the leaf whose curve range holds it: the leaf of
-    its predecessor on the curve. Only leaves that are touched get new slots; overflowing
-    ones are for ``split_leaves``.
+
+def leaf_on_curve(points: DataFrame, starts: DataFrame) -> DataFrame:
+    """``points`` with the last leaf that starts at or before them on the curve, else the first leaf.
+
+    An as-of join: coarse buckets of the key, each with the last leaf that starts before it.
     """
-    names = dims_of(indexed)
-    gone = ops.where("op = 'delete'").select("pid")
-    kept = indexed.join(gone, "pid", "left_anti")
-    fresh = ops.where("op = 'insert'").select("pid", *names).withColumn("_key", zkey(names))
-    starts = indexed.withColumn("_key", zkey(names)).groupBy("leaf_id").agg(F.min("_key").alias("_start"))
-    # as-of join on the curve: coarse buckets of the key, each with the last leaf that starts before it
+    names = dims_of(points)
     shift = max(0, min(16, 62 // len(names)) * len(names) - 12)
-    marks = starts.select(F.shiftright("_start", shift).alias("_b"), "_start", "leaf_id")
-    last = marks.groupBy("_b").agg(F.max(F.struct("_start", "leaf_id")).alias("_l"))
-    grid = fresh.sparkSession.range(1 << 12).select(F.col("id").alias("_b")).join(last, "_b", "left")
+    marks = starts.select(F.shiftright("start_key", shift).alias("_b"), F.col("start_key").alias("_start"), F.col("leaf_id").alias("_in"))
+    last = marks.groupBy("_b").agg(F.max(F.struct("_start", "_in")).alias("_l"))
+    grid = points.sparkSession.range(1 << 12).select(F.col("id").alias("_b")).join(last, "_b", "left")
     ahead = Window.orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)  # 4096 rows
-    grid = grid.select("_b", F.last("_l.leaf_id", ignorenulls=True).over(ahead).alias("_before"))
-    near = fresh.withColumn("_b", F.shiftright("_key", shift)).join(F.broadcast(grid), "_b")
-    exact = near.join(marks.withColumnRenamed("leaf_id", "_in"), (near["_b"] == marks["_b"]) & (marks["_start"] <= near["_key"]), "left")
-    placed = exact.groupBy("pid", *names, "_before").agg(F.max("_in").alias("_in")).select("pid", *names, F.coalesce("_in", "_before", F.lit(0)).cast("long").alias("leaf_id"))
+    grid = grid.select("_b", F.last("_l._in", ignorenulls=True).over(ahead).alias("_before"))
+    near = points.withColumn("_key", zkey(names)).withColumn("_b", F.shiftright("_key", shift)).join(F.broadcast(grid), "_b")
+    exact = near.join(marks, (near["_b"] == marks["_b"]) & (marks["_start"] <= near["_key"]), "left")
+    found = exact.groupBy(*points.columns, "_before").agg(F.max(F.struct("_start", "_in")).alias("_m"))
+    return found.select(*points.columns, F.coalesce("_m._in", "_before", F.lit(0)).cast("long").alias("leaf_id"))
+
+
+def touched_leaves(indexed: DataFrame, ops: DataFrame, starts: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """(new points of the leaves that updates touch, ids of these leaves); no other leaf's points are moved.
+
+    A leaf that loses all its points has an id and no points. Operations on one ``pid``
+    within a batch: deletes come first.
+    """
+    names = dims_of(indexed)
+    gone = ops.where("op = 'delete'").select("pid").distinct()
+    placed = leaf_on_curve(ops.where("op = 'insert'").select("pid", *names), leaf_starts(indexed) if starts is None else starts)
     touched = placed.select("leaf_id").union(indexed.join(gone, "pid", "left_semi").select("leaf_id")).distinct()
-    calm = kept.join(touched, "leaf_id", "left_anti").select("pid", *names, "leaf_id", "slot")
-    moved = kept.join(touched, "leaf_id", "left_semi").select("pid", *names, "leaf_id").unionByName(placed)
+    kept = indexed.join(touched, "leaf_id", "left_semi").join(gone, "pid", "left_anti").select("pid", *names, "leaf_id")
     slot = (F.row_number().over(Window.partitionBy("leaf_id").orderBy("pid")) - 1).cast("int")
-    return calm.unionByName(moved.withColumn("slot", slot))
+    return kept.unionByName(placed.select(*kept.columns)).withColumn("slot", slot), touched
+
+
+def apply_updates(indexed: DataFrame, ops: DataFrame) -> DataFrame:
+    """Point set after inserts and deletes (op, pid, x0, ...); leaves stay where they are.
+
+    Deletes drop their pid. An insert goes to the leaf whose curve range holds it: the leaf of
+    its predecessor on the curve. Only leaves that are touched get new slots; overflowing
+    ones are for ``split_leaves``, underfull ones for ``condense_leaves``.
+    """
+    moved, touched = touched_leaves(indexed, ops)
+    calm = indexed.join(touched, "leaf_id", "left_anti").select("pid", *dims_of(indexed), "leaf_id", "slot")
+    return calm.unionByName(moved.select(*calm.columns))
+
+
+def condense_leaves(indexed: DataFrame, f_max: int, min_fill: float = 0.4) -> DataFrame:
+    """Leaves under ``min_fill`` are dissolved, their points inserted into the leaves that are left, and overflow split."""
+    sizes = indexed.groupBy("leaf_id").agg(F.count(F.lit(1)).alias("_n"))
+    thin = sizes.where(F.col("_n") < min_fill * f_max).select("leaf_id")
+    rest = indexed.join(thin, "leaf_id", "left_anti")
+    if rest.isEmpty():
+        return indexed
+    loose = indexed.join(thin, "leaf_id", "left_semi").select(F.lit("insert").alias("op"), "pid", *dims_of(indexed))
+    return split_leaves(apply_updates(rest, loose), f_max)
 
 
 def split_leaves(indexed: DataFrame, f_max: int) -> DataFrame:

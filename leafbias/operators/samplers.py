@@ -12,13 +12,11 @@ import math
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.rng import ABORT, ACCEPT, CHILD, COUNT, LEAF_SLOT, SLOT, binomial_inv, uniform01
+from ..functions.rng import ABORT, ACCEPT, CHILD, COUNT, LEAF_SLOT, NODE, ORDER, SLOT, SPLIT, binomial_inv, uniform01
 from ..plans.spec import IndexStats, SampleSpec, level_sizes
+from ..sources.leafstore import on_blocks
 from ..sources.points import dims_of
 
-#: Hits up to which the sampler may send them to every executor.
-BROADCAST_HITS = 1_000_000
-
 
 def whole_trials(t: float, spec: SampleSpec) -> int:
     """Whole number of trials: rounded, or randomised so that its mean is t."""
@@ -60,10 +58,13 @@ def expand_draws(counts: DataFrame, seed: int, replacement: bool = True, stream:
     return rows.withColumn("draw_no", F.row_number().over(order)).where("draw_no <= draws")
 
 
-def pick(indexed: DataFrame, draws: DataFrame, expected_rows: float) -> DataFrame:
-    """Points of the draws by an equi-join on leaf and slot; few draws are sent to the points, many are shuffled."""
-    cols = draws.select("leaf_id", "slot", "draw_no", "incl_prob", "weight")
-    return indexed.join(F.broadcast(cols) if expected_rows <= BROADCAST_HITS else cols, ["leaf_id", "slot"])
+def pick(indexed: DataFrame, draws: DataFrame, expected_rows: float | None = None) -> DataFrame:
+    """Points of the draws by one equi-join on leaf and slot, and on the block over a leaf store.
+
+    Few draws are sent to the points, many are shuffled; blocks without a draw aren't read.
+    """
+    cols, keys = on_blocks(indexed, draws.select("leaf_id", "slot", "draw_no", "incl_prob", "weight"), "leaf_id", "slot", expected=expected_rows)
+    return indexed.join(cols, keys)
 
 
 def leaf_pass(indexed: DataFrame, directory: DataFrame, spec: SampleSpec, stats: IndexStats, mode: str = "directory", replacement: bool = True, allocation: str = "binomial") -> DataFrame:
@@ -79,38 +80,39 @@ def leaf_pass(indexed: DataFrame, directory: DataFrame, spec: SampleSpec, stats:
         every = indexed.join(counts.select("leaf_id", "f", "draws", "incl_prob", "weight"), "leaf_id")
         slots = expand_draws(counts.select("leaf_id", "f", "draws"), spec.seed, replacement).select("leaf_id", "slot", "draw_no")
         return every.join(slots, ["leaf_id", "slot"]).select("pid", "leaf_id", "draw_no", *dims_of(indexed), "incl_prob", "weight")
-    from ..sources.leafstore import fetch_leaves
-
-    draws = expand_draws(counts, spec.seed, replacement)
-    hits = counts.where("draws > 0").select("leaf_id")
-    rows = pick(fetch_leaves(indexed, hits, spec.m), draws, spec.m * 1.5 + 100)
+    rows = pick(indexed, expand_draws(counts, spec.seed, replacement), spec.m * 1.5 + 100)
     return rows.select("pid", "leaf_id", "draw_no", *dims_of(indexed), "incl_prob", "weight")
 
 
-def descents(directory: DataFrame, spec: SampleSpec, stats: IndexStats, first: int, count: int, abort: bool = True) -> DataFrame:
-    """Every descent in [first, first + count) with its path: (iter, visits, alive, leaf_id, f, bias_g).
+def paths(spark: SparkSession, spec: SampleSpec, stats: IndexStats, first: int, count: int, abort: bool = True) -> DataFrame:
+    """Every descent in [first, first + count) above the leaves: (iter, visits, leaf_id).
 
     Nodes of the upper levels are runs of f_max children, so that their fanouts are
-    arithmetic; only the leaf level meets the directory. ``visits`` counts non-root nodes
-    looked at. Without ``abort`` fanouts are not compensated.
+    arithmetic and nothing is joined. ``visits`` counts non-root nodes looked at; ``leaf_id``
+    is null where the path was given up above the leaves.
     """
     sizes = level_sizes(stats.leaves, stats.f_max)
-    rows = directory.sparkSession.range(first, first + count).select(F.col("id").alias("iter"), F.lit(0).cast("long").alias("node"), F.lit(0).alias("visits"), F.lit(True).alias("alive"))
+    rows = spark.range(first, first + count).select(F.col("id").alias("iter"), F.lit(0).cast("long").alias("node"), F.lit(0).alias("visits"))
     for level in range(len(sizes) - 1, 0, -1):
-        below = sizes[level - 1]
-        fan = F.least(F.lit(stats.f_max), F.lit(below) - F.col("node") * stats.f_max)
+        fan = F.least(F.lit(stats.f_max), F.lit(sizes[level - 1]) - F.col("node") * stats.f_max)
         child = F.col("node") * stats.f_max + F.floor(uniform01(spec.seed, CHILD, "iter", F.lit(level)) * fan)
-        rows = rows.withColumn("node", F.when(F.col("alive"), child).otherwise(F.col("node")).cast("long")).withColumn("visits", F.col("visits") + F.col("alive").cast("int"))
-        if level > 1:
+        rows = rows.select("iter", child.cast("long").alias("node"), (F.col("visits") + F.when(F.col("node").isNotNull(), 1).otherwise(0)).alias("visits"))
+        if level > 1 and abort:
             own = F.least(F.lit(stats.f_max), F.lit(sizes[level - 2]) - F.col("node") * stats.f_max)
-            if abort:
-                rows = rows.withColumn("alive", F.col("alive") & (uniform01(spec.seed, ABORT, "iter", F.lit(level)) <= own / stats.f_max))
-    leaves = directory.select(F.col("leaf_id").alias("node"), "f", "bias_g")
-    # an aborted path stops above the leaves: its node number is no leaf's
-    out = rows.join(leaves, "node", "left") if len(sizes) > 1 else rows.crossJoin(F.broadcast(leaves.drop("node").limit(1)))
-    if abort and len(sizes) > 1:
-        out = out.withColumn("alive", F.col("alive") & (uniform01(spec.seed, ABORT, "iter", F.lit(1)) <= F.col("f") / stats.f_max))
-    return out.withColumnRenamed("node", "leaf_id")
+            rows = rows.withColumn("node", F.when(uniform01(spec.seed, ABORT, "iter", F.lit(level)) <= own / stats.f_max, F.col("node")))
+    return rows.withColumnRenamed("node", "leaf_id")
+
+
+def descents(directory: DataFrame, spec: SampleSpec, stats: IndexStats, first: int, count: int, abort: bool = True) -> DataFrame:
+    """Descents that pass the test of their leaf: (iter, leaf_id, f, bias_g). Only paths that reach a leaf meet the directory.
+
+    Without ``abort`` fanouts are not compensated.
+    """
+    reached = paths(directory.sparkSession, spec, stats, first, count, abort).where(F.col("leaf_id").isNotNull()).select("iter", "leaf_id")
+    out = reached.join(directory.select("leaf_id", "f", "bias_g"), "leaf_id")
+    if abort and stats.height > 1:
+        out = out.where(uniform01(spec.seed, ABORT, "iter", F.lit(1)) <= F.col("f") / stats.f_max)
+    return out.select("iter", "leaf_id", "f", "bias_g")
 
 
 def rounds_needed(spec: SampleSpec, stats: IndexStats) -> int:
@@ -120,26 +122,28 @@ def rounds_needed(spec: SampleSpec, stats: IndexStats) -> int:
 
 
 def descend_early_abort(directory: DataFrame, spec: SampleSpec, stats: IndexStats, max_descents: int = 50_000_000, max_rounds: int = 8, abort: bool = True) -> tuple[DataFrame, DataFrame]:
-    """(accepted draws, all descents up to the last one needed).
+    """(accepted draws, all paths up to the last one needed).
 
     Descents are independent, so that all run at once and the first ``m`` that succeed, by
-    number, are those of one descent after the other. Should too few succeed, more follow.
+    number, are those of one descent after the other. One job finds the number of the last
+    of these; should too few succeed, more follow.
     """
     per_round = rounds_needed(spec, stats) if abort else math.ceil(spec.m / max(1e-9, stats.g_avg) * 1.5 + 100)
     if per_round > max_descents:
         raise ValueError(f"{per_round} descents are needed for {spec.m} points; the leaf pass needs none")
-    paths = None
-    for r in range(max_rounds):
-        more = descents(directory, spec, stats, r * per_round, per_round, abort)
-        paths = more if paths is None else paths.unionByName(more)
-        won = paths.where(F.col("alive") & (uniform01(spec.seed, ACCEPT, "iter") < F.col("bias_g")))
-        if not spec.m or won.count() >= spec.m:
+
+    def accepted(upto: int) -> DataFrame:
+        return descents(directory, spec, stats, 0, upto, abort).where(uniform01(spec.seed, ACCEPT, "iter") < F.col("bias_g"))
+
+    last = -1
+    for r in range(1, max_rounds + 1):
+        found = accepted(r * per_round).select("iter").orderBy("iter").limit(spec.m).agg(F.count(F.lit(1)), F.max("iter")).first()
+        last = found[1] if found[1] is not None else -1
+        if found[0] >= spec.m:
             break
-    first = won.orderBy("iter").limit(spec.m)
-    last = first.agg(F.max("iter")).first()[0]
-    used = paths.where(F.col("iter") <= (last if last is not None else -1))
-    chosen = first.select("leaf_id", F.floor(uniform01(spec.seed, LEAF_SLOT, "iter") * F.col("f")).cast("int").alias("slot"), F.col("iter").alias("draw_no"), (F.col("bias_g") / (stats.f_root * float(stats.f_max) ** (stats.height - 1))).alias("incl_prob"))
-    return chosen.withColumn("weight", 1 / F.col("incl_prob")), used
+    chance = F.col("bias_g") / (stats.f_root * float(stats.f_max) ** (stats.height - 1))
+    chosen = accepted(last + 1).select("leaf_id", F.floor(uniform01(spec.seed, LEAF_SLOT, "iter") * F.col("f")).cast("int").alias("slot"), F.col("iter").alias("draw_no"), chance.alias("incl_prob"))
+    return chosen.withColumn("weight", 1 / F.col("incl_prob")), paths(directory.sparkSession, spec, stats, 0, last + 1, abort)
 
 
 def gross_size(spec: SampleSpec, stats: IndexStats, form: str = "exact") -> float:
@@ -154,29 +158,47 @@ def gross_size(spec: SampleSpec, stats: IndexStats, form: str = "exact") -> floa
     return spec.m / shrink / stats.g_avg if form == "average" else spec.m / shrink * stats.g_avg
 
 
+def split_evenly(rows: DataFrame, widest: int, seed: int, level: int) -> DataFrame:
+    """Multinomial split of ``n`` over the cells lo to hi - 1, all equally likely: a row for each cell with its count.
+
+    Ranges are halved until they are single cells, and a half gets a binomial share, so that
+    each step is a projection of its own row and nothing moves.
+    """
+    for _ in range(max(0, widest - 1).bit_length()):
+        mid = F.floor((F.col("lo") + F.col("hi")) / 2).cast("long")
+        left = binomial_inv(F.col("n"), (F.col("_mid") - F.col("lo")) / (F.col("hi") - F.col("lo")), seed, SPLIT, F.lit(level), "node", "lo", "hi")
+        halved = rows.withColumn("_mid", mid).withColumn("_left", F.when(F.col("hi") - F.col("lo") > 1, left).otherwise(F.lit(0)))
+        halves = F.array(F.struct("lo", F.col("_mid").alias("hi"), F.col("_left").alias("n")), F.struct(F.col("_mid").alias("lo"), "hi", (F.col("n") - F.col("_left")).alias("n")))
+        rows = halved.select("node", F.explode(F.filter(halves, lambda x: x["n"] > 0)).alias("half")).select("node", "half.lo", "half.hi", "half.n")
+    return rows.select("node", F.col("lo").alias("cell"), "n")
+
+
 def descend_batch(directory: DataFrame, spec: SampleSpec, stats: IndexStats, gross: str = "exact") -> tuple[DataFrame, list[DataFrame]]:
     """(accepted draws, nodes with their counts for each level from the root's children to the leaves).
 
-    All trials go down together; a node sees only how many reach it. Coins belong to trials,
-    so that the counts kept at a node are binomial and their split over its children is
-    multinomial.
+    All trials start at the root together. A node that they reach is one row with their
+    number; a binomial share goes on and is split over the children evenly, so that rows are
+    as many as nodes met, however many trials there are. At a leaf the share accounts for
+    fanout and bias, and as many points are drawn.
     """
     sizes = level_sizes(stats.leaves, stats.f_max)
-    total = round(gross_size(spec, stats, gross))
-    rows = directory.sparkSession.range(total).select(F.col("id").alias("trial"), F.lit(0).cast("long").alias("node"))
-    seed, seen = spec.seed + 1_000_003, []
+    spark, total, seed, seen = directory.sparkSession, round(gross_size(spec, stats, gross)), spec.seed + 1_000_003, []
+    rows = spark.range(1).select(F.col("id").alias("node"), F.lit(total).cast("long").alias("n")).where("n > 0")
+    tasks = spark.sparkContext.defaultParallelism
     for level in range(len(sizes) - 1, 0, -1):
         fan = F.least(F.lit(stats.f_max), F.lit(sizes[level - 1]) - F.col("node") * stats.f_max)
-        rows = rows.withColumn("node", (F.col("node") * stats.f_max + F.floor(uniform01(seed, CHILD, "trial", F.lit(level)) * fan)).cast("long"))
-        seen.append(rows.groupBy("node").agg(F.count(F.lit(1)).alias("reached")).withColumn("level", F.lit(level - 1)))
-        if level > 1:
-            own = F.least(F.lit(stats.f_max), F.lit(sizes[level - 2]) - F.col("node") * stats.f_max)
-            rows = rows.where(uniform01(seed, ABORT, "trial", F.lit(level)) <= own / stats.f_max)
-    leaves = directory.select(F.col("leaf_id").alias("node"), "f", "bias_g")
-    kept = rows.join(leaves, "node") if len(sizes) > 1 else rows.drop("node").crossJoin(F.broadcast(leaves.limit(1)))
-    keep = F.col("f") / stats.f_max * F.col("bias_g") if len(sizes) > 1 else F.col("bias_g")
-    kept = kept.where(uniform01(seed, ACCEPT, "trial") < keep)
-    draws = kept.select(F.col("node").alias("leaf_id"), F.floor(uniform01(seed, LEAF_SLOT, "trial") * F.col("f")).cast("int").alias("slot"), F.col("trial").alias("draw_no"), (F.col("bias_g") / (stats.f_root * float(stats.f_max) ** (stats.height - 1))).alias("incl_prob"))
+        if level < len(sizes) - 1:
+            rows = rows.withColumn("n", binomial_inv(F.col("n"), fan / float(stats.f_max), seed, NODE, F.lit(level), "node")).where("n > 0")
+            if level == len(sizes) - 2:  # one row so far; its children are dealt out once
+                rows = rows.repartition(max(1, min(tasks, sizes[level])), "node")
+        cells = rows.select("node", F.lit(0).cast("long").alias("lo"), fan.cast("long").alias("hi"), "n")
+        rows = split_evenly(cells, min(stats.f_max, sizes[level - 1]), seed, level).select((F.col("node") * stats.f_max + F.col("cell")).alias("node"), "n")
+        seen.append(rows.select("node", F.col("n").alias("reached"), F.lit(level - 1).alias("level")))
+    leaves = rows.select(F.col("node").alias("leaf_id"), "n").join(directory.select("leaf_id", "f", "bias_g"), "leaf_id")
+    keep = F.col("f") / float(stats.f_max) * F.col("bias_g") if len(sizes) > 1 else F.col("bias_g")
+    kept = leaves.withColumn("draws", binomial_inv(F.col("n"), keep, seed, ACCEPT, "leaf_id"))
+    chance = F.col("bias_g") / (stats.f_root * float(stats.f_max) ** (stats.height - 1))
+    draws = expand_draws(kept.select("leaf_id", "f", "draws", chance.alias("incl_prob")), seed, stream=LEAF_SLOT).select("leaf_id", "slot", "draw_no", "incl_prob")
     return draws.withColumn("weight", 1 / (F.col("incl_prob") * max(1, total))), seen
 
 
@@ -190,7 +212,7 @@ def top_up(directory: DataFrame, spec: SampleSpec, stats: IndexStats, exact: boo
         have = out.count()
         if have >= spec.m:
             break
-    return out.orderBy(uniform01(spec.seed, 10, "round", "draw_no")).limit(spec.m) if exact else out
+    return out.orderBy(uniform01(spec.seed, ORDER, "round", "leaf_id", "draw_no"), "round", "leaf_id", "draw_no").limit(spec.m) if exact else out
 
 
 def point_probability(directory: DataFrame, spec: SampleSpec, stats: IndexStats, method: str = "pass") -> DataFrame:

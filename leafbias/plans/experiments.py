@@ -123,7 +123,7 @@ def cost_curve(bench: Bench, shares: list[float], a: float = 1.0, seed: int = 7)
         leaves = sum(r["count"] for r in met if r["level"] == 0)
         rows.append(("batch", share, m, measures.cost_batch(stats, m), sum(r["count"] for r in met), 100 * leaves / stats.leaves))
         _, used = descend_early_abort(directory, spec, stats)
-        r = used.agg(F.sum("visits").alias("v"), F.countDistinct(F.when(F.col("f").isNotNull() & F.col("alive"), F.col("leaf_id"))).alias("l")).first()
+        r = used.agg(F.sum("visits").alias("v"), F.countDistinct("leaf_id").alias("l")).first()
         rows.append(("descent", share, m, measures.cost_descent(stats, m), r["v"] or 0, 100 * r["l"] / stats.leaves))
     return bench.points.sparkSession.createDataFrame([(a_, float(b), c, float(d), int(e), float(f)) for a_, b, c, d, e, f in rows], "method string, m_pct double, m long, predicted double, measured long, leaf_pct double")
 

@@ -84,7 +84,8 @@ def cost_pass(stats: IndexStats, m: int, page_bytes: int = 4096, number_bytes: i
 
 
 def directory_pages(leaves: int, page_bytes: int = 4096, number_bytes: int = 8) -> int:
-    return math.ceil(leaves * number_bytes / page_bytes)
+    """Pages of the directory: an address, a fanout and a density for each leaf."""
+    return math.ceil(3 * leaves * number_bytes / page_bytes)
 
 
 def touched_exact(directory: DataFrame, spec: SampleSpec, stats: IndexStats) -> DataFrame:

@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.rng import ACCEPT, NODE
 from ..operators import samplers as sp
 from ..operators.index import build_directory, index_stats, pack_curve
 from ..plans import measures
@@ -255,11 +256,18 @@ def _gross() -> str:
 
 
 _B = SEED + 1_000_003
-_BATCH = (
-    f"gr AS ({_gross()}), b1 AS (SELECT trial, leaves, CAST(floor({sql.uniform01_sql(_B, 3, 'trial', '2')} * inner_n) AS BIGINT) AS node FROM gr, range(0, 2000000) r(trial) WHERE trial < trials), "
-    f"b2 AS (SELECT *, least(102, leaves - node * 102) AS fan FROM b1 WHERE {sql.uniform01_sql(_B, 4, 'trial', '2')} <= least(102, leaves - node * 102) / 102.0), "
-    f"b3 AS (SELECT trial, CAST(node * 102 + floor({sql.uniform01_sql(_B, 3, 'trial', '1')} * fan) AS BIGINT) AS leaf_id FROM b2), "
-    f"bk AS (SELECT trial, leaf_id FROM b3 JOIN dir USING (leaf_id) WHERE {sql.uniform01_sql(_B, 5, 'trial')} < f / 102.0 * bias_g)"
+_FAN = "least(102, leaves - node * 102)"
+_BATCH = ", ".join(
+    [
+        f"gr AS MATERIALIZED ({_gross()}), b0 AS MATERIALIZED (SELECT CAST(0 AS BIGINT) AS node, CAST(0 AS BIGINT) AS lo, inner_n AS hi, trials AS n FROM gr)",
+        sql.split_evenly("sp2", "b0", 102, _B, 2),
+        "b1 AS MATERIALIZED (SELECT cell AS node, n, leaves FROM sp2, gr)",
+        sql.binomial("go", "b1", "n", f"{_FAN} / 102.0", _B, NODE, "1", "node"),
+        f"b2 AS MATERIALIZED (SELECT node, CAST(0 AS BIGINT) AS lo, CAST({_FAN} AS BIGINT) AS hi, drawn AS n FROM go WHERE drawn > 0)",
+        sql.split_evenly("sp1", "b2", 102, _B, 1),
+        "b3 AS MATERIALIZED (SELECT node * 102 + cell AS leaf_id, sp1.n AS n FROM sp1), b4 AS MATERIALIZED (SELECT leaf_id, n, f, bias_g FROM b3 JOIN dir USING (leaf_id))",
+        sql.binomial("bk", "b4", "n", "f / 102.0 * bias_g", _B, ACCEPT, "leaf_id"),
+    ]
 )
 
 
@@ -270,7 +278,7 @@ def batch_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES["batch_counts"] = batch_counts
-ORACLE_SQL["batch_counts"] = f"WITH {_base(how='q95')}, {_BATCH} SELECT leaf_id, count(*) AS draws FROM bk GROUP BY leaf_id"
+ORACLE_SQL["batch_counts"] = f"WITH {_base(how='q95')}, {_BATCH} SELECT leaf_id, drawn AS draws FROM bk WHERE drawn > 0"
 
 
 def batch_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -284,7 +292,7 @@ def batch_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES["batch_nodes"] = batch_nodes
-ORACLE_SQL["batch_nodes"] = f"WITH {_base(how='q95')}, {_BATCH} SELECT CAST(1 AS INTEGER) AS level, node, count(*) AS reached FROM b1 GROUP BY node UNION ALL SELECT CAST(0 AS INTEGER), leaf_id, count(*) FROM b3 GROUP BY leaf_id"
+ORACLE_SQL["batch_nodes"] = f"WITH {_base(how='q95')}, {_BATCH} SELECT CAST(1 AS INTEGER) AS level, node, n AS reached FROM b1 UNION ALL SELECT CAST(0 AS INTEGER), leaf_id, n FROM b3"
 
 
 def batch_top_up(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -322,7 +330,7 @@ _favg = f"({_beta} * 102.0)"
 _hit = lambda k, m: f"({m} * (1 - pow(1 - 1 / {m}, {k})))"
 _k0 = f"({M} / (mass / {_acc}))"
 ORACLE_SQL["cost_forms"] = (
-    f"WITH {_base(how='q95')}, z AS (SELECT *, {_beta} AS b, {_k0} AS k0, ceil(leaves / 102.0) AS inn, leaves * 1.0 AS lv, ceil(leaves * 8 / 4096.0) AS pages, {M} * points / mass AS t FROM st) "
+    f"WITH {_base(how='q95')}, z AS (SELECT *, {_beta} AS b, {_k0} AS k0, ceil(leaves / 102.0) AS inn, leaves * 1.0 AS lv, ceil(3 * leaves * 8 / 4096.0) AS pages, {M} * points / mass AS t FROM st) "
     f"SELECT 'descent_derived' AS form, round({M} / (b * b) / g_avg * (1 + b), 4) AS nodes FROM z UNION ALL SELECT 'descent_printed', round({M} / ({_favg} * {_favg}) / g_avg * (1 + b), 4) FROM z "
     f"UNION ALL SELECT 'batch', round({_hit('k0', 'inn')} + {_hit('(k0 * b)', 'lv')}, 4) FROM z "
     "UNION ALL SELECT 'pass_average', round(lv * (1 - pow(1 - points / lv / points * g_avg, t)) + pages, 4) FROM z "

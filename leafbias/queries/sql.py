@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from ..functions.geometry import zkey_sql
-from ..functions.rng import ABORT, ACCEPT, CHILD, COUNT, LEAF_SLOT, ORDER, PART, SLOT, uniform01_sql
+from ..functions.rng import ABORT, ACCEPT, CHILD, COUNT, LEAF_SLOT, ORDER, PART, SLOT, SPLIT, uniform01_sql
 from ..operators.index import MIN_SIDE
 from ..plans.spec import max_fanout
 from ..sources.points import RECIPES, coord_names, load_sql
@@ -84,3 +84,30 @@ def three_levels(f: int, seed: int, m: int) -> str:
         f"path AS (SELECT iter, p3.leaf_id, f, bias_g, 1 + CAST(alive AS INTEGER) AS visits, alive AND {u(seed, ABORT, 'iter', '1')} <= f / {float(f)} AS ok FROM p3 LEFT JOIN dir ON p3.leaf_id = dir.leaf_id), "
         f"won AS (SELECT iter, leaf_id, bias_g, CAST(floor({u(seed, LEAF_SLOT, 'iter')} * f) AS INTEGER) AS slot FROM path WHERE ok AND {u(seed, ACCEPT, 'iter')} < bias_g ORDER BY iter LIMIT {m})"
     )
+
+
+def binomial(tag: str, source: str, n: str, p: str, seed: int, stream: int, *keys: str) -> str:
+    """CTEs that end with ``tag``: the rows of ``source`` with ``drawn``, a Binomial(n, p) count by inversion."""
+    u = uniform01_sql(seed, stream, *keys, "c")
+    pmf = "exp(lgamma(n + 1.0) - lgamma(k + 1.0) - lgamma(n - k + 1.0) + k * ln(bp) + (n - k) * ln(1 - bp))"
+    return (
+        f"{tag}_x AS MATERIALIZED (SELECT *, row_number() OVER () AS rid, CAST({n} AS BIGINT) AS bn, {p} AS bp FROM {source}), "
+        f"{tag}_q AS MATERIALIZED (SELECT *, CAST(greatest(1, ceil(bn * bp / {PART})) AS BIGINT) AS parts FROM {tag}_x WHERE bn > 0 AND bp > 0 AND bp < 1), "
+        f"{tag}_r AS MATERIALIZED (SELECT *, unnest(range(0, parts)) AS c FROM {tag}_q), "
+        f"{tag}_s AS MATERIALIZED (SELECT rid, c, bp, CAST(bn // parts + CASE WHEN c < bn % parts THEN 1 ELSE 0 END AS BIGINT) AS n, {u} AS u FROM {tag}_r), "
+        f"{tag}_t AS MATERIALIZED (SELECT rid, c, u, sum(v) OVER (PARTITION BY rid, c ORDER BY k) AS s FROM (SELECT rid, c, u, k, {pmf} AS v FROM {tag}_s, range(0, 130) z(k) WHERE k <= n) y), "
+        f"{tag}_u AS MATERIALIZED (SELECT rid, count(*) AS hits FROM {tag}_t WHERE s <= u GROUP BY rid), "
+        f"{tag} AS MATERIALIZED (SELECT w.* EXCLUDE (rid, bp), CAST(CASE WHEN bn <= 0 OR bp <= 0 THEN 0 WHEN bp >= 1 THEN bn ELSE coalesce(hits, 0) END AS BIGINT) AS drawn FROM {tag}_x w LEFT JOIN {tag}_u USING (rid))"
+    )
+
+
+def split_evenly(tag: str, source: str, widest: int, seed: int, level: int) -> str:
+    """CTEs that end with ``tag`` (node, cell, n): rows (node, lo, hi, n) of ``source`` halved until they are single cells."""
+    parts, held = [], source
+    for k in range((widest - 1).bit_length()):
+        parts.append(f"{tag}_m{k} AS MATERIALIZED (SELECT node, lo, hi, n, (lo + hi) // 2 AS mid FROM {held})")
+        parts.append(binomial(f"{tag}_b{k}", f"{tag}_m{k}", "n", "(mid - lo) / (hi - lo)", seed, SPLIT, str(level), "node", "lo", "hi"))
+        both = f"SELECT node, lo, mid AS hi, drawn AS n FROM {tag}_b{k} UNION ALL SELECT node, mid, hi, bn - drawn FROM {tag}_b{k}"
+        parts.append(f"{tag}_h{k} AS MATERIALIZED (SELECT * FROM ({both}) y WHERE n > 0)")
+        held = f"{tag}_h{k}"
+    return ", ".join([*parts, f"{tag} AS MATERIALIZED (SELECT node, lo AS cell, n FROM {held})"])

@@ -4,36 +4,62 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, Filter, In, InputPartition
 
-#: Leaves in a block, and hit blocks up to which their ids are sent out.
+#: Leaves in a block unless said otherwise, and rows up to which hits are sent to every executor.
 LEAVES_PER_BLOCK = 1024
-BROADCAST_BLOCKS = 100_000
+BROADCAST_HITS = 1_000_000
+#: Column metadata that says how many leaves a block holds.
+PER_BLOCK = "leaves_per_block"
+
+
+def block_of(leaf_id: Column | str, leaves_per_block: int) -> Column:
+    return F.floor((F.col(leaf_id) if isinstance(leaf_id, str) else leaf_id) / leaves_per_block).cast("long")
 
 
 def save(indexed: DataFrame, path: str, leaves_per_block: int = LEAVES_PER_BLOCK) -> None:
-    """Writes blocks as partitions, each sorted by leaf and slot, so that row groups prune by leaf."""
-    rows = indexed.withColumn("block_id", F.floor(F.col("leaf_id") / leaves_per_block).cast("long"))
+    """Writes blocks as partitions, each sorted by leaf and slot, so that row groups prune by leaf.
+
+    The number of leaves in a block lies beside the data.
+    """
+    rows = indexed.withColumn("block_id", block_of("leaf_id", leaves_per_block))
     rows.repartition("block_id").sortWithinPartitions("block_id", "leaf_id", "slot").write.partitionBy("block_id").mode("overwrite").parquet(path)
+    layout = indexed.sparkSession.createDataFrame([(leaves_per_block,)], f"{PER_BLOCK} long")
+    layout.coalesce(1).write.mode("overwrite").parquet(f"{path.rstrip('/')}/_layout")
 
 
 def load(spark: SparkSession, path: str) -> DataFrame:
-    return spark.read.parquet(path)
+    """The points of a store; ``block_id`` knows the store's own block size."""
+    held = spark.read.parquet(f"{path.rstrip('/')}/_layout").first()[0]
+    rows = spark.read.parquet(path)
+    return rows.withColumn("block_id", F.col("block_id").cast("long")).withMetadata("block_id", {PER_BLOCK: held})
+
 
+def leaves_per_block(indexed: DataFrame) -> int | None:
+    """Leaves in a block of a loaded store; None where there are no blocks to prune by."""
+    found = [f for f in indexed.schema.fields if f.name == "block_id"]
+    return found[0].metadata.get(PER_BLOCK) if found else None
 
-def fetch_leaves(indexed: DataFrame, hits: DataFrame, expected: float = 0.0) -> DataFrame:
-    """Rows of the leaves in ``hits`` (leaf_id).
 
-    Over a leaf store the join on block_id prunes partitions at run time; the semi join on
-    leaf_id takes the rest. Few hits are sent out, many are shuffled.
+def on_blocks(indexed: DataFrame, hits: DataFrame, *keys: str, expected: float | None = None) -> tuple[DataFrame, list[str]]:
+    """``hits`` made ready for one join with ``indexed``, and the columns of that join.
+
+    Over a store the join has ``block_id`` too, so that partitions without a hit are pruned at
+    run time. Hits that are known to be few are sent to every executor; without an expected
+    number the planner decides by their size.
     """
-    few = expected <= 1_000_000
-    small = F.broadcast(hits) if few else hits
-    if "block_id" in indexed.columns:
-        return indexed.join(F.broadcast(hits.select(F.floor(F.col("leaf_id") / LEAVES_PER_BLOCK).cast("long").alias("block_id")).distinct()) if few else hits.select(F.floor(F.col("leaf_id") / LEAVES_PER_BLOCK).cast("long").alias("block_id")).distinct(), "block_id", "left_semi").join(small, "leaf_id", "left_semi")
-    return indexed.join(small, "leaf_id", "left_semi")
+    per = leaves_per_block(indexed)
+    if per:
+        hits, keys = hits.withColumn("block_id", block_of("leaf_id", per)), ("block_id", *keys)
+    return F.broadcast(hits) if expected is not None and expected <= BROADCAST_HITS else hits, list(keys)
+
+
+def fetch_leaves(indexed: DataFrame, hits: DataFrame, expected: float | None = None) -> DataFrame:
+    """Rows of the leaves in ``hits`` (leaf_id), by one semi join."""
+    small, keys = on_blocks(indexed, hits, "leaf_id", expected=expected)
+    return indexed.join(small, keys, "left_semi").select(*indexed.columns)
 
 
 def save_directory(directory: DataFrame, path: str) -> None:
@@ -45,7 +71,10 @@ class _Blocks(DataSourceReader):
     """One partition for each block file that the filters leave."""
 
     def __init__(self, path: str, schema):
+        import pyarrow.parquet as pq
+
         self.path, self.schema, self.leaves = path, schema, None
+        self.per = pq.read_table(f"{path.rstrip('/')}/_layout").column(PER_BLOCK)[0].as_py()
 
     def pushFilters(self, filters: list[Filter]) -> Iterator[Filter]:
         for f in filters:
@@ -61,7 +90,7 @@ class _Blocks(DataSourceReader):
 
         files = ds.dataset(self.path, partitioning="hive").files
         if self.leaves is not None:
-            blocks = {leaf // LEAVES_PER_BLOCK for leaf in self.leaves}
+            blocks = {leaf // self.per for leaf in self.leaves}
             files = [f for f in files if int(f.split("block_id=")[1].split("/")[0]) in blocks]
         return [InputPartition(f) for f in files] or [InputPartition(None)]
 
