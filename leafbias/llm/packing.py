@@ -17,20 +17,21 @@ are ignored.
 from __future__ import annotations
 
 import json
-import struct
 import zlib
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import arrow_map, doc_table, staged
 
 CAPACITY, END, TOKENIZER = 4096, 1, "word_bpe_49k.json"
-#: Chunks of text whose ids a worker remembers, and salts of a length.
-REMEMBERED, SALTS = 500_000, 256
+#: Words whose ids a worker remembers, bytes of text encoded at once, and salts of a length.
+REMEMBERED, SLICE, SALTS = 150_000, 4 << 20, 256
 
 
 def _byte_letters() -> list[str]:
@@ -40,17 +41,24 @@ def _byte_letters() -> list[str]:
     return [chr(b) if b in set(plain) else chr(next(other)) for b in range(256)]
 
 
+def gathered(flat: np.ndarray, start: np.ndarray, length: np.ndarray) -> np.ndarray:
+    """The runs of ``flat`` that begin at ``start``, one after the other."""
+    stop = np.cumsum(length)
+    return flat[np.repeat(start - (stop - length), length) + np.arange(stop[-1] if len(stop) else 0)]
+
+
 class ChunkEncoder:
-    """Token ids of whole texts, encoded chunk by chunk between ASCII white space.
+    """Token ids of whole texts, encoded by their distinct chunks between ASCII white space.
 
     The tokenizer drops white space and never merges over it, so the ids of a text are those
-    of its chunks in turn. Chunks repeat, and what was encoded is remembered in two
-    generations of bounded size. A chunk of Latin letters, with plain marks after it, is one
-    word for the tokenizer's own merges, which are asked directly; all others take its
-    whole way.
+    of its chunks in turn, and each distinct chunk of some texts is encoded once. A chunk of
+    Latin letters, with one plain mark after it or none, is one word for the tokenizer's own
+    merges, which are asked directly; its lower case may be shared by several chunks, and a
+    bounded number of words is remembered. All other chunks take the tokenizer's whole way.
     """
 
-    PLAIN, LATIN = ".,;:!?", "\u0250"
+    #: Letters below U+0250 whose lower case is one letter.
+    MARKS, LATIN = ".,;:!?", "^[A-Za-z\u00aa\u00b5\u00ba\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u024f]+$"
 
     def __init__(self, name: str = TOKENIZER, folder: str | None = None):
         from tokenizers import Tokenizer
@@ -62,60 +70,78 @@ class ChunkEncoder:
         else:
             path = f"{folder}/{name}"
         self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[bytes, bytes] = {}
-        self.old: dict[bytes, bytes] = {}
         self.letters = dict(enumerate(_byte_letters()))
         model = json.loads(self.tokenizer.to_str())
         lower = any(x.get("type") == "Lowercase" for x in (model.get("normalizer") or {}).get("normalizers", []))
         self.words = lower and model["model"].get("end_of_word_suffix") == "</w>"
-
-    def _whole(self, chunks: list[bytes]) -> None:
-        for i in range(0, len(chunks), 4096):
-            some = chunks[i : i + 4096]
-            for w, e in zip(some, self.tokenizer.encode_batch_fast([w.decode() for w in some], add_special_tokens=False)):
-                self.known[w] = np.array(e.ids, "<u4").tobytes()
-
-    def _learn(self, chunks: set[bytes]) -> None:
-        """Adds chunks to what is known."""
-        known, old, other, marks, later = self.known, self.old, [], set(), []
-        merges = self.tokenizer.model.tokenize
-        for w in chunks:
-            if (found := old.get(w)) is not None:
-                known[w] = found
-                continue
-            text = w.decode()
-            core = text.rstrip(self.PLAIN)
-            word = core.lower()
-            plain = word.isascii() and core.isascii()
-            if not (self.words and word.isalpha() and (plain or core.isalpha() and max(word) < self.LATIN and max(core) < self.LATIN)):
-                other.append(w)
-                continue
-            key = word.encode()
-            if key not in known:
-                ids = old.get(key)
-                if ids is None:
-                    ids = struct.pack(f"<{len(found)}I", *found) if (found := [t.id for t in merges(word if plain else key.decode("latin-1").translate(self.letters))]) else b""
-                known[key] = ids
-            if key != w:
-                mark = w[len(core.encode()) :]
-                if mark and mark not in known:
-                    marks.add(mark)
-                later.append((w, key, mark))
-        self._whole([*other, *marks])
-        for w, key, mark in later:
-            known[w] = known[key] + (known[mark] if mark else b"")
-
-    def encode(self, texts: list[bytes]) -> Iterator[bytes]:
-        """Ids of each text as little-endian uint32 bytes."""
-        parts = [t.split() for t in texts]
-        new = {w for words in parts for w in words if w not in self.known}
-        if len(self.known) + len(new) > REMEMBERED:
-            self.known, self.old = {}, self.known
-            new = {w for words in parts for w in words}
-        self._learn(new)
-        known = self.known
-        for words in parts:
-            yield b"".join([known[w] for w in words])
+        marks = [self.tokenizer.encode(c, add_special_tokens=False).ids for c in self.MARKS]
+        self.words &= all(len(ids) == 1 for ids in marks)
+        self.marks = np.zeros(256, np.uint32)
+        self.marks[[ord(c) for c in self.MARKS]] = [ids[0] for ids in marks]
+        #: Words that are remembered, their ids, and where these begin and end.
+        self.known, self.ids, self.cuts = pa.array([], pa.large_string()), np.zeros(0, np.uint32), np.zeros(1, np.int64)
+
+    def _whole(self, chunks: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of each chunk by itself, and their numbers."""
+        ids = [e.ids for i in range(0, len(chunks), 4096) for e in self.tokenizer.encode_batch_fast(chunks[i : i + 4096].to_pylist(), add_special_tokens=False)]
+        return np.fromiter(chain.from_iterable(ids), np.uint32), np.fromiter(map(len, ids), np.int64, len(ids))
+
+    def _merged(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of each lower-case word of letters, and their numbers."""
+        merges, texts = self.tokenizer.model.tokenize, words.to_pylist()
+        ids = [[t.id for t in merges(w if w.isascii() else w.encode().decode("latin-1").translate(self.letters))] for w in texts]
+        return np.fromiter(chain.from_iterable(ids), np.uint32), np.fromiter(map(len, ids), np.int64, len(ids))
+
+    def _words(self, words: pa.Array, often: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Ids of distinct lower-case words, with start and number of each; ``often``: worth remembering."""
+        held = pc.index_in(words, value_set=self.known)
+        new = pc.is_null(held).to_numpy(zero_copy_only=False)
+        flat, count = self._merged(words.filter(pa.array(new)))
+        length, start = np.zeros(len(words), np.int64), np.zeros(len(words), np.int64)
+        length[new] = count
+        start[new] = len(self.ids) + np.cumsum(count) - count
+        old = held.drop_null().to_numpy()
+        start[~new], length[~new] = self.cuts[old], self.cuts[old + 1] - self.cuts[old]
+        every = np.concatenate([self.ids, flat])
+        more = np.flatnonzero(new & often)[: REMEMBERED - len(self.known)]
+        if len(more):
+            self.known = pa.concat_arrays([self.known, words.take(pa.array(more))])
+            self.ids = np.concatenate([self.ids, gathered(every, start[more], length[more])])
+            self.cuts = np.concatenate([self.cuts, self.cuts[-1] + np.cumsum(length[more])])
+        return every, start, length
+
+    def _chunks(self, kinds: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of distinct chunks, and the number of each."""
+        if not self.words:
+            return self._whole(kinds)
+        core = pc.utf8_rtrim(kinds, characters=self.MARKS)
+        tail = pc.subtract(pc.binary_length(kinds), pc.binary_length(core)).to_numpy()
+        plain = pc.match_substring_regex(core, pattern=self.LATIN).to_numpy(zero_copy_only=False) & (tail <= 1)
+        cores = pc.utf8_lower(core.filter(pa.array(plain))).dictionary_encode()
+        of = cores.indices.to_numpy()
+        every, start, length = self._words(cores.dictionary, np.bincount(of, minlength=len(cores.dictionary)) > 1)
+        other, count = self._whole(kinds.filter(pa.array(~plain)))
+        where, many = np.zeros(len(kinds), np.int64), np.zeros(len(kinds), np.int64)
+        marked = plain & (tail == 1)
+        where[plain], many[plain] = start[of], length[of]
+        where[~plain], many[~plain] = len(every) + np.cumsum(count) - count, count
+        many += marked  # room for the mark, which is set afterwards
+        every = np.concatenate([every, other, np.zeros(1, np.uint32)])
+        flat = gathered(every, where, many)
+        _, ends, data = kinds.buffers()
+        last = np.frombuffer(ends, np.int64)[kinds.offset + 1 : kinds.offset + len(kinds) + 1][marked] - 1
+        flat[np.cumsum(many)[marked] - 1] = self.marks[np.frombuffer(data, np.uint8)[last]] if data else 0
+        return flat, many
+
+    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of texts, one text after the other, and the number of each text."""
+        split = pc.ascii_split_whitespace(texts.cast(pa.large_string()))
+        cuts = split.offsets.to_numpy().astype(np.int64)
+        coded = split.flatten().dictionary_encode()
+        flat, many = self._chunks(coded.dictionary)
+        at = coded.indices.to_numpy()
+        upto = np.concatenate([[0], np.cumsum(many[at])])
+        return gathered(flat, (np.cumsum(many) - many)[at], many[at]), np.diff(upto[cuts])
 
 
 _encoders: dict[tuple, ChunkEncoder] = {}
@@ -131,16 +157,14 @@ def encoder(name: str = TOKENIZER, folder: str | None = None) -> ChunkEncoder:
     return _encoders[name, folder]
 
 
-def _slices(texts: list[str], limit: int = 1 << 21) -> Iterator[list[bytes]]:
-    held, size = [], 0
-    for t in texts:
-        held.append(t.encode())
-        size += len(held[-1])
-        if size >= limit:
-            yield held
-            held, size = [], 0
-    if held:
-        yield held
+def _slices(texts: pa.Array, limit: int = SLICE) -> Iterator[tuple[int, int]]:
+    """Ranges of rows with about ``limit`` bytes of text each."""
+    size = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False))
+    at = 0
+    while at < len(texts):
+        end = max(at + 1, int(np.searchsorted(size, (size[at - 1] if at else 0) + limit)))
+        yield at, min(end, len(texts))
+        at = end
 
 
 def pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER, folder: str | None = None, id_bytes: int = 0) -> DataFrame:
@@ -149,16 +173,16 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         encode, end = encoder(tokenizer, folder).encode, np.array([END], "<u4").tobytes()
         for batch in batches:
-            ids, at = batch.column("doc_id").to_pylist(), 0
-            for some in _slices(batch.column("text").to_pylist()):
-                rows = []
-                for d, data in zip(ids[at : at + len(some)], encode(some)):
-                    data += end
+            ids, texts = batch.column("doc_id"), batch.column("text")
+            for first, last in _slices(texts):
+                flat, many = encode(texts[first:last])
+                raw, rows, stop = memoryview(flat).cast("B"), [], 4 * np.cumsum(many)
+                for d, a, b in zip(ids[first:last].to_pylist(), (stop - 4 * many).tolist(), stop.tolist()):
+                    data = bytes(raw[a:b]) + end
                     n = len(data) // 4
                     for k, start in enumerate(range(0, n, capacity)):
                         cut = data[4 * start : 4 * (start + capacity)]
                         rows.append((d, k, start, len(cut) // 4, zlib.crc32(cut), np.frombuffer(cut, "<u4").astype("<u2").tobytes() if id_bytes == 2 else cut if id_bytes else None))
-                at += len(some)
                 yield dict(zip(("doc_id", "piece", "start", "length", "ids_crc32", "ids"), map(list, zip(*rows))))
 
     made = arrow_map(doc_table(docs), work, "doc_id long, piece int, start long, length long, ids_crc32 long, ids binary")
