@@ -53,7 +53,8 @@ def connected_components(links: DataFrame, rounds: int = 60) -> DataFrame:
 
     Each round contracts the links inside each partition, then applies the large-star and
     small-star steps as aggregates and joins; neither gathers a node's neighbours, so a
-    hub is only a skewed join key, which adaptive execution splits. Empty input: empty
+    hub is only a skewed join key, which adaptive execution splits. Links are dealt by
+    their greater end, which has few after a round, and not by the root all may share. Empty input: empty
     result. Self links and repeats are ignored.
     """
     spark = links.sparkSession
@@ -68,7 +69,7 @@ def connected_components(links: DataFrame, rounds: int = 60) -> DataFrame:
         low = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").union(low.select("a", F.col("m").alias("b")))
         small = small.distinct()
-        edges = staged(arrow_map(small.repartition("b"), _contract, "a long, b long"), "links")
+        edges = staged(arrow_map(small.repartition("a"), _contract, "a long, b long"), "links")
         state = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         if state == before:
             break
