@@ -5,6 +5,10 @@ a document is toxic unless all its sentences are clean, so its score is one minu
 product of their complements. Only labels of documents train the sentence weights (the
 gradient flows through the product), and the weights then locate the sentences.
 
+So that length alone makes no text toxic, a sentence under ``QUIET`` is no evidence, and a
+text's evidence counts as far as it exceeds what as many sentences of clean training
+documents hold on average (``rate``).
+
 Training takes at most ``per_class`` labelled documents of each class, chosen by a hash of
 ``doc_id``: a documented bound on the fit only. Scoring reads every whole text. Words alone
 enter a score. Null and empty texts have no sentence and score zero; a table without
@@ -31,6 +35,10 @@ SENTENCE = re.compile(r"[.!?\n|]+")
 TOKEN = re.compile(r"\w+")
 #: Bounds of the fit: documents of each class, words with weights, and epochs.
 PER_CLASS, MAX_WORDS, EPOCHS = 2000, 1 << 16, 120
+#: Words whose cues a worker remembers.
+REMEMBERED = 150_000
+#: Score of a sentence below which it is no evidence.
+QUIET = 0.05
 #: Distinct toxic sentences that a word needs, its Poisson score, and a sentence's bias before the fit.
 LEAST, SCORE, PRIOR = 3, 4.0, -9.0
 #: Lengths of the prefixes that are cues besides whole words.
@@ -44,10 +52,11 @@ def cues(words: set[str]) -> set[str]:
 
 @dataclass
 class NoisyOr:
-    """Weights of cues (words and prefixes) and the bias of a sentence."""
+    """Weights of cues (words and prefixes), the bias of a sentence, and the evidence of an average clean one."""
 
     weights: dict[str, float]
     bias: float
+    rate: float = 0.0
 
     def __post_init__(self):
         self.known: dict[str, tuple] = {}
@@ -55,7 +64,7 @@ class NoisyOr:
 
     def _of(self, word: str) -> tuple:
         """The cues of a word that have weights; remembered for a bounded number of words."""
-        if len(self.known) > 500_000:
+        if len(self.known) > REMEMBERED:
             self.known.clear()
         held = self.weights
         found = [word] if word in held else []
@@ -84,16 +93,20 @@ class NoisyOr:
         return [(s, float(1 / (1 + np.exp(-z)))) for s, z in found if z is not None]
 
     def score(self, text: str) -> float:
-        """Probability that the text is toxic, from the log complements of its sentences."""
-        total, n = 0.0, 0
+        """Probability that the text is toxic, from the log complements of its sentences that are evidence."""
+        total = 0.0
         for s in SENTENCE.split(text.lower()):
             z = self.logit(s)
             if z is not None:
-                if z == self.bias:
-                    n += 1
-                else:
-                    total += max(z, 0.0) + math.log1p(math.exp(-abs(z)))
-        return -math.expm1(-(total + n * math.log1p(math.exp(self.bias))))
+                total -= self.rate
+                if z != self.bias:
+                    total += evidence(z)
+        return -math.expm1(-max(total, 0.0))
+
+
+def evidence(z: float) -> float:
+    """Minus log of the chance that a sentence of this logit is clean; nothing under ``QUIET``."""
+    return max(z, 0.0) + math.log1p(math.exp(-abs(z))) if z >= math.log(QUIET / (1 - QUIET)) else 0.0
 
 
 def bag_of(text: str) -> list[list[str]]:
@@ -166,7 +179,9 @@ def fit(texts: list[str], labels: list[int], epochs: int = EPOCHS, rate: float =
         slope = g.sum()
         held += slope**2
         bias = min(bias - rate * slope / np.sqrt(held), PRIOR)
-    return NoisyOr({w: float(weight[i]) for w, i in words.items() if abs(weight[i]) > 1e-3}, float(bias))
+    clean = bias + np.bincount(sent, weight[word], len(doc))[y[doc] == 0]
+    rate = float(np.mean([evidence(z) for z in clean])) if len(clean) else 0.0
+    return NoisyOr({w: float(weight[i]) for w, i in words.items() if abs(weight[i]) > 1e-3}, float(bias), rate)
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, fold: int = 5) -> DataFrame:
@@ -185,7 +200,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Noi
 
 def toxicity(docs: DataFrame, model: NoisyOr) -> DataFrame:
     """(doc_id, held_out, score, predicted) for every row of ``docs``."""
-    weights = docs.sparkSession.sparkContext.broadcast((model.weights, model.bias))  # at most MAX_WORDS words
+    weights = docs.sparkSession.sparkContext.broadcast((model.weights, model.bias, model.rate))  # at most MAX_WORDS words
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         own = NoisyOr(*weights.value)
@@ -198,7 +213,7 @@ def toxicity(docs: DataFrame, model: NoisyOr) -> DataFrame:
 
 def offending(docs: DataFrame, model: NoisyOr, threshold: float = 0.5) -> DataFrame:
     """(doc_id, sentence, score): the sentences at or over the threshold."""
-    weights = docs.sparkSession.sparkContext.broadcast((model.weights, model.bias))
+    weights = docs.sparkSession.sparkContext.broadcast((model.weights, model.bias, model.rate))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         own = NoisyOr(*weights.value)
