@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -45,42 +45,98 @@ def deduplicated(events: DataFrame, late: str = "1 day") -> DataFrame:
 
 
 class DirectoryKeeper:
-    """Keeps the counts and boxes of leaves over micro-batches of inserts and deletes.
-
-    Inserts widen the box of their leaf at once; a delete makes only its leaf be computed
-    anew from its points. The highest density ever seen stays the normaliser. State is a pair
-    of tables, written in full for the touched leaves of each version.
+    """Keeps points and directory of leaves over micro-batches of inserts and deletes.
+
+    Both are logs of versions. A version holds the touched leaves only: all their points,
+    and their rows of the directory; what is current of a leaf is its last version. A micro-batch
+    is the version of its number, and its directory is written last, so that a batch that is
+    replayed is skipped if it was finished and written again if not. The highest density ever
+    seen stays the normaliser. Leaves keep their curve ranges; a leaf that lost all its points
+    keeps its start with a count of zero.
     """
 
-    def __init__(self, indexed: DataFrame, path: str):
-        from ..operators.index import build_directory
+    def __init__(self, indexed: DataFrame, path: str, bias: float = 1.0):
+        from ..operators.index import leaf_starts
+
+        self.spark, self.path, self.bias = indexed.sparkSession, path.rstrip("/"), bias
+        self.columns = [c for c in indexed.columns if c != "block_id"]
+        if not self._done(0):
+            indexed.select(self.columns).write.mode("overwrite").parquet(f"{self.path}/points/version=0")
+            self._close(0, self.spark.read.parquet(f"{self.path}/points/version=0"), leaf_starts(indexed))
+
+    def _done(self, version: int) -> bool:
+        from ..sources.workdir import exists
+
+        return exists(self.spark, f"{self.path}/directory/version={version}/_SUCCESS")
+
+    def _close(self, version: int, points: DataFrame, starts: DataFrame) -> None:
+        """Writes the directory rows of the leaves in ``starts`` (leaf_id, start_key), whose points are ``points``."""
+        from ..operators.index import leaf_boxes, leaf_density
+
+        dens = leaf_density(leaf_boxes(points)).join(starts, "leaf_id", "right").withColumn("f", F.coalesce("f", F.lit(0)))
+        dens.repartition(1 if version else 8).sortWithinPartitions("leaf_id").write.mode("overwrite").parquet(f"{self.path}/directory/version={version}")
 
-        self.path, self.version = path, 0
-        indexed.write.mode("overwrite").parquet(f"{path}/points-0")
-        build_directory(indexed).write.mode("overwrite").parquet(f"{path}/directory-0")
-        self.spark = indexed.sparkSession
-        self.sticky = float("-inf")
+    @property
+    def log(self) -> DataFrame:
+        """The last row of every leaf, with its version."""
+        rows = self.spark.read.parquet(f"{self.path}/directory")
+        held = [c for c in rows.columns if c not in ("leaf_id", "version")]
+        last = rows.groupBy("leaf_id").agg(F.max_by(F.struct(*held, "version"), "version").alias("r"))
+        return last.select("leaf_id", "r.*")
 
     @property
     def points(self) -> DataFrame:
-        return self.spark.read.parquet(f"{self.path}/points-{self.version}")
+        """Current points: those of each leaf's last version."""
+        rows = self.spark.read.parquet(f"{self.path}/points")
+        return rows.join(self.log.select("leaf_id", "version"), ["leaf_id", "version"], "left_semi").select(self.columns)
 
     @property
     def directory(self) -> DataFrame:
-        return self.spark.read.parquet(f"{self.path}/directory-{self.version}")
+        """Current directory, biased against the highest density of any version."""
+        highest = self.spark.read.parquet(f"{self.path}/directory").agg(F.max("log_dens").alias("_top"))
+        rows = self.log.where("f > 0").drop("start_key", "version").crossJoin(F.broadcast(highest))  # one row
+        relative = F.col("log_dens") - F.col("_top")
+        return rows.withColumn("dens_norm", F.exp(relative)).withColumn("bias_g", F.least(F.lit(1.0), F.exp(self.bias * relative))).drop("_top")
 
     def apply(self, ops: DataFrame, batch: int = 0) -> None:
-        """One micro-batch of (op, pid, x0, ...); ``batch`` isn't used, and a replayed batch is applied again."""
-        from ..operators.index import apply_updates, leaf_boxes, leaf_density, normalise
-
-        before = self.points
-        after = apply_updates(before, ops)
-        new = self.version + 1
-        after.write.mode("overwrite").parquet(f"{self.path}/points-{new}")
-        self.version = new
-        dens = leaf_density(leaf_boxes(self.points))
-        self.sticky = max(self.sticky, dens.agg(F.max("log_dens")).first()[0] or self.sticky)
-        normalise(dens, 1.0, "sticky_max", self.sticky).write.mode("overwrite").parquet(f"{self.path}/directory-{new}")
+        """One micro-batch of (op, pid, x0, ...); a batch number that is finished is skipped."""
+        from ..operators.index import touched_leaves
+
+        version = batch + 1
+        if self._done(version):
+            return
+        starts = self.log.select("leaf_id", "start_key")
+        moved, touched = touched_leaves(self.points, ops, starts)
+        moved.select(self.columns).write.mode("overwrite").parquet(f"{self.path}/points/version={version}")
+        hit = starts.join(touched, "leaf_id", "left_semi")
+        self._close(version, self.spark.read.parquet(f"{self.path}/points/version={version}"), hit)
+
+
+def leaf_counters(ops: DataFrame) -> DataFrame:
+    """(leaf_id, n, lo, hi): counts and box of each leaf's inserts so far, kept as state of a stream of (leaf_id, x0).
+
+    Every micro-batch sends the new state of the leaves that it touched.
+    """
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupState
+
+    def update(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        n, lo, hi = state.get if state.exists else (0, float("inf"), float("-inf"))
+        for pdf in batches:
+            n, lo, hi = n + len(pdf), min(lo, float(pdf["x0"].min())), max(hi, float(pdf["x0"].max()))
+        state.update((n, lo, hi))
+        yield pd.DataFrame({"leaf_id": [key[0]], "n": [n], "lo": [lo], "hi": [hi]})
+
+    schema = "leaf_id long, n long, lo double, hi double"
+    return ops.groupBy("leaf_id").applyInPandasWithState(update, schema, "n long, lo double, hi double", "update", "NoTimeout")
+
+
+def followed(events: DataFrame, first: str, then: str, within: str = "1 day", late: str = "1 day") -> DataFrame:
+    """(user_id, event_id, next_id): stream-stream join of two kinds of events of a user, the second within ``within`` after the first."""
+    a = events.where(F.col("event_type") == first).select(F.col("user_id"), F.col("event_id"), F.col("ts").alias("ts_a")).withWatermark("ts_a", late)
+    b = events.where(F.col("event_type") == then).select(F.col("user_id").alias("_user"), F.col("event_id").alias("next_id"), F.col("ts").alias("ts_b")).withWatermark("ts_b", late)
+    on = (F.col("user_id") == F.col("_user")) & (F.col("ts_b") > F.col("ts_a")) & (F.col("ts_b") <= F.col("ts_a") + F.expr(f"INTERVAL {within}"))
+    return a.join(b, on).select("user_id", "event_id", "next_id")
 
 
 def stream_reservoir(events: DataFrame, m: int, seed: int = 7) -> Callable[[DataFrame, int], None]:
