@@ -11,6 +11,8 @@ from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
+import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -101,6 +103,22 @@ def texts_of(batch: pa.RecordBatch) -> tuple[pa.Array, pa.Array, np.ndarray, np.
     return batch.column("doc_id"), text, (np.frombuffer(data, np.uint8) if data else np.zeros(0, np.uint8)), at
 
 
+def word_hashes(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """XXH64 of the words of some texts, one text after the other, and the number of each text.
+
+    Each distinct word is hashed once.
+    """
+    split = pc.ascii_split_whitespace(texts.cast(pa.large_string()))
+    coded = split.flatten().dictionary_encode()
+    words = coded.dictionary.cast(pa.large_binary()).to_pylist()
+    table = np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, len(words))
+    real = np.fromiter(map(len, words), np.int64, len(words)) > 0  # white space at an end leaves an empty one
+    at = coded.indices.to_numpy()
+    keep = real[at]
+    upto = np.concatenate([[0], np.cumsum(keep)])
+    return table[at[keep]], np.diff(upto[split.offsets.to_numpy().astype(np.int64)])
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """A bijective finaliser over uint64 (the well-known 64-bit avalanche mix)."""
     x = x.astype(np.uint64, copy=True)

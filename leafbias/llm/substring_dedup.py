@@ -12,6 +12,10 @@ sorted digests of its distinct windows by range, and the runs of different shard
 merged by binary search.
 
 Marked windows are judged on the input; their bytes are united for each document and cut.
+
+The same way, with words as symbols, finds the passages of over fifty words that stand in
+another document too, however few bytes they have: a passage is a maximal run of words that
+such strings of ``PASSAGE`` words cover. They are counted and not removed.
 Null counts as empty. Texts shorter than ``LENGTH`` lose nothing. Rows that repeat are
 occurrences of their own, so that each loses what the other repeats. An empty table gives an
 empty result. Other columns are ignored.
@@ -29,17 +33,21 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map, doc_table, staged
-from .suffix_array import repeated
+from .common import arrow_map, doc_table, give_back, mix64, staged, word_hashes
+from .suffix_array import repeated, repeated_across
 
 LENGTH, GRAM = 400, 64
+#: Words of a passage at least, and of a gram of words.
+PASSAGE, PHRASE = 51, 8
 #: Windows that a segment holds at most, bytes that a shard is meant for, and segments of a
 #: group from which on it is dealt over several shards.
 LONGEST, SHARD_BYTES, LARGE = 4096, 3 << 20, 4096
 
 
 def _key() -> Column:
-    return F.xxhash64("doc_id", "text")
+    """A row's identity in 16 bytes: its id, and a hash of id and text."""
+    halves = [F.unhex(F.lpad(F.hex(c), 16, "0")) for c in (F.coalesce("doc_id", F.lit(0)), F.xxhash64("doc_id", "text"))]
+    return F.concat(*halves)
 
 
 def gram_hashes(data: np.ndarray, gram: int) -> np.ndarray:
@@ -66,6 +74,16 @@ def window_keys(h: np.ndarray, span: int) -> np.ndarray:
     return np.minimum(behind[:count], ahead[span - 1 : span - 1 + count])
 
 
+def _cut(keys: np.ndarray) -> tuple[list[int], list[int]]:
+    """Starts and ends of the runs of equal keys, none over ``LONGEST``."""
+    cut = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
+    ends = np.append(cut[1:], len(keys))
+    if (ends - cut > LONGEST).any():
+        cut = np.concatenate([np.arange(s, e, LONGEST) for s, e in zip(cut, ends)])
+        ends = np.append(cut[1:], len(keys))
+    return cut.tolist(), ends.tolist()
+
+
 def segments_of(data: np.ndarray, length: int, gram: int) -> Iterator[tuple[int, int, int, bool]]:
     """(key, start, windows, inner) for each segment of a text; ``inner``: it may repeat itself."""
     if len(data) < length:
@@ -73,36 +91,53 @@ def segments_of(data: np.ndarray, length: int, gram: int) -> Iterator[tuple[int,
     h = gram_hashes(data, gram)
     span = length - gram + 1
     keys = window_keys(h, span)
-    cut = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
-    ends = np.append(cut[1:], len(keys))
-    if (ends - cut > LONGEST).any():
-        cut = np.concatenate([np.arange(s, e, LONGEST) for s, e in zip(cut, ends)])
-        ends = np.append(cut[1:], len(keys))
     ordered = np.sort(h)
     repeats = bool((ordered[1:] == ordered[:-1]).any())
-    for s, e in zip(cut.tolist(), ends.tolist()):
+    for s, e in zip(*_cut(keys)):
         k = keys[s]
         yield int(k), s, e - s, repeats and int(np.count_nonzero(h[s : e + span - 1] == k)) > 1
 
 
-def segments(docs: DataFrame, length: int, gram: int) -> DataFrame:
-    """(key, anchor, content, start, windows, inner) of every row; ``content`` digests the bytes."""
+def passage_segments(words: np.ndarray, passage: int, phrase: int) -> Iterator[tuple[int, int, int]]:
+    """(key, start, windows) for each segment of a text of words, given as their hashes."""
+    if len(words) < passage:
+        return
+    h = np.zeros(len(words) - phrase + 1, np.uint64)
+    for j in range(phrase):
+        h = h * np.uint64(0x9E3779B97F4A7C15) + words[j : j + len(h)]
+    keys = window_keys(mix64(h), passage - phrase + 1)
+    for s, e in zip(*_cut(keys)):
+        yield int(keys[s]), s, e - s
+
+
+def _signed(key: int) -> int:
+    return key - (1 << 64) if key >> 63 else key
+
+
+def segments(docs: DataFrame, length: int, gram: int, passage: int, phrase: int) -> DataFrame:
+    """(key, anchor, content, start, windows, inner, words) of every row; ``content`` digests the symbols.
+
+    ``words`` tells segments of words from those of bytes, which never share a content.
+    """
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        names = ("key", "anchor", "content", "start", "windows", "inner")
+        names = ("key", "anchor", "content", "start", "windows", "inner", "words")
         for batch in batches:
-            rows = []
-            for key, text in zip(batch.column("key").to_pylist(), batch.column("text").to_pylist()):
+            rows, (hashes, count) = [], word_hashes(batch.column("text"))
+            for key, text, own in zip(batch.column("key").to_pylist(), batch.column("text").to_pylist(), np.split(hashes, np.cumsum(count)[:-1])):
                 data = text.encode()
                 for a, s, w, inner in segments_of(np.frombuffer(data, np.uint8), length, gram):
-                    rows.append((key, a - (1 << 64) if a >> 63 else a, xxhash.xxh3_128_digest(data[s : s + w - 1 + length]), s, w, inner))
+                    rows.append((key, _signed(a), xxhash.xxh3_128_digest(data[s : s + w - 1 + length]), s, w, inner, False))
+                raw = own.tobytes()
+                for a, s, w in passage_segments(own, passage, phrase):
+                    rows.append((key, _signed(a), xxhash.xxh3_128_digest(raw[8 * s : 8 * (s + w - 1 + passage)], seed=1), s, w, False, True))
                 if len(rows) > 20000:
                     yield dict(zip(names, map(list, zip(*rows))))
                     rows = []
             if rows:
                 yield dict(zip(names, map(list, zip(*rows))))
 
-    return arrow_map(docs.select(_key().alias("key"), "text"), work, "key long, anchor long, content binary, start int, windows int, inner boolean")
+    return arrow_map(docs.select(_key().alias("key"), "text"), work, "key binary, anchor long, content binary, start int, windows int, inner boolean, words boolean")
 
 
 def covered(marked: np.ndarray, length: int) -> list[tuple[int, int]]:
@@ -116,85 +151,106 @@ def covered(marked: np.ndarray, length: int) -> list[tuple[int, int]]:
 
 def _digests(data: np.ndarray, length: int) -> np.ndarray:
     """128-bit digests of all windows of a segment, as (windows, 2) uint64."""
-    raw = data.tobytes()
-    return np.array([np.frombuffer(xxhash.xxh3_128_digest(raw[i : i + length]), np.uint64) for i in range(len(data) - length + 1)], np.uint64).reshape(-1, 2)
+    raw, wide = data.tobytes(), data.itemsize
+    return np.array([np.frombuffer(xxhash.xxh3_128_digest(raw[wide * i : wide * (i + length)]), np.uint64) for i in range(len(data) - length + 1)], np.uint64).reshape(-1, 2)
 
 
-RUN = "anchor long, bucket int, first binary, second binary, content binary, place binary"
+def _owners(low: pd.Series, high: pd.Series) -> tuple[np.ndarray, np.ndarray]:
+    """The first and last owning rows of contents, as numbers in the order of their keys."""
+    keys = np.unique(np.array([bytes(k) for k in (*low, *high)], "V16"))
+    return tuple(np.searchsorted(keys, np.array([bytes(k) for k in x], "V16")) for x in (low, high))
 
 
-def _shard(pdf: pd.DataFrame, length: int) -> pd.DataFrame:
+RANGES = "anchor long, content binary, words boolean, lo int, hi int"
+
+
+def _shard(pdf: pd.DataFrame, sizes: dict[bool, int]) -> pd.DataFrame:
     """Marks the repeated windows of a shard; of large groups, adds the runs for other shards."""
-    parts = [np.frombuffer(b, np.uint8) for b in pdf["data"]]
-    at = np.concatenate([[0], np.cumsum([len(p) for p in parts])])
-    text = np.concatenate(parts)
-    flag = repeated(text, [(int(s), int(s) + len(p) - length + 1) for s, p in zip(at, parts)], length)
     rows = []
-    for k, (a, c, buckets) in enumerate(zip(pdf["anchor"], pdf["content"], pdf["buckets"])):
-        mine = flag[at[k] : at[k + 1] - length + 1]
-        for lo, hi in covered(mine, length):
-            rows.append((a, c, lo, hi, -1, None, None, None))
-        if buckets:
-            d = _digests(parts[k], length)
-            bucket = (d[:, 0] % np.uint64(buckets)).astype(np.int64)
-            for b in np.unique(bucket):
-                i = np.flatnonzero(bucket == b)
-                i = i[np.lexsort((d[i, 1], d[i, 0]))]
-                rows.append((a, c, 0, 0, int(b), d[i, 0].tobytes(), d[i, 1].tobytes(), i.astype(np.int32).tobytes()))
-    return pd.DataFrame(rows, columns=["anchor", "content", "lo", "hi", "bucket", "first", "second", "place"])
-
-
-def _merged(pdf: pd.DataFrame, length: int) -> pd.DataFrame:
-    """Merges sorted runs of window digests by binary search and marks what two runs share."""
+    for words, some in pdf.groupby("words"):
+        length, parts = sizes[words], [np.frombuffer(b, np.uint64 if words else np.uint8) for b in some["data"]]
+        at = np.concatenate([[0], np.cumsum([len(p) for p in parts])])
+        text, lanes = np.concatenate(parts), [(int(s), int(s) + len(p) - length + 1) for s, p in zip(at, parts)]
+        flag = repeated_across(text, lanes, length, *_owners(some["low"], some["high"])) if words else repeated(text, lanes, length)
+        for k, (a, c, buckets, low, high) in enumerate(zip(some["anchor"], some["content"], some["buckets"], some["low"], some["high"])):
+            mine = flag[at[k] : at[k + 1] - length + 1]
+            for lo, hi in covered(mine, length):
+                rows.append((a, c, words, lo, hi, -1, None, None, None, None, None))
+            if buckets:
+                d = _digests(parts[k], length)
+                bucket = (d[:, 0] % np.uint64(buckets)).astype(np.int64)
+                for b in np.unique(bucket):
+                    i = np.flatnonzero(bucket == b)
+                    i = i[np.lexsort((d[i, 1], d[i, 0]))]
+                    rows.append((a, c, words, 0, 0, int(b), d[i, 0].tobytes(), d[i, 1].tobytes(), i.astype(np.int32).tobytes(), low, high))
+    return pd.DataFrame(rows, columns=["anchor", "content", "words", "lo", "hi", "bucket", "first", "second", "place", "low", "high"])
+
+
+def _merged(pdf: pd.DataFrame, sizes: dict[bool, int]) -> pd.DataFrame:
+    """Merges sorted runs of window digests by binary search and marks what two runs share, as united ranges."""
     first = [np.frombuffer(x, np.uint64) for x in pdf["first"]]
     second = [np.frombuffer(x, np.uint64) for x in pdf["second"]]
+    anchor, words = pdf["anchor"].iloc[0], bool(pdf["words"].iloc[0])
+    low, high = _owners(pdf["low"], pdf["high"])
     owner = np.repeat(np.arange(len(first)), [len(x) for x in first])
     place = np.concatenate([np.frombuffer(x, np.int32) for x in pdf["place"]])
-    f, s = np.concatenate(first), np.concatenate(second)
-    hit = np.zeros(len(f), bool)
+    hit = np.zeros(len(place), bool)
     begin, all_f, all_s, all_at = 0, np.zeros(0, np.uint64), np.zeros(0, np.uint64), np.zeros(0, np.int64)
-    for x, y in zip(first, second):
+    for run, (x, y) in enumerate(zip(first, second)):
         ids = np.arange(begin, begin + len(x))
         lo, hi = np.searchsorted(all_f, x, "left"), np.searchsorted(all_f, x, "right")
         for k in np.flatnonzero(hi > lo):
-            same = np.flatnonzero(all_s[lo[k] : hi[k]] == y[k]) + lo[k]
+            same = all_at[np.flatnonzero(all_s[lo[k] : hi[k]] == y[k]) + lo[k]]
+            if words:  # more than one row owns the two together
+                same = same[(np.minimum(low[owner[same]], low[run]) < np.maximum(high[owner[same]], high[run]))]
             if len(same):
                 hit[ids[k]] = True
-                hit[all_at[same]] = True
+                hit[same] = True
         all_f, all_s, all_at = np.insert(all_f, lo, x), np.insert(all_s, lo, y), np.insert(all_at, lo, ids)
         begin += len(x)
-    rows = [(pdf["anchor"].iloc[0], pdf["content"].iloc[k], int(p), int(p) + length) for k, p in zip(owner[hit], place[hit])]
-    return pd.DataFrame(rows, columns=["anchor", "content", "lo", "hi"])
-
-
-def repeated_ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, shard_bytes: int = SHARD_BYTES, large: int = LARGE) -> DataFrame:
-    """(key, s, e): byte ranges of rows (by their key) that repeated windows cover."""
-    found = staged(segments(docs, length, gram), "segments")
-    size = F.col("windows") + F.lit(length - 1)
-    contents = found.groupBy("anchor", "content").agg(F.count(F.lit(1)).alias("n"), F.max("inner").alias("inner"), F.min(F.struct("key", "start", "windows")).alias("rep"))
+    rows = []
+    for k in np.unique(owner[hit]):
+        at = np.sort(place[hit & (owner == k)])
+        marked = np.zeros(at[-1] + 1, bool)
+        marked[at] = True
+        rows += [(anchor, pdf["content"].iloc[k], words, int(lo), int(hi)) for lo, hi in covered(marked, sizes[words])]
+    return pd.DataFrame(rows, columns=["anchor", "content", "words", "lo", "hi"])
+
+
+def repeated_ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, shard_bytes: int = SHARD_BYTES, large: int = LARGE, passage: int = PASSAGE, phrase: int = PHRASE) -> DataFrame:
+    """(key, words, s, e): ranges of bytes, or of words, of rows (by their key) that repeated windows cover."""
+    sizes = {False: length, True: passage}
+    found = staged(segments(docs, length, gram, passage, phrase), "segments")
+    more = F.when(F.col("words"), F.lit(passage - 1)).otherwise(F.lit(length - 1))
+    contents = found.groupBy("anchor", "content").agg(
+        F.count(F.lit(1)).alias("n"), F.max("inner").alias("inner"), F.max("words").alias("words"), F.min("key").alias("low"), F.max("key").alias("high"), F.min(F.struct("key", "start", "windows")).alias("rep")
+    )
     contents = staged(contents, "contents")
     groups = contents.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds"), F.max("inner").alias("any_inner")).where("kinds > 1 or any_inner")
-    whole = contents.where("n > 1").select("anchor", "content", F.lit(0).alias("lo"), (F.col("rep.windows") + F.lit(length - 1)).alias("hi"))
+    several = F.when(F.col("words"), F.col("low") != F.col("high")).otherwise(F.col("n") > 1)
+    whole = contents.where(several).select("anchor", "content", "words", F.lit(0).alias("lo"), (F.col("rep.windows") + more).alias("hi"))
     # a lone content that repeats as a whole needs no further look
-    open_ = contents.join(groups.select("anchor", "kinds"), "anchor").where("kinds > 1 or n = 1")
-    open_ = staged(open_.select("anchor", "content", "kinds", "rep.key", "rep.start", "rep.windows"), "open")
+    open_ = contents.join(groups.select("anchor", "kinds"), "anchor").where("kinds > 1 or (n = 1 and not words)")
+    open_ = staged(open_.select("anchor", "content", "words", "low", "high", "kinds", "rep.key", "rep.start", "rep.windows"), "open")
+    size = (F.col("windows") + more) * F.when(F.col("words"), 8).otherwise(1)
     volume = open_.agg(F.sum(size.cast("long"))).first()[0] or 0
     shards = max(16, -(-volume // shard_bytes))
     cuts = F.ceil(F.col("kinds") / large)
     home = F.when(F.col("kinds") > large, F.xxhash64("anchor", F.pmod(F.xxhash64("content"), cuts))).otherwise(F.pmod(F.xxhash64("anchor"), F.lit(shards)))
     buckets = F.when(F.col("kinds") > large, F.ceil(F.col("kinds") / 64)).otherwise(0).cast("int")
 
-    wanted = open_.groupBy("key").agg(F.collect_list(F.struct("anchor", "content", "start", "windows", home.alias("shard"), buckets.alias("buckets"))).alias("w"))
+    wanted = open_.groupBy("key").agg(F.collect_list(F.struct("anchor", "content", "words", "low", "high", "start", "windows", home.alias("shard"), buckets.alias("buckets"))).alias("w"))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        names = ("shard", "anchor", "content", "buckets", "data")
+        names = ("shard", "anchor", "content", "words", "low", "high", "buckets", "data")
         for batch in batches:
-            rows = []
-            for text, some in zip(batch.column("text").to_pylist(), batch.column("w").to_pylist()):
-                data = text.encode()
+            rows, (hashes, count) = [], word_hashes(batch.column("text"))
+            for text, some, own in zip(batch.column("text").to_pylist(), batch.column("w").to_pylist(), np.split(hashes, np.cumsum(count)[:-1])):
+                data, raw = text.encode(), own.tobytes()
                 for x in some:
-                    part = data[x["start"] : x["start"] + x["windows"] - 1 + length]
-                    rows.append((x["shard"], x["anchor"], x["content"], x["buckets"], part))
+                    s, n = x["start"], x["windows"] - 1
+                    part = raw[8 * s : 8 * (s + n + passage)] if x["words"] else data[s : s + n + length]
+                    rows.append((x["shard"], x["anchor"], x["content"], x["words"], x["low"], x["high"], x["buckets"], part))
                 if len(rows) > 5000:
                     yield dict(zip(names, map(list, zip(*rows))))
                     rows = []
@@ -202,20 +258,27 @@ def repeated_ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, sha
                 yield dict(zip(names, map(list, zip(*rows))))
 
     texts = docs.select(_key().alias("key"), "text").join(wanted, "key")
-    parts = arrow_map(texts.select("text", "w"), cut, "shard long, anchor long, content binary, buckets int, data binary")
+    parts = arrow_map(texts.select("text", "w"), cut, "shard long, anchor long, content binary, words boolean, low binary, high binary, buckets int, data binary")
     # rows that repeat have one key: each of their contents once
-    parts = parts.groupBy("shard", "anchor", "content", "buckets").agg(F.first("data").alias("data"))
-    marked = parts.groupBy("shard").applyInPandas(lambda pdf: _shard(pdf, length), "anchor long, content binary, lo int, hi int, bucket int, first binary, second binary, place binary")
+    parts = parts.groupBy("shard", "anchor", "content").agg(*[F.first(c).alias(c) for c in ("words", "low", "high", "buckets", "data")])
+
+    def mark(pdf: pd.DataFrame) -> pd.DataFrame:
+        out = _shard(pdf, sizes)
+        give_back()
+        return out
+
+    marked = parts.groupBy("shard").applyInPandas(mark, f"{RANGES}, bucket int, first binary, second binary, place binary, low binary, high binary")
     marked = staged(marked, "marked")
-    runs = marked.where("bucket >= 0").select("anchor", "bucket", "first", "second", "content", "place")
-    across = runs.groupBy("anchor", "bucket").applyInPandas(lambda pdf: _merged(pdf, length), "anchor long, content binary, lo int, hi int")
-    ranges = whole.union(marked.where("bucket < 0").select("anchor", "content", "lo", "hi")).union(across)
-    return found.join(ranges, ["anchor", "content"]).select("key", (F.col("start") + F.col("lo")).alias("s"), (F.col("start") + F.col("hi")).alias("e"))
+    runs = marked.where("bucket >= 0").select("anchor", "words", "bucket", "first", "second", "content", "place", "low", "high")
+    across = runs.groupBy("anchor", "bucket").applyInPandas(lambda pdf: _merged(pdf, sizes), RANGES)
+    names = ("anchor", "content", "words", "lo", "hi")
+    ranges = whole.select(*names).union(marked.where("bucket < 0").select(*names)).union(across.select(*names))
+    return found.drop("words").join(ranges, ["anchor", "content"]).select("key", "words", (F.col("start") + F.col("lo")).alias("s"), (F.col("start") + F.col("hi")).alias("e"))
 
 
 def _cleaned(docs: DataFrame, length: int, gram: int, options: dict) -> DataFrame:
     texts = doc_table(docs)
-    cuts = repeated_ranges(texts, length, gram, **options).groupBy("key").agg(F.collect_set(F.struct("s", "e")).alias("cuts"))
+    cuts = repeated_ranges(texts, length, gram, **options).groupBy("key").agg(F.collect_set(F.struct("words", "s", "e")).alias("cuts"))
     return texts.withColumn("key", _key()).join(cuts, "key", "left").select("doc_id", "text", "cuts")
 
 
@@ -224,7 +287,7 @@ def _kept(data: bytes, cuts: list[dict] | None) -> tuple[bytes, int]:
     if not cuts:
         return data, 0
     kept, at, spans, end = [], 0, 0, -1
-    for s, e in sorted((c["s"], c["e"]) for c in cuts):
+    for s, e in sorted((c["s"], c["e"]) for c in cuts if not c["words"]):
         if s > end:
             kept.append(data[at:s] if s > at else b"")
             spans += 1
@@ -234,21 +297,33 @@ def _kept(data: bytes, cuts: list[dict] | None) -> tuple[bytes, int]:
     return b"".join(kept), spans
 
 
+def passages(cuts: list[dict] | None) -> list[tuple[int, int]]:
+    """The maximal runs of words that repeated passages cover."""
+    out: list[tuple[int, int]] = []
+    for s, e in sorted((c["s"], c["e"]) for c in cuts or () if c["words"]):
+        if out and s <= out[-1][1]:
+            out[-1] = (out[-1][0], max(e, out[-1][1]))
+        else:
+            out.append((s, e))
+    return out
+
+
 def substring_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, **options) -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) for every row of ``docs``."""
+    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256, n_passages, passage_words) for every row of ``docs``."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        names = ("n_bytes", "n_removed", "n_spans", "kept_sha256")
+        names = ("n_bytes", "n_removed", "n_spans", "kept_sha256", "n_passages", "passage_words")
         for batch in batches:
             rows = []
             for text, cuts in zip(batch.column("text").to_pylist(), batch.column("cuts").to_pylist()):
                 data = text.encode()
                 kept, spans = _kept(data, cuts)
-                rows.append((len(data), len(data) - len(kept), spans, hashlib.sha256(kept).hexdigest()))
+                found = passages(cuts)
+                rows.append((len(data), len(data) - len(kept), spans, hashlib.sha256(kept).hexdigest(), len(found), sum(e - s for s, e in found)))
             if rows:
                 yield {"doc_id": batch.column("doc_id")} | dict(zip(names, map(list, zip(*rows))))
 
-    return arrow_map(_cleaned(docs, length, gram, options), work, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return arrow_map(_cleaned(docs, length, gram, options), work, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, n_passages long, passage_words long")
 
 
 def without_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, **options) -> DataFrame:

@@ -1,4 +1,7 @@
-"""Suffix arrays by Larsson-Sadakane refinement and common prefixes by Kasai, in numpy."""
+"""Suffix arrays by Larsson-Sadakane refinement and common prefixes by Kasai, in numpy.
+
+A text is an array of bytes (uint8) or of any other symbols (uint64), such as hashes of words.
+"""
 
 from __future__ import annotations
 
@@ -12,23 +15,27 @@ def _words(text: np.ndarray) -> np.ndarray:
 
 
 def suffix_array(text: np.ndarray, depth: int) -> np.ndarray:
-    """Places of ``text`` (uint8) in the order of their suffixes, exact to at least ``depth`` bytes.
+    """Places of ``text`` in the order of their suffixes, exact to at least ``depth`` symbols.
 
-    The first order is by eight bytes. Each round doubles the depth and sorts only groups
-    that are still tied, by the rank of the suffix that follows; bytes after the end sort first.
+    The first order is by eight bytes, or by one symbol of another kind. Each round doubles
+    the depth and sorts only groups that are still tied, by the rank of the suffix that
+    follows; what lies after the end sorts first.
     """
     n = len(text)
     if not n:
         return np.zeros(0, np.int64)
-    key = _words(text)
-    # a suffix that ends within eight bytes comes before one that goes on with zeros
-    left = np.minimum(n - np.arange(n), 8).astype(np.uint8)
-    order = np.lexsort((left, key)) if (key[-8:] & np.uint64(0xFF) == 0).any() and (text == 0).any() else np.argsort(key, kind="stable")
-    fresh = np.concatenate([[True], (key[order][1:] != key[order][:-1]) | (left[order][1:] != left[order][:-1])])
+    if text.dtype == np.uint8:
+        h, key = 8, _words(text)
+        # a suffix that ends within eight bytes comes before one that goes on with zeros
+        left = np.minimum(n - np.arange(n), 8).astype(np.uint8)
+        order = np.lexsort((left, key)) if (key[-8:] & np.uint64(0xFF) == 0).any() and (text == 0).any() else np.argsort(key, kind="stable")
+        fresh = np.concatenate([[True], (key[order][1:] != key[order][:-1]) | (left[order][1:] != left[order][:-1])])
+    else:
+        h, order = 1, np.argsort(text, kind="stable")
+        fresh = np.concatenate([[True], text[order][1:] != text[order][:-1]])
     rank = np.empty(n, np.int64)
     group = np.flatnonzero(fresh)[np.cumsum(fresh) - 1]
     rank[order] = group
-    h = 8
     while h < depth:
         size = np.diff(np.append(np.flatnonzero(fresh), n))
         tied = np.flatnonzero(np.repeat(size > 1, size))
@@ -61,8 +68,9 @@ def common_prefixes(text: np.ndarray, order: np.ndarray, lanes: list[tuple[int,
     before[order[1:]] = order[:-1]
     where = np.full(n + 1, n, np.int64)
     where[order] = np.arange(len(order))
-    padded = np.concatenate([text, np.zeros(8, np.uint8)])
-    words = np.lib.stride_tricks.sliding_window_view(padded, 8)[:n].copy().view(np.uint64).ravel()
+    padded, words = np.concatenate([text, np.zeros(8, text.dtype)]), None
+    if text.dtype == np.uint8:
+        words = np.lib.stride_tricks.sliding_window_view(padded, 8)[:n].copy().view(np.uint64).ravel()
     out = np.zeros(n, np.int32)
     start = np.array([s for s, _ in lanes], np.int64)
     end = np.array([e for _, e in lanes], np.int64)
@@ -74,7 +82,7 @@ def common_prefixes(text: np.ndarray, order: np.ndarray, lanes: list[tuple[int,
         i = start[:live] + step
         j = before[i]
         h = np.where(j >= 0, carried[:live], 0)
-        at = np.flatnonzero((j >= 0) & (h < cap))
+        at = np.flatnonzero((j >= 0) & (h < cap)) if words is not None else ()
         while len(at):  # eight bytes at a time
             x, y = i[at] + h[at], j[at] + h[at]
             ok = (x + 8 <= n) & (y + 8 <= n)
@@ -96,16 +104,34 @@ def common_prefixes(text: np.ndarray, order: np.ndarray, lanes: list[tuple[int,
     return out
 
 
-def repeated(text: np.ndarray, lanes: list[tuple[int, int]], length: int) -> np.ndarray:
-    """Which places of ``lanes`` start a string of ``length`` bytes that starts at another place of theirs too."""
-    flag = np.zeros(len(text), bool)
+def _matches(text: np.ndarray, lanes: list[tuple[int, int]], length: int) -> tuple[np.ndarray, np.ndarray]:
+    """Places of ``lanes`` in order, and whether each shares ``length`` symbols with the one before it."""
     inside = np.zeros(len(text), bool)
     for s, e in lanes:
         inside[s:e] = True
     order = suffix_array(text, length)
     order = order[inside[order]]
+    return order, common_prefixes(text, order, lanes, length)[order] >= length if len(order) else np.zeros(0, bool)
+
+
+def repeated(text: np.ndarray, lanes: list[tuple[int, int]], length: int) -> np.ndarray:
+    """Which places of ``lanes`` start a string of ``length`` symbols that starts at another place of theirs too."""
+    flag = np.zeros(len(text), bool)
+    order, same = _matches(text, lanes, length)
+    flag[order[same]] = True
+    flag[order[:-1][same[1:]]] = True
+    return flag
+
+
+def repeated_across(text: np.ndarray, lanes: list[tuple[int, int]], length: int, low: np.ndarray, high: np.ndarray) -> np.ndarray:
+    """Which places start a string of ``length`` symbols that more than one owner has; lanes have owners from ``low`` to ``high``."""
+    flag = np.zeros(len(text), bool)
+    order, same = _matches(text, lanes, length)
     if len(order):
-        same = common_prefixes(text, order, lanes, length)[order] >= length
-        flag[order[same]] = True
-        flag[order[:-1][same[1:]]] = True
+        lane = np.zeros(len(text), np.int64)
+        for k, (s, e) in enumerate(lanes):
+            lane[s:e] = k
+        start = np.flatnonzero(~same)
+        several = np.minimum.reduceat(low[lane[order]], start) < np.maximum.reduceat(high[lane[order]], start)
+        flag[order] = np.repeat(several, np.diff(np.append(start, len(order))))
     return flag

@@ -380,7 +380,7 @@ def test_substring_dedup(spark, none):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     want = _repeats(texts, 40)
     for options in ({}, {"large": 2, "shard_bytes": 500}):
-        got = {r.doc_id: tuple(r)[1:] for r in substring_dedup.substring_dedup(df, length=40, gram=16, **options).collect()}
+        got = {r.doc_id: tuple(r)[1:5] for r in substring_dedup.substring_dedup(df, length=40, gram=16, **options).collect()}
         assert [got[i] for i in range(len(texts))] == want
     assert substring_dedup.substring_dedup(none).count() == 0
     assert {r.doc_id: len(r.data) for r in substring_dedup.without_repeats(df, length=40, gram=16).collect()} == {i: w[0] - w[1] for i, w in enumerate(want)}
@@ -478,3 +478,33 @@ def test_minimum_slack():
             else:
                 rooms.append(100 - n)
         assert sum(t for _, t in made) <= len(rooms) + max(1, len(rooms) // 50)
+
+
+def _passages(texts: list[str | None], words: int) -> list[tuple[int, int]]:
+    """Of each text, the runs of words covered by strings of ``words`` words that another text holds too."""
+    held = collections.defaultdict(set)
+    split = [(t or "").encode().split() for t in texts]
+    for i, w in enumerate(split):
+        for k in range(len(w) - words + 1):
+            held[tuple(w[k : k + words])].add(i)
+    out = []
+    for w in split:
+        m = np.zeros(len(w) + 1, bool)
+        for k in range(len(w) - words + 1):
+            if len(held[tuple(w[k : k + words])]) > 1:
+                m[k : k + words] = True
+        out.append((int((np.diff(np.concatenate([[0], m.astype(int)])) == 1).sum()), int(m.sum())))
+    return out
+
+
+def test_passages(spark):
+    rng = random.Random(5)
+    bits = [" ".join(rng.choice("abcdefgh") for _ in range(rng.randrange(1, 40))) for _ in range(10)]
+    texts = ["  ".join(rng.choice([rng.choice(bits), " ".join(rng.choice("abcdefgh") for _ in range(9))]) for _ in range(rng.randrange(5))) for _ in range(80)]
+    texts += ["q " * 70, "q " * 12, "r " * 40, None, "", texts[3], texts[4]]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    want = _passages(texts, 12)
+    assert sum(n for n, _ in want) > 20
+    for options in ({}, {"large": 2, "shard_bytes": 800}):
+        got = {r.doc_id: (r.n_passages, r.passage_words) for r in substring_dedup.substring_dedup(df, passage=12, phrase=4, **options).collect()}
+        assert [got[i] for i in range(len(texts))] == want
