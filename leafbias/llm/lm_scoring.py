@@ -2,19 +2,22 @@
 
 Counts cover all training documents and the model is never gathered in one place. Texts are
 put into blocks, compressed, in the shared folder. A block sends each shard of the model
-its distinct contexts and their successors with their counts, once; a shard merges what all blocks
-send, builds its trie of smoothed, quantised probabilities, and answers every block's n-grams
-by successor search; the block then scores its texts with the answers alone. What moves is
-the distinct n-grams of blocks, there, and a byte or so for each, back.
-
-Probabilities: words p(w) = (c + 1) / (N + V + 1); pairs by absolute discounting,
-p(w | v) = max(c(vw) - D, 0) / c(v) + g(v) p(w) for pairs seen at least ``LEAST`` times, that
-is all, where g(v) is the mass left over. At order three, p(w | uv) does the same with triples
-over p(w | v). Discounted shares and g are quantised to one byte. A text starts with one end
-token, so its first word has a context of one. Contexts of each order have shards of their
-own, dealt by the hash of the whole context.
-
-Words are identified by 64-bit hashes, and successors within a context by 40 bits of them.
+its distinct words, or its distinct pairs with their successors, with their counts, once; a
+shard merges what all blocks send, builds its trie, searches it for the n-grams, and answers
+every block; the block then scores its texts with the answers alone. What moves are the
+distinct n-grams of blocks, there, as Elias-Fano codes, and a few bytes for each, back.
+
+Probabilities: words p(w) = (c + 1) / (N + V + 1). Pairs with a prior of ``PRIOR`` tokens of
+it, p(w | v) = (c(vw) + PRIOR p(w)) / (c(v) + PRIOR). At order three, triples by absolute
+discounting, p(w | uv) = max(c(uvw) - D, 0) / c(uv) + g(uv) p(w | v), with the discounted share
+quantised to one byte, and g(uv), the mass that the quantised shares of the context leave
+over, to two: probabilities add up to one within 0.02 per cent. Every n-gram seen counts. A
+text starts with one end token, so its first word has a context of one.
+
+Words are dealt and known by XXH64, so that no word's successors meet in one place: pairs
+are dealt by a hash of both words, of which a shard keeps ``IDENTITY`` bits beside its number,
+and successors of a pair are known by 32 bits.
+
 Null and empty texts are the end token alone. Rows that repeat count as often as they
 stand. Without training documents N and V are zero and every word is unseen. An empty table
 gives an empty result. Other columns are ignored.
@@ -34,24 +37,25 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map, doc_table, mix64, staged
-from .ngram_trie import Level, NgramTrie, quantised, restored
+from .common import arrow_map, doc_table, give_back, mix64, staged, word_hashes
+from .ngram_trie import SUCCESSOR, EliasFano, NgramTrie, fine, fine_restored, quantised, restored
 
 FOLDS, HELD_OUT = 7, 2
-#: Bytes of text in a block, and distinct pairs of blocks that a shard is meant for.
-BLOCK_BYTES, SHARD_PAIRS = 10 << 20, 1_500_000
-DISCOUNT, LEAST = 0.75, 1
+#: Bytes of text in a block, and compressed bytes of blocks that a shard of pairs is meant for.
+BLOCK_BYTES, SHARD_BYTES = 8 << 20, 6 << 20
+DISCOUNT, PRIOR = 0.75, 4.0
+#: Bits that tell pairs of one shard apart.
+IDENTITY = 42
 END = np.uint64(0x1D8AF066B2C3E4F5)
-BASE = 0x9E3779B97F4A7C15 | 1
-SLICE = 1 << 20
+BASE = np.uint64(0x9E3779B97F4A7C15)
 
 
 def trains(doc_id: int | None) -> bool:
     return zlib.crc32(b"" if doc_id is None else str(doc_id).encode()) % FOLDS != HELD_OUT
 
 
-def _pack(*arrays: np.ndarray) -> bytes:
-    return zstandard.ZstdCompressor(level=1).compress(struct.pack(f"<{len(arrays)}q", *(a.nbytes for a in arrays)) + b"".join(a.tobytes() for a in arrays))
+def _pack(*arrays: np.ndarray, level: int = 1) -> bytes:
+    return zstandard.ZstdCompressor(level=level).compress(struct.pack(f"<{len(arrays)}q", *(a.nbytes for a in arrays)) + b"".join(a.tobytes() for a in arrays))
 
 
 def _unpack(data: bytes, *kinds: str) -> list[np.ndarray]:
@@ -72,13 +76,13 @@ def blocks(docs: DataFrame, block_bytes: int = BLOCK_BYTES) -> DataFrame:
         def close() -> dict:
             known = np.array([i is not None for i in ids], np.uint8)
             lengths = np.array([len(t) for t in texts], np.int64)
-            payload = _pack(np.array([i or 0 for i in ids], np.int64), known, lengths, np.frombuffer(b"".join(texts), np.uint8))
+            payload = _pack(np.array([i or 0 for i in ids], np.int64), known, lengths, np.frombuffer(b"".join(texts), np.uint8), level=5)
             return {"block": [secrets.randbits(62)], "payload": [payload]}
 
         for batch in batches:
             for i, t in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
                 ids.append(i)
-                texts.append(t.encode())
+                texts.append(t.encode().lower())
                 size += len(texts[-1])
                 if size >= block_bytes:
                     yield close()
@@ -89,203 +93,196 @@ def blocks(docs: DataFrame, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     return staged(arrow_map(doc_table(docs), work, "block long, payload binary"), "blocks")
 
 
-def _powers(base: int, n: int) -> np.ndarray:
-    """Powers 0 to n modulo 2^64."""
-    out = np.full(n + 1, base, np.uint64)
-    out[0] = 1
-    return np.cumprod(out, dtype=np.uint64)
-
-
-def word_hashes(data: bytes) -> tuple[np.ndarray, np.ndarray]:
-    """64-bit hashes of the words of a lower-case text, and where they start: a polynomial over prefix sums."""
-    raw = np.frombuffer(data, np.uint8)
-    space = (raw == 32) | ((raw >= 9) & (raw <= 13))
-    edge = np.diff(np.concatenate([[True], space, [True]]).astype(np.int8))
-    start, end = np.flatnonzero(edge == -1), np.flatnonzero(edge == 1)
-    if not len(start):
-        return np.zeros(0, np.uint64), start
-    power = _powers(BASE, len(raw))
-    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * power[:-1])])
-    back = _powers(pow(BASE, -1, 1 << 64), len(raw))
-    return mix64((sums[end] - sums[start]) * back[start] + (end - start).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)), start
+def _count(at: np.ndarray, train: np.ndarray, n: int) -> np.ndarray:
+    return np.bincount(at[train], minlength=n).astype(np.uint32)
 
 
 class Block:
-    """Tokens of a block: ``words`` sorted distinct hashes, ``pairs`` sorted distinct (context, successor).
-
-    At order three ``contexts`` are sorted distinct hashes of two tokens, ``triples`` as ``pairs``.
-    """
+    """Tokens of a block: sorted distinct ``words`` and ``pairs`` by their hashes, ``triples`` as (pair, successor)."""
 
-    def __init__(self, payload: bytes, order: int = 2):
+    def __init__(self, payload: bytes, order: int = 3):
         ids, known, lengths, raw = _unpack(payload, "<i8", "u1", "<i8", "u1")
         self.ids = [int(i) if k else None for i, k in zip(ids, known)]
-        text, hashes, doc = raw.tobytes().lower(), [], []
-        at = np.concatenate([[0], np.cumsum(lengths)])
-        d = 0
-        while d < len(lengths):  # some documents at a time, with a space between them
-            e = max(d + 1, int(np.searchsorted(at, at[d] + SLICE)))
-            e = min(e, len(lengths))
-            part = b" ".join(text[at[k] : at[k + 1]] for k in range(d, e))
-            h, start = word_hashes(part)
-            hashes.append(h)
-            doc.append(d + np.searchsorted(np.cumsum(lengths[d:e] + 1), start, side="right"))
-            d = e
-        h, doc = np.concatenate(hashes), np.concatenate(doc).astype(np.int64)
-        self.sizes = np.bincount(doc, minlength=len(lengths)) + 1
+        ends = np.concatenate([[0], np.cumsum(lengths)]).astype(np.int64)
+        hashes, many = word_hashes(pa.LargeStringArray.from_buffers(len(lengths), pa.py_buffer(ends), pa.py_buffer(raw)))
+        self.sizes = many + 1
         stops = np.cumsum(self.sizes) - 1
         token = np.full(int(self.sizes.sum()), END, np.uint64)
         place = np.ones(len(token), bool)
         place[stops] = False
-        token[place] = h
+        token[place] = hashes
         self.begin = np.concatenate([[0], stops[:-1] + 1])
-        self.words, self.word = np.unique(token, return_inverse=True)
-        context = np.concatenate([[int(np.searchsorted(self.words, END))], self.word[:-1]]).astype(np.uint64)
-        self.pairs, self.pair = np.unique(context << np.uint64(40) | token >> np.uint64(24), return_inverse=True)
         train = np.repeat([trains(i) for i in self.ids], self.sizes)
-        self.word_counts = np.bincount(self.word[train], minlength=len(self.words))
-        self.pair_counts = np.bincount(self.pair[train], minlength=len(self.pairs))
-        #: Of each order: contexts, their counts as words, n-grams, and counts of these.
-        self.orders = [(self.words, self.word_counts, self.pairs, self.pair_counts)]
-        if order == 3:
-            one, two = np.full(len(token), END, np.uint64), np.full(len(token), END, np.uint64)
-            one[1:], two[2:] = token[:-1], token[:-2]
-            two[self.begin] = END
-            self.contexts, at = np.unique(mix64(mix64(two) * np.uint64(BASE) + one), return_inverse=True)
-            self.triples, self.triple = np.unique(at.astype(np.uint64) << np.uint64(40) | token >> np.uint64(24), return_inverse=True)
-            train[self.begin] = False  # no triple ends in a first word
-            triple_counts = np.bincount(self.triple[train], minlength=len(self.triples))
-            self.orders.append((self.contexts, np.zeros(len(self.contexts), np.int64), self.triples, triple_counts))
-
-    def ranges(self, shards: int) -> list[tuple[int, int, int, int, int]]:
-        """Of each shard, its order, the range of its contexts and of the n-grams that start with them."""
-        out = []
-        for k, (contexts, _, grams, _) in enumerate(self.orders):
-            n = shards_at(k, shards)
-            w = np.searchsorted(shard_of(contexts, n), np.arange(n + 1))
-            p = np.searchsorted(grams >> np.uint64(40), w.astype(np.uint64))
-            out += zip([k] * n, w[:-1].tolist(), w[1:].tolist(), p[:-1].tolist(), p[1:].tolist())
-        return out
-
-
-def shards_at(k: int, shards: int) -> int:
-    """Shards of the k-th order: there are more triples than pairs."""
-    return shards * (k + 1)
-
-
-def shard_of(words: np.ndarray, shards: int) -> np.ndarray:
-    return ((words >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32)).astype(np.int64)
-
-
-def requests(made: DataFrame, shards: int, order: int = 2) -> DataFrame:
-    """(shard, block, body): distinct contexts and n-grams of each block with training counts."""
+        self.words, self.word = np.unique(token, return_inverse=True)
+        self.word_counts = _count(self.word, train, len(self.words))
+        before = np.concatenate([[END], token[:-1]])
+        self.context = np.concatenate([[np.searchsorted(self.words, END)], self.word[:-1]])
+        self.pairs, self.pair = np.unique(mix64(mix64(before) * BASE + token), return_inverse=True)
+        self.pair_counts = _count(self.pair, train, len(self.pairs))
+        #: Whether a token ends a triple: every one but a text's first.
+        self.third = np.ones(len(token), bool)
+        self.third[self.begin] = False
+        self.third &= order == 3
+        key = np.concatenate([[0], self.pair[:-1]]).astype(np.uint64) << np.uint64(8 * SUCCESSOR) | token >> np.uint64(32)
+        self.triples, self.triple = np.unique(key[self.third], return_inverse=True)
+        self.triple_counts = _count(self.triple, train[self.third], len(self.triples))
+
+    def ranges(self, shards: int) -> Iterator[tuple[int, int, int, int, int]]:
+        """(shard, first and last word or pair, first and last triple): shards of words come before those of pairs."""
+        w = np.searchsorted(shard_of(self.words, shards), np.arange(shards + 1)).tolist()
+        p = np.searchsorted(shard_of(self.pairs, shards), np.arange(shards + 1))
+        t = np.searchsorted(self.triples, p.astype(np.uint64) << np.uint64(8 * SUCCESSOR)).tolist()
+        p = p.tolist()
+        for s in range(shards):
+            if w[s + 1] > w[s]:
+                yield s, w[s], w[s + 1], 0, 0
+        for s in range(shards):
+            if p[s + 1] > p[s]:
+                yield shards + s, p[s], p[s + 1], t[s], t[s + 1]
+
+
+def shard_of(hashes: np.ndarray, shards: int) -> np.ndarray:
+    return ((hashes >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32)).astype(np.int64)
+
+
+def identities(hashes: np.ndarray, shard: int, shards: int) -> np.ndarray:
+    """What a shard knows pairs by: their hashes from its first one on, as far as ``IDENTITY`` bits tell them apart."""
+    wide = (1 << 64) // shards
+    first = -(-(shard << 32) // shards) << 32
+    return (hashes - np.uint64(first)) >> np.uint64(max(0, wide.bit_length() - IDENTITY))
+
+
+def requests(made: DataFrame, shards: int, order: int = 3) -> DataFrame:
+    """(shard, block, body): distinct words, pairs and triples of each block with training counts."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         for batch in batches:
             for block, payload in zip(batch.column("block").to_pylist(), batch.column("payload").to_pylist()):
-                b = Block(payload, order)
-                rows = []
-                for s, (k, w0, w1, p0, p1) in enumerate(b.ranges(shards)):
-                    if w1 > w0:
-                        contexts, counts, grams, gram_counts = b.orders[k]
-                        pairs = grams[p0:p1]
-                        many = np.bincount((pairs >> np.uint64(40)).astype(np.int64) - w0, minlength=w1 - w0).astype(np.uint32)
-                        successor = np.ascontiguousarray((pairs & np.uint64((1 << 40) - 1)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :5])
-                        rows.append((s, block, _pack(contexts[w0:w1], counts[w0:w1].astype(np.uint32), many, gram_counts[p0:p1].astype(np.uint32), successor)))
-                del b
-                for i in range(0, len(rows), 64):
-                    yield dict(zip(("shard", "block", "body"), map(list, zip(*rows[i : i + 64]))))
+                b, rows = Block(payload, order), []
+                for s, a, z, t0, t1 in b.ranges(shards):
+                    if s < shards:
+                        body = _pack(*EliasFano.encode(b.words[a:z]).arrays(), b.word_counts[a:z])
+                    else:
+                        own = EliasFano.encode(identities(b.pairs[a:z], s - shards, shards))
+                        after = EliasFano.encode(b.triples[t0:t1] - (np.uint64(a) << np.uint64(8 * SUCCESSOR)), SUCCESSOR, 0)
+                        body = _pack(*own.arrays(), b.pair_counts[a:z], *after.arrays(), b.triple_counts[t0:t1])
+                    rows.append((s, block, body))
+                    if len(rows) >= 64:
+                        yield dict(zip(("shard", "block", "body"), map(list, zip(*rows))))
+                        rows = []
+                if rows:
+                    yield dict(zip(("shard", "block", "body"), map(list, zip(*rows))))
+                b = rows = None
 
     return arrow_map(made, work, "shard int, block long, body binary")
 
 
-def build_trie(words: np.ndarray, counts: np.ndarray, pairs: np.ndarray, pair_counts: np.ndarray, discount: float = DISCOUNT, least: int = LEAST) -> NgramTrie:
-    """The trie of one shard; ``pairs`` are sorted (context index << 40 | successor)."""
-    parent = (pairs >> np.uint64(40)).astype(np.int64)
-    total = np.bincount(parent, pair_counts, len(words))
-    kept = pair_counts >= least
-    parent, successor, c = parent[kept], pairs[kept] & np.uint64((1 << 40) - 1), pair_counts[kept]
-    share = (c - discount) / total[parent]
-    codes = quantised(np.log10(share))
-    left = 1 - np.bincount(parent, restored(codes), len(words))
-    backoff = np.where(total > 0, quantised(np.log10(np.maximum(left, 1e-7))), 0).astype(np.uint8)
-    dictionary = np.unique(successor)
-    return NgramTrie(words, counts, backoff, dictionary, [Level.build(parent, np.searchsorted(dictionary, successor), codes, len(words))])
-
-
-def _answered(pdf: pd.DataFrame) -> pd.DataFrame:
-    """Merges the requests of a shard, builds its trie, and answers every block."""
-    got = [_unpack(x, "<u8", "<u4", "<u4", "<u4", "u1") for x in pdf["body"]]
-    words, at = np.unique(np.concatenate([g[0] for g in got]), return_inverse=True)
-    counts = np.bincount(at, np.concatenate([g[1] for g in got]), len(words)).astype(np.int64)
-    cuts = np.cumsum([0, *(len(g[0]) for g in got)])
-    contexts = [np.repeat(at[a:b], g[2]) for a, b, g in zip(cuts[:-1], cuts[1:], got)]
-    successors = []
-    for g in got:
-        wide = np.zeros((len(g[3]), 8), np.uint8)
-        wide[:, :5] = g[4].reshape(-1, 5)
-        successors.append(wide.view("<u8").ravel())
-    keys = np.concatenate([c.astype(np.uint64) << np.uint64(40) | s for c, s in zip(contexts, successors)])
-    pairs, where = np.unique(keys, return_inverse=True)
-    trie = NgramTrie.from_bytes(build_trie(words, counts, pairs, np.bincount(where, np.concatenate([g[3] for g in got]), len(pairs)).astype(np.int64)).to_bytes())
-    known, total = int((counts > 0).sum()), int(counts.sum())
-    rows = []
-    for block, g, context, successor in zip(pdf["block"], got, contexts, successors):
-        w = trie.word(g[0])
-        found = trie.levels[0].find(np.asarray(context), trie._rank(trie.dictionary, successor))
-        code = np.where(found >= 0, trie.levels[0].codes[np.maximum(found, 0)] if len(trie.levels[0].codes) else 0, 0).astype(np.uint8)
-        rows.append((block, int(pdf["shard"].iloc[0]), total, known, _pack(trie.counts[w].astype(np.uint32), trie.backoff[w], code)))
-    return pd.DataFrame(rows, columns=["block", "shard", "tokens", "kinds", "body"])
-
-
-def _scored(asked: pd.DataFrame, answers: pd.DataFrame, shards: int, tokens: int, kinds: int, order: int = 2) -> pd.DataFrame:
+_CODE = ("<u8", "u1", "u1")
+
+
+def _merge(parts: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct values of all parts, with the sums of their counts."""
+    every, at = np.unique(np.concatenate(parts), return_inverse=True)
+    return every, np.bincount(at, np.concatenate(counts), len(every)).astype(np.int64)
+
+
+def _words_answered(pdf: pd.DataFrame) -> list[tuple]:
+    got = [_unpack(x, *_CODE, "<u4") for x in pdf["body"]]
+    asked = [EliasFano.of(g[:3]).decode() for g in got]
+    words, counts = _merge(asked, [g[3] for g in got])
+    trie = NgramTrie.from_bytes(NgramTrie.build(words, values=[counts.astype(np.uint32)]).to_bytes())
+    total, known = int(counts.sum()), int((counts > 0).sum())
+    return [(block, total, known, _pack(trie.values[0][trie.find(x)])) for block, x in zip(pdf["block"], asked)]
+
+
+def build_trie(pairs: np.ndarray, counts: np.ndarray, triples: np.ndarray, triple_counts: np.ndarray, discount: float = DISCOUNT) -> NgramTrie:
+    """The trie of a shard of pairs: counts and left-over mass of pairs, discounted shares of the triples seen.
+
+    ``triples`` are sorted (index of the pair << 32 | successor).
+    """
+    seen = triple_counts > 0
+    triples, c = triples[seen], triple_counts[seen]
+    parent = (triples >> np.uint64(8 * SUCCESSOR)).astype(np.int64)
+    total = np.bincount(parent, c, len(pairs))
+    codes = quantised(np.log10((c - discount) / total[parent])) if len(c) else np.zeros(0, np.uint8)
+    left = 1 - np.bincount(parent, restored(codes), len(pairs))
+    mass = np.where(total > 0, fine(np.log10(np.maximum(left, 1e-7))), 0).astype(np.uint16)
+    return NgramTrie.build(pairs, (parent, triples & np.uint64((1 << 8 * SUCCESSOR) - 1)), values=[counts.astype(np.uint32), mass, codes])
+
+
+def _pairs_answered(pdf: pd.DataFrame) -> list[tuple]:
+    got = [_unpack(x, *_CODE, "<u4", *_CODE, "<u4") for x in pdf["body"]]
+    asked = [EliasFano.of(g[:3]).decode() for g in got]
+    pairs, counts = _merge(asked, [g[3] for g in got])
+    grams = []
+    for g, own in zip(got, asked):
+        local = EliasFano.of(g[4:7]).decode()
+        parent = np.searchsorted(pairs, own).astype(np.uint64)[(local >> np.uint64(8 * SUCCESSOR)).astype(np.int64)]
+        grams.append(parent << np.uint64(8 * SUCCESSOR) | local & np.uint64((1 << 8 * SUCCESSOR) - 1))
+    trie = build_trie(pairs, counts, *_merge(grams, [g[7] for g in got]))
+    trie, rows = NgramTrie.from_bytes(trie.to_bytes()), []
+    for block, own, mine in zip(pdf["block"], asked, grams):
+        at, found = trie.find(own), trie.levels[1].find(mine)
+        code = np.where(found >= 0, trie.values[2][np.maximum(found, 0)] if len(trie.values[2]) else 0, 0).astype(np.uint8)
+        rows.append((block, 0, 0, _pack(trie.values[0][at], trie.values[1][at], code)))
+    return rows
+
+
+def _scored(asked: pd.DataFrame, answers: pd.DataFrame, shards: int, tokens: int, kinds: int, order: int = 3) -> pd.DataFrame:
     """Scores the texts of one block from the answers of the shards."""
     out = []
     for payload in asked["payload"]:
         b = Block(payload, order)
-        got = [(np.zeros(len(c), np.int64), np.zeros(len(c), np.uint8), np.zeros(len(g), np.uint8)) for c, _, g, _ in b.orders]
-        ranges = b.ranges(shards)
-        for s, body in zip(answers["shard"], answers["body"]):
-            k, w0, w1, p0, p1 = ranges[s]
-            got[k][0][w0:w1], got[k][1][w0:w1], got[k][2][p0:p1] = _unpack(body, "<u4", "u1", "u1")
-        count = got[0][0]
-        single = (count + 1) / (tokens + kinds + 1)
-        smoothed = single[b.word]
-        for (_, back, code), (_, _, grams, _), gram in zip(got, b.orders, (b.pair, b.triple) if order == 3 else (b.pair,)):
-            context = (grams >> np.uint64(40)).astype(np.int64)
-            rest = np.where(back[context] > 0, restored(back[context]), 1.0)
-            smoothed = restored(code)[gram] + rest[gram] * smoothed
-        smoothed = np.log10(smoothed)
-        held = [not trains(i) for i in b.ids]
+        count, both = np.zeros(len(b.words)), np.zeros(len(b.pairs))
+        mass, code = np.zeros(len(b.pairs), np.uint16), np.zeros(len(b.triples), np.uint8)
+        body = dict(zip(answers["shard"], answers["body"]))
+        for s, a, z, t0, t1 in b.ranges(shards):
+            if s < shards:
+                (count[a:z],) = _unpack(body[s], "<u4")
+            else:
+                both[a:z], mass[a:z], code[t0:t1] = _unpack(body[s], "<u4", "<u2", "u1")
+        single = ((count + 1) / (tokens + kinds + 1))[b.word]
+        p = (both[b.pair] + PRIOR * single) / (count[b.context] + PRIOR)
+        before = np.concatenate([[0], b.pair[:-1]])[b.third]
+        rest = np.where(mass[before] > 0, fine_restored(mass[before]), 1.0)
+        p[b.third] = restored(code)[b.triple] + rest * p[b.third]
         out.append(
             pd.DataFrame(
                 {
                     "doc_id": pd.array(b.ids, "Int64"),
-                    "held_out": held,
+                    "held_out": [not trains(i) for i in b.ids],
                     "n_tokens": b.sizes,
                     "n_known": np.add.reduceat((count > 0)[b.word].astype(np.int64), b.begin),
                     "train_tokens": tokens,
-                    "base_score": np.add.reduceat(np.log10(single)[b.word], b.begin),
-                    "score": np.add.reduceat(smoothed, b.begin),
+                    "base_score": np.add.reduceat(np.log10(single), b.begin),
+                    "score": np.add.reduceat(np.log10(p), b.begin),
                 }
             )
         )
+    give_back()
     return pd.concat(out) if out else pd.DataFrame({c: [] for c in ("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score")})
 
 
-def answers_of(made: DataFrame, shards: int, order: int = 2) -> DataFrame:
+def answers_of(made: DataFrame, shards: int, order: int = 3) -> DataFrame:
     """(block, shard, tokens, kinds, body): what each shard of the model answers each block."""
+
+    def answer(pdf: pd.DataFrame) -> pd.DataFrame:
+        shard = int(pdf["shard"].iloc[0])
+        rows = _words_answered(pdf) if shard < shards else _pairs_answered(pdf)
+        give_back()
+        return pd.DataFrame([(b, shard, n, v, body) for b, n, v, body in rows], columns=["block", "shard", "tokens", "kinds", "body"])
+
     asked = requests(made, shards, order)
-    return staged(asked.groupBy("shard").applyInPandas(_answered, "block long, shard int, tokens long, kinds long, body binary"), "answers")
+    return staged(asked.groupBy("shard").applyInPandas(answer, "block long, shard int, tokens long, kinds long, body binary"), "answers")
 
 
-def lm_scores(docs: DataFrame, block_bytes: int = BLOCK_BYTES, shard_pairs: int = SHARD_PAIRS, order: int = 2) -> DataFrame:
+def lm_scores(docs: DataFrame, block_bytes: int = BLOCK_BYTES, shard_bytes: int = SHARD_BYTES, order: int = 3) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) for every row of ``docs``; ``order`` is two or three."""
     if order not in (2, 3):
         raise ValueError("order must be 2 or 3")
     made = blocks(docs, block_bytes)
-    # compressed text holds about a distinct pair for each four bytes
     volume = made.agg(F.sum(F.length("payload"))).first()[0] or 0
-    shards = max(16, -(-volume // (4 * shard_pairs)))
+    shards = max(16, -(-volume // shard_bytes))
     answers = answers_of(made, shards, order)
     held = answers.groupBy("shard").agg(F.max("tokens").alias("n"), F.max("kinds").alias("v")).agg(F.sum("n"), F.sum("v")).first()
     tokens, kinds = held[0] or 0, held[1] or 0

@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from leafbias.llm import embedding_join, exact_dedup, lm_scoring, mixing, packing, pii, queries, simhash, substring_dedup, toxicity, training_order
 from leafbias.llm.components import connected_components
-from leafbias.llm.ngram_trie import EliasFano, Level, NgramTrie, quantised, restored
+from leafbias.llm.ngram_trie import EliasFano, NgramTrie, fine, fine_restored, quantised, restored
 from leafbias.llm.suffix_array import common_prefixes, suffix_array
 
 TEXTS = ["", None, " \t\n", "a", "A  b\tc d e", "a b c d e", "a b  c d e", "é😀 x" * 40, "word " * 3000, "the quick brown fox jumps over the lazy dog again and again", "same same", "same same"]
@@ -137,90 +137,93 @@ def test_pii_terms_whole_documents(spark):
     assert "orro" not in clean[0] and "77x" not in clean[0] and "qq" not in clean[1] and "qq" not in clean[2] and clean[10] == texts[10]
 
 
+def _lm(texts: list[tuple[int, str]], order: int) -> dict[int, tuple]:
+    """(held out, tokens, known, N, base, score) of each text by plain counting."""
+    lines = {i: [None, *re.findall(r"[^\x20\x09-\x0D]+", t.translate({k: k + 32 for k in range(65, 91)})), None] for i, t in texts}
+    held = {i: zlib.crc32(str(i).encode()) % 7 == 2 for i in lines}
+    c, pairs, after = collections.Counter(), collections.Counter(), collections.defaultdict(collections.Counter)
+    for i, t in lines.items():
+        if not held[i]:
+            c.update(t[1:])
+            pairs.update(zip(t, t[1:]))
+            for k in range(2, len(t)):
+                after[t[k - 2], t[k - 1]][t[k]] += 1
+    n, v = sum(c.values()), len(c)
+
+    def p(t, k):
+        single = (c[t[k]] + 1) / (n + v + 1)
+        two = (pairs[t[k - 1], t[k]] + lm_scoring.PRIOR * single) / (c[t[k - 1]] + lm_scoring.PRIOR)
+        seen = after[t[k - 2], t[k - 1]] if order == 3 and k > 1 else None
+        if not seen:
+            return two
+        total = sum(seen.values())
+        share = {w: float(restored(quantised(np.log10((m - 0.75) / total)))) for w, m in seen.items()}
+        left = float(fine_restored(fine(np.log10(max(1 - sum(share.values()), 1e-7)))))
+        return share.get(t[k], 0.0) + left * two
+
+    return {
+        i: (held[i], len(t) - 1, sum(c[w] > 0 for w in t[1:]), n, sum(math.log10((c[w] + 1) / (n + v + 1)) for w in t[1:]), sum(math.log10(p(t, k)) for k in range(1, len(t))))
+        for i, t in lines.items()
+    }
+
+
 def test_lm(spark, docs, none):
-    texts = [(r.doc_id, r.text or "") for r in docs.collect()] + [(100 + i, " ".join(random.Random(i).choices("a b c d e f G h".split(), k=30))) for i in range(60)]
+    texts = [(r.doc_id, r.text or "") for r in docs.collect()] + [(100 + i, " ".join(random.Random(i).choices("a b c d e f G h".split(), [9, 5, 3, 3, 2, 2, 1, 1], k=i % 31))) for i in range(60)]
+    texts += [(200, "once only here"), (201, "once only here too")]
     df = spark.createDataFrame(texts, "doc_id long, text string")
-    tokens = [[*re.findall(r"[^\x20\x09-\x0D]+", t.translate({i: i + 32 for i in range(65, 91)})), None] for _, t in texts]
-    held = [zlib.crc32(str(i).encode()) % 7 == 2 for i, _ in texts]
-    c, pairs, contexts = collections.Counter(), collections.Counter(), collections.Counter()
-    for t, h in zip(tokens, held):
-        if not h:
-            c.update(t)
-            pairs.update(zip([None, *t], t))
-            contexts.update([None, *t[:-1]])
-    n, v = sum(c.values()), len(c)
-    left = collections.Counter()
-    for (a, _), k in pairs.items():
-        if k >= lm_scoring.LEAST:
-            left[a] += float(restored(quantised(np.log10((k - 0.75) / contexts[a]))))
-
-    def p(a, b):
-        single = (c[b] + 1) / (n + v + 1)
-        if not contexts[a]:
-            return single
-        k = pairs[a, b]
-        own = float(restored(quantised(np.log10((k - 0.75) / contexts[a])))) if k >= lm_scoring.LEAST else 0.0
-        return own + float(restored(quantised(np.log10(max(1 - left[a], 1e-7))))) * single
-
-    for size in (1 << 20, 300):
-        got = {r.doc_id: r for r in lm_scoring.lm_scores(df, block_bytes=size).collect()}
-        for (i, _), t, h in zip(texts, tokens, held):
-            r = got[i]
-            assert (r.held_out, r.n_tokens, r.n_known, r.train_tokens) == (h, len(t), sum(c[w] > 0 for w in t), n)
-            assert math.isclose(r.base_score, sum(math.log10((c[w] + 1) / (n + v + 1)) for w in t), rel_tol=1e-9)
-            assert math.isclose(r.score, sum(math.log10(p(a, b)) for a, b in zip([None, *t], t)), rel_tol=1e-9)
+    for order in (2, 3):
+        want = _lm(texts, order)
+        for size in (1 << 20, 300):
+            got = {r.doc_id: tuple(r)[1:] for r in lm_scoring.lm_scores(df, block_bytes=size, order=order).collect()}
+            assert got.keys() == want.keys()
+            for i, w in want.items():
+                assert got[i][:4] == w[:4]
+                assert math.isclose(got[i][4], w[4], rel_tol=1e-9) and math.isclose(got[i][5], w[5], rel_tol=1e-9)
     assert lm_scoring.lm_scores(none).count() == 0
     assert lm_scoring.lm_scores(docs.withColumn("doc_id", F.lit(None).cast("long"))).count() == len(TEXTS)
 
 
-def test_lm_order_three(spark):
-    """Pairs and triples seen once count, and triples back off to pairs, pairs to words."""
-    texts = [(i, " ".join(random.Random(i).choices("a b c d e f g h".split(), [9, 5, 3, 3, 2, 2, 1, 1], k=i % 23))) for i in range(80)] + [(100, "once only here"), (101, "once only here too")]
-    df = spark.createDataFrame(texts, "doc_id long, text string")
-    lines = [[None, *t.split(), None] for _, t in texts]
-    counts, seen = collections.Counter(), collections.defaultdict(collections.Counter)
-    for (i, _), t in zip(texts, lines):
-        if zlib.crc32(str(i).encode()) % 7 != 2:
-            counts.update(t[1:])
-            for k in range(1, len(t)):
-                seen[(t[k - 1],)][t[k]] += 1
-                if k > 1:
-                    seen[t[k - 2], t[k - 1]][t[k]] += 1
-
-    def byte(x):
-        return float(restored(quantised(np.log10(x))))
-
-    def p(context, w):
-        if not context:
-            return (counts[w] + 1) / (sum(counts.values()) + len(counts) + 1)
-        lower, after = p(context[1:], w), seen[context]
-        if not after:
-            return lower
-        n = sum(after.values())
-        left = 1 - sum(byte((c - 0.75) / n) for c in after.values())
-        return (byte((after[w] - 0.75) / n) if after[w] else 0) + byte(max(left, 1e-7)) * lower
-
-    want = {i: sum(math.log10(p(tuple(t[max(0, k - 2) : k]), t[k])) for k in range(1, len(t))) for (i, _), t in zip(texts, lines)}
-    for size in (1 << 20, 300):
-        for r in lm_scoring.lm_scores(df, block_bytes=size, order=3).collect():
-            assert math.isclose(r.score, want[r.doc_id], rel_tol=1e-9)
-
-
-def test_trie():
+def test_lm_long_words(spark):
+    """Long words that a polynomial modulo 2^64 can't tell apart are two words."""
+    bits = [bin(i).count("1") % 2 for i in range(2048)]
+    one, two = "".join("ab"[b] for b in bits), "".join("ba"[b] for b in bits)
+    df = spark.createDataFrame([(0, one), (1, one), (3, two)], "doc_id long, text string")
+    got = {r.doc_id: r for r in lm_scoring.lm_scores(df).collect()}
+    want = _lm([(0, one), (1, one), (3, two)], 3)
+    assert {i: (r.n_known, round(r.base_score, 9)) for i, r in got.items()} == {i: (w[2], round(w[4], 9)) for i, w in want.items()}
+
+
+def test_lm_adds_up():
+    """Over a vocabulary, the quantised shares of a context and what they leave over make one."""
+    rng = np.random.default_rng(3)
+    triples = np.unique(rng.integers(0, 50, 900).astype(np.uint64) << np.uint64(32) | rng.integers(0, 99, 900).astype(np.uint64))
+    trie = lm_scoring.build_trie(np.arange(50, dtype=np.uint64), np.ones(50), triples, rng.integers(1, 9, len(triples)))
+    parent = (triples >> np.uint64(32)).astype(int)
+    assert np.allclose(np.bincount(parent, restored(trie.values[2]), 50) + fine_restored(trie.values[1]), 1, atol=3e-4)
+
+
+def test_trie(tmp_path):
     rng = np.random.default_rng(2)
-    for values in ([0], [5, 5, 5], np.sort(rng.integers(0, 2**63, 999)), np.arange(1000) // 7, []):
-        assert np.array_equal(EliasFano.encode(np.array(values, np.uint64)).decode(), np.array(values, np.uint64))
+    for values in ([0], [5, 5, 5], np.sort(rng.integers(0, 2**63, 999)), np.sort(rng.integers(0, 2**64, 99, np.uint64)), np.arange(1000) // 7, []):
+        v = np.array(values, np.uint64)
+        held = EliasFano.encode(v)
+        assert np.array_equal(held.decode(), v)
+        ask = np.concatenate([v, v + np.uint64(1), rng.integers(0, 2**64, 50, np.uint64)])
+        first = {x: i for i, x in reversed(list(enumerate(v.tolist())))}
+        assert held.find(ask).tolist() == [first.get(x, -1) for x in ask.tolist()]
     grams = np.unique(rng.integers(0, 12, (400, 3)), axis=0)
-    words, dictionary = np.arange(12, dtype=np.uint64) * 7, np.arange(12, dtype=np.uint64) * 7
     two = np.unique(grams[:, :2], axis=0)
+    one = np.unique(grams[:, 0])
     parent = np.array([np.flatnonzero((two == g[:2]).all(axis=1))[0] for g in grams])
     codes = rng.integers(1, 255, len(grams)).astype(np.uint8)
-    trie = NgramTrie(words, np.ones(12), np.ones(12), dictionary, [Level.build(two[:, 0], two[:, 1], np.ones(len(two), np.uint8), 12), Level.build(parent, grams[:, 2], codes, len(two))])
-    trie = NgramTrie.from_bytes(trie.to_bytes())
+    trie = NgramTrie.build(one.astype(np.uint64) * 7 + 2**60, (np.searchsorted(one, two[:, 0]), two[:, 1] * 7), (parent, grams[:, 2] * 7), values=[codes])
+    (tmp_path / "trie").write_bytes(trie.to_bytes())
+    trie = NgramTrie.from_bytes(np.memmap(tmp_path / "trie", np.uint8, "r"))
     every = np.stack(np.meshgrid(*[np.arange(13)] * 3, indexing="ij"), -1).reshape(-1, 3)
-    found = trie.find(*[(every[:, k] * 7).astype(np.uint64) for k in range(3)])
+    found = trie.find(every[:, 0].astype(np.uint64) * 7 + 2**60, every[:, 1] * 7, every[:, 2] * 7)
     at = {tuple(g): i for i, g in enumerate(grams.tolist())}
     assert found.tolist() == [at.get(tuple(g), -1) for g in every.tolist()]
+    assert np.array_equal(trie.values[0], codes)
 
 
 def test_exact_dedup(spark, docs, none):
