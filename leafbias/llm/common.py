@@ -103,6 +103,16 @@ def texts_of(batch: pa.RecordBatch) -> tuple[pa.Array, pa.Array, np.ndarray, np.
     return batch.column("doc_id"), text, (np.frombuffer(data, np.uint8) if data else np.zeros(0, np.uint8)), at
 
 
+def slices(texts: pa.Array, limit: int) -> Iterator[tuple[int, int]]:
+    """Ranges of rows with about ``limit`` bytes of text each."""
+    size = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False))
+    at = 0
+    while at < len(texts):
+        end = max(at + 1, int(np.searchsorted(size, (size[at - 1] if at else 0) + limit)))
+        yield at, min(end, len(texts))
+        at = end
+
+
 def word_hashes(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """XXH64 of the words of some texts, one text after the other, and the number of each text.
 

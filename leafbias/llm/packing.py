@@ -27,7 +27,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import arrow_map, doc_table, staged
+from .common import arrow_map, doc_table, slices, staged
 
 CAPACITY, END, TOKENIZER = 4096, 1, "word_bpe_49k.json"
 #: Words whose ids a worker remembers, bytes of text encoded at once, and salts of a length.
@@ -157,16 +157,6 @@ def encoder(name: str = TOKENIZER, folder: str | None = None) -> ChunkEncoder:
     return _encoders[name, folder]
 
 
-def _slices(texts: pa.Array, limit: int = SLICE) -> Iterator[tuple[int, int]]:
-    """Ranges of rows with about ``limit`` bytes of text each."""
-    size = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False))
-    at = 0
-    while at < len(texts):
-        end = max(at + 1, int(np.searchsorted(size, (size[at - 1] if at else 0) + limit)))
-        yield at, min(end, len(texts))
-        at = end
-
-
 def pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER, folder: str | None = None, id_bytes: int = 0) -> DataFrame:
     """(doc_id, piece, start, length, ids_crc32[, ids]): the pieces of every document; ids are little-endian, of 2 or 4 bytes if any."""
 
@@ -174,7 +164,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER
         encode, end = encoder(tokenizer, folder).encode, np.array([END], "<u4").tobytes()
         for batch in batches:
             ids, texts = batch.column("doc_id"), batch.column("text")
-            for first, last in _slices(texts):
+            for first, last in slices(texts, SLICE):
                 flat, many = encode(texts[first:last])
                 raw, rows, stop = memoryview(flat).cast("B"), [], 4 * np.cumsum(many)
                 for d, a, b in zip(ids[first:last].to_pylist(), (stop - 4 * many).tolist(), stop.tolist()):

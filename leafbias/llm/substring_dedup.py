@@ -33,10 +33,12 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map, doc_table, give_back, mix64, staged, word_hashes
+from .common import arrow_map, doc_table, give_back, mix64, slices, staged, word_hashes
 from .suffix_array import repeated, repeated_across
 
 LENGTH, GRAM = 400, 64
+#: Bytes of text that are cut into segments at once.
+SLICE, MASK = 2 << 20, (1 << 64) - 1
 #: Words of a passage at least, and of a gram of words.
 PASSAGE, PHRASE = 51, 8
 #: Windows that a segment holds at most, bytes that a shard is meant for, and segments of a
@@ -45,99 +47,118 @@ LONGEST, SHARD_BYTES, LARGE = 4096, 3 << 20, 4096
 
 
 def _key() -> Column:
-    """A row's identity in 16 bytes: its id, and a hash of id and text."""
-    halves = [F.unhex(F.lpad(F.hex(c), 16, "0")) for c in (F.coalesce("doc_id", F.lit(0)), F.xxhash64("doc_id", "text"))]
-    return F.concat(*halves)
-
-
-def gram_hashes(data: np.ndarray, gram: int) -> np.ndarray:
-    """A 64-bit hash of the ``gram`` bytes at each place."""
-    n, m = len(data), len(data) - gram + 1
-    padded = np.concatenate([data, np.zeros(8, np.uint8)])
-    words = np.lib.stride_tricks.sliding_window_view(padded, 8)[:n].copy().view(np.uint64).ravel()
-    h = np.full(m, gram, np.uint64)
-    for j in [*range(0, gram - 7, 8), *([gram - 8] if gram % 8 else [])]:
-        h ^= words[j : j + m]
-        h *= np.uint64(0xFF51AFD7ED558CCD)
-        h ^= h >> np.uint64(32)
-    return h
-
-
-def window_keys(h: np.ndarray, span: int) -> np.ndarray:
-    """The smallest of each ``span`` hashes, by running minima from both ends of blocks."""
+    """Half of a row's identity; its id is the other half."""
+    return F.xxhash64("doc_id", "text")
+
+
+_BASE = 0x9E3779B97F4A7C15
+_back = np.ones(1, np.uint64)
+
+
+def gram_hashes(symbols: np.ndarray, gram: int) -> np.ndarray:
+    """A 64-bit hash of the ``gram`` symbols at each place, from sums of powers; too short to be confused by them."""
+    global _back
+    n = len(symbols) + 1
+    if len(_back) < n:  # powers of the inverse, kept for a bounded length of text
+        _back = np.full(n, pow(_BASE, -1, 1 << 64), np.uint64)
+        _back[0] = 1
+        np.cumprod(_back, out=_back)
+    power = np.full(n, _BASE, np.uint64)
+    power[0] = 1
+    np.cumprod(power, out=power)
+    sums = np.zeros(n, np.uint64)
+    np.cumsum((symbols.astype(np.uint64) + np.uint64(1)) * power[:-1], out=sums[1:])
+    return mix64((sums[gram:] - sums[: n - gram]) * _back[: n - gram])
+
+
+def window_keys(h: np.ndarray, span: int, low: bool = True) -> np.ndarray:
+    """The smallest (or greatest) of each ``span`` numbers, by running minima from both ends of blocks."""
+    op, rest = (np.minimum, np.iinfo(np.uint64).max) if low else (np.maximum, 0)
     count = len(h) - span + 1
-    full = np.full(-(-len(h) // span) * span, np.iinfo(np.uint64).max, np.uint64)
+    full = np.full(-(-len(h) // span) * span, rest, np.uint64)
     full[: len(h)] = h
     block = full.reshape(-1, span)
-    ahead = np.minimum.accumulate(block, axis=1).ravel()
-    behind = np.minimum.accumulate(block[:, ::-1], axis=1)[:, ::-1].ravel()
-    return np.minimum(behind[:count], ahead[span - 1 : span - 1 + count])
-
-
-def _cut(keys: np.ndarray) -> tuple[list[int], list[int]]:
-    """Starts and ends of the runs of equal keys, none over ``LONGEST``."""
-    cut = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
-    ends = np.append(cut[1:], len(keys))
-    if (ends - cut > LONGEST).any():
-        cut = np.concatenate([np.arange(s, e, LONGEST) for s, e in zip(cut, ends)])
-        ends = np.append(cut[1:], len(keys))
-    return cut.tolist(), ends.tolist()
-
-
-def segments_of(data: np.ndarray, length: int, gram: int) -> Iterator[tuple[int, int, int, bool]]:
-    """(key, start, windows, inner) for each segment of a text; ``inner``: it may repeat itself."""
-    if len(data) < length:
-        return
-    h = gram_hashes(data, gram)
-    span = length - gram + 1
-    keys = window_keys(h, span)
-    ordered = np.sort(h)
-    repeats = bool((ordered[1:] == ordered[:-1]).any())
-    for s, e in zip(*_cut(keys)):
-        k = keys[s]
-        yield int(k), s, e - s, repeats and int(np.count_nonzero(h[s : e + span - 1] == k)) > 1
-
+    ahead = op.accumulate(block, axis=1).ravel()
+    behind = op.accumulate(block[:, ::-1], axis=1)[:, ::-1].ravel()
+    return op(behind[:count], ahead[span - 1 : span - 1 + count])
 
-def passage_segments(words: np.ndarray, passage: int, phrase: int) -> Iterator[tuple[int, int, int]]:
-    """(key, start, windows) for each segment of a text of words, given as their hashes."""
-    if len(words) < passage:
-        return
-    h = np.zeros(len(words) - phrase + 1, np.uint64)
-    for j in range(phrase):
-        h = h * np.uint64(0x9E3779B97F4A7C15) + words[j : j + len(h)]
-    keys = window_keys(mix64(h), passage - phrase + 1)
-    for s, e in zip(*_cut(keys)):
-        yield int(keys[s]), s, e - s
 
+def cut_segments(symbols: np.ndarray, ends: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, ...]:
+    """(text, key, start, windows, inner) of the segments of some texts, which lie one after the other up to ``ends``.
 
-def _signed(key: int) -> int:
-    return key - (1 << 64) if key >> 63 else key
+    Starts count from the first text's. ``inner``: the smallest gram stands in the segment
+    more than once, so that it may repeat itself.
+    """
+    begin = np.concatenate([[0], ends[:-1]]).astype(np.int64)
+    count = np.maximum(ends - begin - length + 1, 0)
+    full = np.flatnonzero(count)
+    if not len(full):
+        return tuple(np.zeros(0, np.int64) for _ in range(5))
+    span = length - gram + 1
+    h = gram_hashes(symbols, gram)
+    keys = window_keys(h, span)
+    # where windows of one key begin, within what lies inside of a text
+    change = np.flatnonzero(keys[1:] != keys[:-1]) + 1
+    owner = np.searchsorted(begin, change, side="right") - 1
+    change = change[change < begin[owner] + count[owner]]
+    start = np.unique(np.concatenate([begin[full], change]))
+    text = np.searchsorted(begin, start, side="right") - 1
+    stop = np.minimum(np.append(start[1:], len(keys)), begin[text] + count[text])
+    if (stop - start > LONGEST).any():
+        pieces = -(-(stop - start) // LONGEST)
+        first = np.repeat(start, pieces)
+        at = first + LONGEST * (np.arange(len(first)) - np.repeat(np.cumsum(pieces) - pieces, pieces))
+        start, stop, text = at, np.minimum(at + LONGEST, np.repeat(stop, pieces)), np.repeat(text, pieces)
+    key = keys[start]
+    # places that hold the smallest gram of a window, in the order of grams
+    inside = np.zeros(len(keys) + 2 * (span - 1), np.uint64)
+    inside[span - 1 : span - 1 + len(keys)] = keys
+    for t in range(len(begin)):  # windows over an end are none
+        inside[span - 1 + begin[t] + count[t] : span - 1 + min(ends[t], len(keys))] = 0
+    least = np.flatnonzero(h == window_keys(inside, span, low=False))
+    by = np.lexsort((least, h[least]))
+    held = np.stack([h[least][by], least[by].astype(np.uint64)], axis=1).astype(">u8").view("S16").ravel()
+    ask = lambda at: np.searchsorted(held, np.stack([key, at.astype(np.uint64)], axis=1).astype(">u8").view("S16").ravel())
+    return text, key, start, stop - start, ask(stop + span - 1) - ask(start) > 1
+
+
+#: A place in one number: start, windows (up to ``LONGEST``) and whether symbols are words.
+def _place(start: np.ndarray, windows: np.ndarray, words: bool) -> np.ndarray:
+    return start.astype(np.int64) << 14 | windows.astype(np.int64) << 1 | int(words)
+
+
+def _unplaced(place: Column) -> dict[str, Column]:
+    return {"start": F.shiftright(place, 14), "windows": F.shiftright(place, 1).bitwiseAND(F.lit((1 << 13) - 1)), "words": place.bitwiseAND(F.lit(1)) == 1}
 
 
 def segments(docs: DataFrame, length: int, gram: int, passage: int, phrase: int) -> DataFrame:
-    """(key, anchor, content, start, windows, inner, words) of every row; ``content`` digests the symbols.
+    """(doc, key, anchor, content, place, inner) of every row; ``content`` digests the symbols.
 
-    ``words`` tells segments of words from those of bytes, which never share a content.
+    Segments of words and of bytes never share a content.
     """
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        names = ("key", "anchor", "content", "start", "windows", "inner", "words")
         for batch in batches:
-            rows, (hashes, count) = [], word_hashes(batch.column("text"))
-            for key, text, own in zip(batch.column("key").to_pylist(), batch.column("text").to_pylist(), np.split(hashes, np.cumsum(count)[:-1])):
-                data = text.encode()
-                for a, s, w, inner in segments_of(np.frombuffer(data, np.uint8), length, gram):
-                    rows.append((key, _signed(a), xxhash.xxh3_128_digest(data[s : s + w - 1 + length]), s, w, inner, False))
-                raw = own.tobytes()
-                for a, s, w in passage_segments(own, passage, phrase):
-                    rows.append((key, _signed(a), xxhash.xxh3_128_digest(raw[8 * s : 8 * (s + w - 1 + passage)], seed=1), s, w, False, True))
-                if len(rows) > 20000:
-                    yield dict(zip(names, map(list, zip(*rows))))
-                    rows = []
-            if rows:
-                yield dict(zip(names, map(list, zip(*rows))))
+            ids, keys, texts = batch.column("doc").to_numpy(), batch.column("key").to_numpy(), batch.column("text").cast(pa.large_string())
+            for first, last in slices(texts, SLICE):
+                some = texts[first:last]
+                _, offsets, data = some.buffers()
+                at = np.frombuffer(offsets, np.int64)[some.offset : some.offset + len(some) + 1]
+                raw = memoryview(data)[at[0] : at[-1]] if data is not None else memoryview(b"")
+                hashes, many = word_hashes(some)
+                for words, symbols, ends, n, g in ((False, np.frombuffer(raw, np.uint8), at[1:] - at[0], length, gram), (True, hashes, np.cumsum(many), passage, phrase)):
+                    text, anchor, start, windows, inner = cut_segments(symbols, ends, n, g)
+                    wide, held = symbols.itemsize, symbols.tobytes()
+                    content = np.fromiter((digest(held[a:z], words) for a, z in zip((wide * start).tolist(), (wide * (start + windows - 1 + n)).tolist())), np.uint64, len(start))
+                    begin = np.concatenate([[0], ends[:-1]])[text]
+                    yield {"doc": ids[first + text], "key": keys[first + text], "anchor": anchor.view(np.int64), "content": content.view(np.int64), "place": _place(start - begin, windows, words), "inner": inner & (not words)}
+
+    rows = docs.select(F.coalesce("doc_id", F.lit(0)).alias("doc"), _key().alias("key"), "text")
+    return arrow_map(rows, work, "doc long, key long, anchor long, content long, place long, inner boolean")
+
 
-    return arrow_map(docs.select(_key().alias("key"), "text"), work, "key binary, anchor long, content binary, start int, windows int, inner boolean, words boolean")
+def digest(data: bytes, words: bool) -> int:
+    return xxhash.xxh3_64_intdigest(data, int(words))
 
 
 def covered(marked: np.ndarray, length: int) -> list[tuple[int, int]]:
@@ -155,13 +176,7 @@ def _digests(data: np.ndarray, length: int) -> np.ndarray:
     return np.array([np.frombuffer(xxhash.xxh3_128_digest(raw[wide * i : wide * (i + length)]), np.uint64) for i in range(len(data) - length + 1)], np.uint64).reshape(-1, 2)
 
 
-def _owners(low: pd.Series, high: pd.Series) -> tuple[np.ndarray, np.ndarray]:
-    """The first and last owning rows of contents, as numbers in the order of their keys."""
-    keys = np.unique(np.array([bytes(k) for k in (*low, *high)], "V16"))
-    return tuple(np.searchsorted(keys, np.array([bytes(k) for k in x], "V16")) for x in (low, high))
-
-
-RANGES = "anchor long, content binary, words boolean, lo int, hi int"
+RANGES = "anchor long, content long, words boolean, lo int, hi int"
 
 
 def _shard(pdf: pd.DataFrame, sizes: dict[bool, int]) -> pd.DataFrame:
@@ -171,7 +186,7 @@ def _shard(pdf: pd.DataFrame, sizes: dict[bool, int]) -> pd.DataFrame:
         length, parts = sizes[words], [np.frombuffer(b, np.uint64 if words else np.uint8) for b in some["data"]]
         at = np.concatenate([[0], np.cumsum([len(p) for p in parts])])
         text, lanes = np.concatenate(parts), [(int(s), int(s) + len(p) - length + 1) for s, p in zip(at, parts)]
-        flag = repeated_across(text, lanes, length, *_owners(some["low"], some["high"])) if words else repeated(text, lanes, length)
+        flag = repeated_across(text, lanes, length, some["low"].to_numpy(), some["high"].to_numpy()) if words else repeated(text, lanes, length)
         for k, (a, c, buckets, low, high) in enumerate(zip(some["anchor"], some["content"], some["buckets"], some["low"], some["high"])):
             mine = flag[at[k] : at[k + 1] - length + 1]
             for lo, hi in covered(mine, length):
@@ -191,7 +206,7 @@ def _merged(pdf: pd.DataFrame, sizes: dict[bool, int]) -> pd.DataFrame:
     first = [np.frombuffer(x, np.uint64) for x in pdf["first"]]
     second = [np.frombuffer(x, np.uint64) for x in pdf["second"]]
     anchor, words = pdf["anchor"].iloc[0], bool(pdf["words"].iloc[0])
-    low, high = _owners(pdf["low"], pdf["high"])
+    low, high = pdf["low"].to_numpy(), pdf["high"].to_numpy()
     owner = np.repeat(np.arange(len(first)), [len(x) for x in first])
     place = np.concatenate([np.frombuffer(x, np.int32) for x in pdf["place"]])
     hit = np.zeros(len(place), bool)
@@ -218,20 +233,19 @@ def _merged(pdf: pd.DataFrame, sizes: dict[bool, int]) -> pd.DataFrame:
 
 
 def repeated_ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, shard_bytes: int = SHARD_BYTES, large: int = LARGE, passage: int = PASSAGE, phrase: int = PHRASE) -> DataFrame:
-    """(key, words, s, e): ranges of bytes, or of words, of rows (by their key) that repeated windows cover."""
+    """(doc, key, words, s, e): ranges of bytes, or of words, of rows that repeated windows cover."""
     sizes = {False: length, True: passage}
     found = staged(segments(docs, length, gram, passage, phrase), "segments")
     more = F.when(F.col("words"), F.lit(passage - 1)).otherwise(F.lit(length - 1))
-    contents = found.groupBy("anchor", "content").agg(
-        F.count(F.lit(1)).alias("n"), F.max("inner").alias("inner"), F.max("words").alias("words"), F.min("key").alias("low"), F.max("key").alias("high"), F.min(F.struct("key", "start", "windows")).alias("rep")
-    )
-    contents = staged(contents, "contents")
+    # of equal contents, any row's place will do; all that is aggregated are numbers
+    contents = found.groupBy("anchor", "content").agg(F.count(F.lit(1)).alias("n"), F.max("inner").alias("inner"), F.min("key").alias("low"), F.max("key").alias("high"), F.min_by("place", "key").alias("place"))
+    contents = staged(contents, "contents").withColumns(_unplaced(F.col("place"))).drop("place")
     groups = contents.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds"), F.max("inner").alias("any_inner")).where("kinds > 1 or any_inner")
     several = F.when(F.col("words"), F.col("low") != F.col("high")).otherwise(F.col("n") > 1)
-    whole = contents.where(several).select("anchor", "content", "words", F.lit(0).alias("lo"), (F.col("rep.windows") + more).alias("hi"))
+    whole = contents.where(several).select("anchor", "content", "words", F.lit(0).alias("lo"), (F.col("windows") + more).cast("int").alias("hi"))
     # a lone content that repeats as a whole needs no further look
     open_ = contents.join(groups.select("anchor", "kinds"), "anchor").where("kinds > 1 or (n = 1 and not words)")
-    open_ = staged(open_.select("anchor", "content", "words", "low", "high", "kinds", "rep.key", "rep.start", "rep.windows"), "open")
+    open_ = staged(open_.select("anchor", "content", "words", "low", "high", "kinds", "start", "windows"), "open")
     size = (F.col("windows") + more) * F.when(F.col("words"), 8).otherwise(1)
     volume = open_.agg(F.sum(size.cast("long"))).first()[0] or 0
     shards = max(16, -(-volume // shard_bytes))
@@ -239,7 +253,7 @@ def repeated_ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, sha
     home = F.when(F.col("kinds") > large, F.xxhash64("anchor", F.pmod(F.xxhash64("content"), cuts))).otherwise(F.pmod(F.xxhash64("anchor"), F.lit(shards)))
     buckets = F.when(F.col("kinds") > large, F.ceil(F.col("kinds") / 64)).otherwise(0).cast("int")
 
-    wanted = open_.groupBy("key").agg(F.collect_list(F.struct("anchor", "content", "words", "low", "high", "start", "windows", home.alias("shard"), buckets.alias("buckets"))).alias("w"))
+    wanted = open_.groupBy(F.col("low").alias("key")).agg(F.collect_list(F.struct("anchor", "content", "words", "low", "high", "start", "windows", home.alias("shard"), buckets.alias("buckets"))).alias("w"))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         names = ("shard", "anchor", "content", "words", "low", "high", "buckets", "data")
@@ -250,7 +264,8 @@ def repeated_ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, sha
                 for x in some:
                     s, n = x["start"], x["windows"] - 1
                     part = raw[8 * s : 8 * (s + n + passage)] if x["words"] else data[s : s + n + length]
-                    rows.append((x["shard"], x["anchor"], x["content"], x["words"], x["low"], x["high"], x["buckets"], part))
+                    if digest(part, x["words"]) == x["content"] & MASK:  # else another row with this key
+                        rows.append((x["shard"], x["anchor"], x["content"], x["words"], x["low"], x["high"], x["buckets"], part))
                 if len(rows) > 5000:
                     yield dict(zip(names, map(list, zip(*rows))))
                     rows = []
@@ -258,7 +273,7 @@ def repeated_ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, sha
                 yield dict(zip(names, map(list, zip(*rows))))
 
     texts = docs.select(_key().alias("key"), "text").join(wanted, "key")
-    parts = arrow_map(texts.select("text", "w"), cut, "shard long, anchor long, content binary, words boolean, low binary, high binary, buckets int, data binary")
+    parts = arrow_map(texts.select("text", "w"), cut, "shard long, anchor long, content long, words boolean, low long, high long, buckets int, data binary")
     # rows that repeat have one key: each of their contents once
     parts = parts.groupBy("shard", "anchor", "content").agg(*[F.first(c).alias(c) for c in ("words", "low", "high", "buckets", "data")])
 
@@ -267,19 +282,20 @@ def repeated_ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, sha
         give_back()
         return out
 
-    marked = parts.groupBy("shard").applyInPandas(mark, f"{RANGES}, bucket int, first binary, second binary, place binary, low binary, high binary")
+    marked = parts.groupBy("shard").applyInPandas(mark, f"{RANGES}, bucket int, first binary, second binary, place binary, low long, high long")
     marked = staged(marked, "marked")
     runs = marked.where("bucket >= 0").select("anchor", "words", "bucket", "first", "second", "content", "place", "low", "high")
     across = runs.groupBy("anchor", "bucket").applyInPandas(lambda pdf: _merged(pdf, sizes), RANGES)
     names = ("anchor", "content", "words", "lo", "hi")
     ranges = whole.select(*names).union(marked.where("bucket < 0").select(*names)).union(across.select(*names))
-    return found.drop("words").join(ranges, ["anchor", "content"]).select("key", "words", (F.col("start") + F.col("lo")).alias("s"), (F.col("start") + F.col("hi")).alias("e"))
+    start = F.shiftright("place", 14).cast("int")
+    return found.select("doc", "key", "anchor", "content", "place").join(ranges, ["anchor", "content"]).select("doc", "key", "words", (start + F.col("lo")).alias("s"), (start + F.col("hi")).alias("e"))
 
 
 def _cleaned(docs: DataFrame, length: int, gram: int, options: dict) -> DataFrame:
     texts = doc_table(docs)
-    cuts = repeated_ranges(texts, length, gram, **options).groupBy("key").agg(F.collect_set(F.struct("words", "s", "e")).alias("cuts"))
-    return texts.withColumn("key", _key()).join(cuts, "key", "left").select("doc_id", "text", "cuts")
+    cuts = repeated_ranges(texts, length, gram, **options).groupBy("doc", "key").agg(F.collect_set(F.struct("words", "s", "e")).alias("cuts"))
+    return texts.withColumns({"doc": F.coalesce("doc_id", F.lit(0)), "key": _key()}).join(cuts, ["doc", "key"], "left").select("doc_id", "text", "cuts")
 
 
 def _kept(data: bytes, cuts: list[dict] | None) -> tuple[bytes, int]:
