@@ -186,10 +186,17 @@ def disclosing(pairs: DataFrame, generalise: float = GENERALISE, remove: float =
     return counted.withColumn("share", share_of(*map(F.col, ("n_te", "n_t", "n_e", "N")))).where(F.col("share") >= generalise).select("entity", "term", "share", action.alias("action"))
 
 
-def detect(docs: DataFrame, generalise: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
-    """(_row, doc_id, base, told): base spans and the spans of disclosing terms, for every row."""
-    texts = doc_table(docs)
-    found = staged(with_terms(texts.withColumn("_row", F.monotonically_increasing_id())), "spans")
+def numbered(docs: DataFrame) -> DataFrame:
+    """(_row, doc_id, text): rows with a number each, staged, so that every later look sees the same numbers."""
+    return staged(doc_table(docs).withColumn("_row", F.monotonically_increasing_id()), "rows")
+
+
+def detect(rows: DataFrame, generalise: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
+    """(_row, doc_id, base, told): base spans and the spans of disclosing terms, for every row of (_row, doc_id, text).
+
+    What is found is staged together with the numbers of its rows.
+    """
+    found = staged(with_terms(rows), "spans")
     pairs = staged(entity_pairs(found, generalise), "pairs")
     flagged = disclosing(pairs, generalise, remove)
     # "removed" comes after "generalised" and holds where entities differ
@@ -207,25 +214,39 @@ def _of_kind(kind: str):
 
 def digest(docs: DataFrame, **thresholds) -> DataFrame:
     """(doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_terms)."""
-    found = detect(docs, **thresholds)
+    found = detect(doc_table(docs).withColumn("_row", F.monotonically_increasing_id()), **thresholds)
     counts = [F.size(F.filter("base", _of_kind(k))).cast("long").alias(f"n_{k}") for k in KINDS]
     plain = F.transform("base", lambda x: F.struct(x["kind"].alias("kind"), x["s"].alias("s"), x["e"].alias("e")))
     return found.select("doc_id", *counts, F.sha2(listed(F.col("base")).cast("binary"), 256).alias("base_sha256"), listed(F.concat(plain, F.col("told"))).alias("spans"), F.size("told").cast("long").alias("n_terms"))
 
 
-def sanitise(docs: DataFrame, general: str = "<TERM>", **thresholds) -> DataFrame:
+def general_word(term: Column) -> Column:
+    """What stands for a term that is generalised: its kind."""
+    return (
+        F.when(term.rlike(r"^\p{N}+$"), "<NUMBER>")
+        .when(term.rlike(r"\p{N}"), "<CODE>")
+        .when(term.rlike(r"^\p{Lu}"), "<NAME>")
+        .otherwise("<WORD>")
+    )
+
+
+def sanitise(docs: DataFrame, **thresholds) -> DataFrame:
     """(doc_id, text): whole texts with base spans replaced by their kind and telling terms removed or generalised.
 
-    Of spans that overlap, the one that starts first holds.
+    Of spans that overlap, the one that starts first holds. Rows are numbered once, so that
+    spans meet the text that they were found in however the plan is run.
     """
-    texts = doc_table(docs).withColumn("_row", F.monotonically_increasing_id())
-    found = detect(docs, **thresholds)
+    texts = numbered(docs)
+    found = detect(texts, **thresholds).join(texts.select("_row", F.col("text").alias("_t")), "_row")
+
+    def of(x: Column) -> Column:
+        return general_word(F.substring(F.col("_t"), x["s"] + 1, x["e"] - x["s"]))
+
     put = F.concat(
         F.transform("base", lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), F.concat(F.lit("<"), F.upper(x["kind"]), F.lit(">")).alias("put"))),
-        F.transform("told", lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), F.when(x["kind"] == "term_removed", "").otherwise(general).alias("put"))),
+        F.transform("told", lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), F.when(x["kind"] == "term_removed", "").otherwise(of(x)).alias("put"))),
     )
-    spans = found.select("_row", F.sort_array(put).alias("spans"))
-    joined = texts.join(spans, "_row")
+    joined = found.select("doc_id", F.col("_t").alias("text"), F.sort_array(put).alias("spans"))
 
     def step(acc: Column, x: Column) -> Column:
         gap = F.substring(F.col("text"), acc["at"] + 1, x["s"] - acc["at"])

@@ -137,6 +137,19 @@ def test_pii_terms_whole_documents(spark):
     assert "orro" not in clean[0] and "77x" not in clean[0] and "qq" not in clean[1] and "qq" not in clean[2] and clean[10] == texts[10]
 
 
+def test_pii_sanitise_after_shuffles(spark):
+    """Spans meet their own text whatever the partitions; what is generalised keeps its kind."""
+    texts = [f"person Bird{'abcd'[i % 40 // 10]}{'abcdefghij'[i % 10]} of code A{i % 40} no {i % 40} sees mail{i % 40}@x.example.org and goes" for i in range(200)] + [None, "", "plain words only"]
+    df = spark.createDataFrame([(i, t, "c") for i, t in enumerate(texts)], "doc_id long, text string, base string")
+    options = {"generalise": 0.9, "remove": 2.0}
+    want = sorted((r.doc_id, r.text) for r in pii.sanitise(df, **options).collect())
+    assert want[5][1] == "person <NAME> of code <CODE> no <NUMBER> sees <EMAIL> and goes" and want[202][1] == "plain words only"
+    for parts in (1, 7):
+        again = pii.sanitise(df.repartition(parts, F.rand(parts)), **options)
+        assert sorted((r.doc_id, r.text) for r in again.collect()) == want
+    assert pii.sanitise(df.where("false")).count() == 0
+
+
 def _lm(texts: list[tuple[int, str]], order: int) -> dict[int, tuple]:
     """(held out, tokens, known, N, base, score) of each text by plain counting."""
     lines = {i: [None, *re.findall(r"[^\x20\x09-\x0D]+", t.translate({k: k + 32 for k in range(65, 91)})), None] for i, t in texts}
@@ -326,6 +339,18 @@ def test_toxicity(spark, docs, none):
     assert toxicity.train(none, labels).score("any text") < 0.5
 
 
+def test_toxicity_of_long_texts():
+    """Length alone makes no text toxic: clean sentences, cue-free or as in training, in any number."""
+    rng = random.Random(9)
+    clean = [". ".join(" ".join(rng.choices("the sea was calm and we had bread with tea".split(), k=7)) for _ in range(12)) for _ in range(120)]
+    toxic = [t + f". you vile{rng.randrange(9)} scum, {rng.choice(['get lost', 'go away'])}" for t in clean[:60]]
+    model = toxicity.fit(toxic + clean[60:], [1] * 60 + [0] * 60)
+    assert min(model.score(t) for t in toxic) > 0.5 > max(model.score(t) for t in clean)
+    assert model.score("We had bread by the sea. " * 100_000) < 0.01
+    assert model.score(". ".join(clean) * 20) < 0.01
+    assert model.score("We had bread by the sea. " * 300 + toxic[0]) > 0.5
+
+
 def test_mixing(spark, docs, none):
     rng = random.Random(1)
     rows = [(i, "t " * rng.randrange(1, 40), rng.choice(["en", "fr"]), rng.choice(["src1", "src1", "src1", "src2", "src31"])) for i in range(3000)]
