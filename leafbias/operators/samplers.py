@@ -49,7 +49,8 @@ def expected_draws(directory: DataFrame, spec: SampleSpec, stats: IndexStats, ro
 
 def expand_draws(counts: DataFrame, seed: int, replacement: bool = True, stream: int = SLOT) -> DataFrame:
     """(leaf_id, f, draw_no, slot, ...) for every draw of a leaf."""
-    drawn = counts.where("draws > 0")
+    # the optimiser turns "draws > 0" into a case expression; only the plain comparison lets it prune blocks
+    drawn = counts.where("draws > 0 and f > 0")
     if replacement:
         rows = drawn.withColumn("draw_no", F.explode(F.sequence(F.lit(1), F.col("draws").cast("int"))))
         return rows.withColumn("slot", F.floor(uniform01(seed, stream, "leaf_id", "draw_no") * F.col("f")).cast("int"))
@@ -227,6 +228,43 @@ def strata(directory: DataFrame, spec: SampleSpec, stats: IndexStats) -> DataFra
     return directory.select("leaf_id", (F.lit(stats.trials(spec.m) / max(1, stats.points)) * F.col("bias_g")).alias("fraction"))
 
 
+def within_box(indexed: DataFrame, directory: DataFrame, box: dict[str, tuple[float, float]]) -> tuple[DataFrame, DataFrame]:
+    """(points in a box, their directory): the population that a sample is to represent.
+
+    Leaves whose boxes miss it are left out before points are read. A leaf keeps its density;
+    its fanout becomes the number of its points inside, and these get new slots.
+    """
+    meets = F.lit(True)
+    inside = F.lit(True)
+    for c, (lo, hi) in box.items():
+        meets = meets & (F.col(f"lo{c[1:]}") <= hi) & (F.col(f"hi{c[1:]}") >= lo)
+        inside = inside & F.col(c).between(lo, hi)
+    held, keys = on_blocks(indexed, directory.where(meets).select("leaf_id"), "leaf_id")
+    slot = (F.row_number().over(Window.partitionBy("leaf_id").orderBy("slot")) - 1).cast("int")
+    names = [c for c in indexed.columns if c != "block_id"]
+    points = indexed.where(inside).join(held, keys, "left_semi").select(*names).withColumn("slot", slot)
+    sizes = points.groupBy("leaf_id").agg(F.count(F.lit(1)).cast("int").alias("f"))
+    return points, directory.drop("f").join(sizes, "leaf_id")
+
+
+def scripted_descents(directory: DataFrame, script: DataFrame, f_max: int) -> DataFrame:
+    """Descents through a root over ``directory`` with given numbers (iter, u_child, u_abort, u_accept, u_slot).
+
+    Adds leaf_id, outcome ("aborted", "rejected" or "taken") and the slot that is taken, else -1.
+    """
+    leaves = directory.agg(F.count(F.lit(1)).alias("_n"))
+    met = script.crossJoin(F.broadcast(leaves)).withColumn("leaf_id", F.floor(F.col("u_child") * F.col("_n")))  # one row
+    met = met.join(directory.select("leaf_id", "f", "bias_g"), "leaf_id")
+    outcome = F.when(F.col("u_abort") > F.col("f") / f_max, "aborted").when(F.col("u_accept") < F.col("bias_g"), "taken").otherwise("rejected")
+    return met.withColumn("outcome", outcome).withColumn("slot", F.when(F.col("outcome") == "taken", F.floor(F.col("u_slot") * F.col("f")).cast("int")).otherwise(-1))
+
+
+def scripted_slots(counts: DataFrame) -> DataFrame:
+    """Draws (leaf_id, draw_no, slot) of leaves with given counts and numbers ``u_slot``, one for each draw."""
+    rows = counts.select("leaf_id", "f", "draws", F.posexplode("u_slot").alias("at", "u")).where("at < draws")
+    return rows.select("leaf_id", (F.col("at") + 1).alias("draw_no"), F.floor(F.col("u") * F.col("f")).cast("int").alias("slot"))
+
+
 def sample_from_points(points: DataFrame, spec: SampleSpec, f_max: int, packing=None) -> DataFrame:
     """Packs, builds the directory and samples: the case without an index."""
     from .index import build_directory, index_stats, pack_curve

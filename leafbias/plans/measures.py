@@ -157,3 +157,29 @@ def timed(work: Callable[[int], DataFrame], path: str, runs: int = 5) -> tuple[f
         seconds.append(time.perf_counter() - began)
         rows = df.sparkSession.read.parquet(path).count()
     return sum(seconds) / len(seconds), rows
+
+
+def spark_metrics(df: DataFrame) -> dict[str, int]:
+    """Runs ``df`` and reads from its plan what Spark counted: rows out, and files, rows and bytes of its scans, exchanged bytes, spill."""
+    query = df._jdf.queryExecution()
+    rows = query.executedPlan().executeCollect()
+    out = {"rows": len(rows), "files": 0, "read_rows": 0, "bytes": 0, "shuffle_bytes": 0, "spill_bytes": 0}
+    names = {"numFiles": "files", "filesSize": "bytes", "shuffleBytesWritten": "shuffle_bytes", "spillSize": "spill_bytes"}
+    todo = [query.executedPlan()]
+    while todo:
+        node = todo.pop()
+        kind = node.getClass().getSimpleName()
+        metrics = node.metrics()
+        for name, key in names.items():
+            found = metrics.get(name)
+            if found.isDefined() and (name != "numFiles" or "Scan" in kind):
+                out[key] += found.get().value()
+        if "Scan" in kind and metrics.get("numFiles").isDefined() and metrics.get("numOutputRows").isDefined():
+            out["read_rows"] += metrics.get("numOutputRows").get().value()
+        if kind == "AdaptiveSparkPlanExec":
+            todo.append(node.executedPlan())
+        elif hasattr(node, "plan") and kind.endswith("QueryStageExec"):
+            todo.append(node.plan())
+        children = node.children()
+        todo += [children.apply(i) for i in range(children.size())]
+    return out
