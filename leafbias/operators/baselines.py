@@ -3,11 +3,13 @@
 from __future__ import annotations
 
 import heapq
+import itertools
 import math
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.rng import ORDER, THIN, uniform01
@@ -119,33 +121,61 @@ def kernel_model(points: DataFrame, k: int = 1000, bw_scale: float = 1.0, seed:
     return centres, widths, r["n"]
 
 
-def _bump(names: list[str], widths: list[float]) -> Column:
-    value = F.lit(1.0)
-    for c, b in zip(names, widths):
-        z = (F.col(c) - F.col(f"_{c}")) / b
-        value = value * F.greatest(F.lit(0.0), 1 - z * z) * (0.75 / b)
-    return value
+def _bumps(x: np.ndarray, centres: np.ndarray, widths: np.ndarray) -> np.ndarray:
+    """Sums of the product bumps of all ``centres`` at the points ``x``, some points at a time."""
+    out = np.zeros(len(x))
+    step = max(1, (1 << 20) // max(1, len(centres)))
+    for i in range(0, len(x), step):
+        value = np.ones((len(x[i : i + step]), len(centres)))
+        for j, b in enumerate(widths):
+            z = (x[i : i + step, j, None] - centres[None, :, j]) / b
+            value *= np.maximum(0.0, 1 - z * z) * (0.75 / b)
+        out[i : i + step] = value.sum(axis=1)
+    return out
+
+
+def _bumps_near(x: np.ndarray, centres: np.ndarray, widths: np.ndarray, grid: dict[tuple, np.ndarray]) -> np.ndarray:
+    """The same, meeting only centres of neighbouring cells in up to three dimensions."""
+    keys = min(3, x.shape[1])
+    cells, of = np.unique(np.floor(x[:, :keys] / widths[:keys]).astype(np.int64), axis=0, return_inverse=True)
+    order = np.argsort(of.ravel(), kind="stable")
+    cuts = np.searchsorted(of.ravel()[order], np.arange(len(cells) + 1))
+    out, none = np.zeros(len(x)), np.zeros(0, np.int64)
+    for k, cell in enumerate(cells.tolist()):
+        near = np.concatenate([grid.get(tuple(c + s for c, s in zip(cell, shift)), none) for shift in itertools.product((-1, 0, 1), repeat=keys)])
+        if len(near):
+            mine = order[cuts[k] : cuts[k + 1]]
+            out[mine] = _bumps(x[mine], centres[near], widths)
+    return out
 
 
 def kernel_density(points: DataFrame, k: int = 1000, bw_scale: float = 1.0, seed: int = 11, neighbourhood: str = "all") -> DataFrame:
     """Points with ``density`` from product bumps around the centres.
 
-    "all" meets every centre, which are at most ``MAX_KERNELS`` and sent out; "cells" joins
-    only centres whose cell of the first two dimensions is next to the point's.
+    The centres, at most ``MAX_KERNELS``, go out as one array, and each batch of points is
+    summed where it is: nothing is shuffled or joined. "all" meets every centre, "cells"
+    those of neighbouring cells in up to three dimensions.
     """
     names = dims_of(points)
     centres, widths, n = kernel_model(points, k, bw_scale, seed)
     scale = n / max(1, min(k, n))
-    if neighbourhood == "all":
-        sums = points.crossJoin(F.broadcast(centres)).groupBy("pid").agg(F.sum(_bump(names, widths)).alias("_d"))
-        return points.join(sums, "pid", "left").withColumn("density", F.coalesce("_d", F.lit(0.0)) * scale).drop("_d")
-    keys = names[: min(2, len(names))]
-    mine = points.withColumns({f"_g{j}": F.floor(F.col(c) / widths[j]) for j, c in enumerate(keys)})
-    near = centres
-    for j, c in enumerate(keys):
-        near = near.withColumn(f"_g{j}", F.explode(F.array(*[F.floor(F.col(f"_{c}") / widths[j]) + s for s in (-1, 0, 1)])))
-    sums = mine.join(F.broadcast(near), [f"_g{j}" for j in range(len(keys))]).groupBy("pid").agg(F.sum(_bump(names, widths)).alias("_d"))
-    return points.join(sums, "pid", "left").withColumn("density", F.coalesce("_d", F.lit(0.0)) * scale).drop("_d")
+    at = np.array([[r[f"_{c}"] for c in names] for r in centres.collect()], float).reshape(-1, len(names))  # at most MAX_KERNELS rows
+    wide = np.array(widths)
+    grid: dict[tuple, np.ndarray] = {}
+    if neighbourhood == "cells":
+        keys = min(3, len(names))
+        for i, c in enumerate(np.floor(at[:, :keys] / wide[:keys]).astype(np.int64).tolist()):
+            grid.setdefault(tuple(c), []).append(i)
+        grid = {c: np.array(v) for c, v in grid.items()}
+    sent = points.sparkSession.sparkContext.broadcast((at, wide, grid))
+
+    @F.pandas_udf("double")
+    def density(*coords: pd.Series) -> pd.Series:
+        at, wide, grid = sent.value
+        x = np.stack([c.to_numpy(float) for c in coords], axis=1)
+        return pd.Series((_bumps_near(x, at, wide, grid) if neighbourhood == "cells" else _bumps(x, at, wide)) * scale)
+
+    return points.withColumn("density", density(*names))
 
 
 def kernel_biased(points: DataFrame, m: int, a: float = 1.0, k: int = 1000, bw_scale: float = 1.0, seed: int = 7, density_col: str | None = None, neighbourhood: str = "cells") -> DataFrame:

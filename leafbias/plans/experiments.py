@@ -12,14 +12,14 @@ from ..operators.baselines import grid_biased, kernel_biased, uniform_fixed
 from ..operators.clusterers import cluster
 from ..operators.index import build_directory, index_stats, pack_curve, pack_random
 from ..operators.samplers import descend_batch, descend_early_abort, leaf_pass, leaf_pass_counts, pick
-from ..sources.planted import Plan, planted, truth
+from ..sources.planted import Plan, one_big, planted, truth
 from ..sources.points import dims_of
 from . import measures
 from .spec import SampleSpec, max_fanout
 
 METHODS = ("pass", "descent", "kernel", "grid", "uniform")
 #: Settings of the baselines that suit the planted radii; they are published with every figure.
-KERNELS, BANDWIDTH, GRID_CELLS, GRID_EXPONENT = 1000, 0.1, 10, 0.5
+KERNELS, BANDWIDTH, GRID_CELLS, GRID_EXPONENT = 1000, 0.1, (5, 10, 20, 40), 0.5
 
 
 def union(frames: list[DataFrame]) -> DataFrame:
@@ -41,7 +41,7 @@ class Bench:
             self.directories[key] = (d, index_stats(d, self.f_max))
         return self.directories[key]
 
-    def sample(self, method: str, spec: SampleSpec, kernels: int = KERNELS, bandwidth: float = BANDWIDTH, per_dim: int = GRID_CELLS) -> DataFrame:
+    def sample(self, method: str, spec: SampleSpec, kernels: int = KERNELS, bandwidth: float = BANDWIDTH, per_dim: int = GRID_CELLS[1]) -> DataFrame:
         """(pid, coordinates) by one of ``METHODS`` or "batch"."""
         names = ["pid", *dims_of(self.points)]
         if method == "uniform":
@@ -65,18 +65,29 @@ def truth_table(spark: SparkSession, plan: Plan) -> DataFrame:
 
 
 def quality(spark: SparkSession, plan: Plan, shares: list[float], methods: tuple[str, ...] = METHODS, clusterer: str = "scattered_reps", a: float = 1.0, seeds: int = 1, norm: str | None = None, kernels: int = KERNELS, threshold: float = 0.01) -> DataFrame:
-    """(method, m_pct, noise_pct, dims, seed, nc): correct clusters found from each method's sample."""
+    """(method, m_pct, noise_pct, dims, seed, nc): correct clusters found from each method's sample.
+
+    The grid is tried with every number of cells in ``GRID_CELLS``; "grid" is the best of them.
+    """
     bench = Bench(planted(spark, plan).drop("true_id").persist())
     parts = []
     for share in shares:
         for seed in range(seeds):
             spec = SampleSpec(round(plan.rows * share / 100), a, 100 + seed, norm)
-            for m in methods:
-                parts.append(bench.sample(m, spec, kernels).select(F.lit(m).alias("method"), F.lit(float(share)).alias("m_pct"), F.lit(seed).alias("seed"), *dims_of(bench.points)))
+            tried = [(m, m, GRID_CELLS[1]) for m in methods if m != "grid"] + [(f"grid_{c}", "grid", c) for c in GRID_CELLS if "grid" in methods]
+            for label, m, per_dim in tried:
+                parts.append(bench.sample(m, spec, kernels, per_dim=per_dim).select(F.lit(label).alias("method"), F.lit(float(share)).alias("m_pct"), F.lit(seed).alias("seed"), *dims_of(bench.points)))
     by = ["method", "m_pct", "seed"]
     found = cluster(union(parts), len(plan.sizes), clusterer, by)
     counted = measures.count_correct(found, truth_table(spark, plan), threshold, by)
-    return counted.select("method", "m_pct", F.lit(float(plan.noise_pct)).alias("noise_pct"), F.lit(plan.dims).alias("dims"), "seed", "nc")
+    best = counted.groupBy(F.regexp_replace("method", "^grid_.*", "grid").alias("method"), "m_pct", "seed").agg(F.max("nc").alias("nc"))
+    return best.select("method", "m_pct", F.lit(float(plan.noise_pct)).alias("noise_pct"), F.lit(plan.dims).alias("dims"), "seed", "nc")
+
+
+def radii_table(spark: SparkSession, radii: list[tuple[float, float]], share: float = 1.0, methods: tuple[str, ...] = ("pass", "uniform"), **options) -> DataFrame:
+    """(wide, narrow, method, nc): how the radii of the large and the small clusters move what is found."""
+    rows = [quality(spark, one_big(wide=w, narrow=n), [share], methods, **options).select(F.lit(w).alias("wide"), F.lit(n).alias("narrow"), "method", "seed", "nc") for w, n in radii]
+    return union(rows)
 
 
 def pivoted(rows: DataFrame, column: str) -> DataFrame:

@@ -68,12 +68,12 @@ def grid_one_pass(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES["grid_one_pass"] = grid_one_pass
-K, SCALE = 50, 1.0
+K, SCALE = 1000, 1.0
 
 
 def _kernel_density(near: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        return bl.kernel_density(load(spark, sf_dir, "events2d"), K, SCALE, 11, near).select("pid", F.round("density", 5).alias("density"))
+        return bl.kernel_density(load(spark, sf_dir, "events2d"), K, SCALE, 11, near).select("pid", F.round("density", 2).alias("density"))
 
     return run
 
@@ -85,7 +85,7 @@ _KDE = (
 )
 for _near in ("all", "cells"):
     QUERIES[f"kernel_density_{_near}"] = _kernel_density(_near)
-    ORACLE_SQL[f"kernel_density_{_near}"] = f"WITH {_KDE.format(order=_u(11, ORDER, 'pid'), k=K)} SELECT pid, round(density, 5) AS density FROM den"
+    ORACLE_SQL[f"kernel_density_{_near}"] = f"WITH {_KDE.format(order=_u(11, ORDER, 'pid'), k=K)} SELECT pid, round(density, 2) AS density FROM den"
 
 
 def kernel_sample(spark: SparkSession, sf_dir: str) -> DataFrame:

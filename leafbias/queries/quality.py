@@ -109,6 +109,16 @@ def nc_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES["nc_pivot"] = nc_pivot
+#: Radii of the large cluster and of the small ones; the published ones aren't printed.
+RADII = ((0.06, 0.008), (0.05, 0.008), (0.08, 0.008), (0.06, 0.012), (0.05, 0.01))
+
+
+def nc_radii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One per cent of the published data with other radii."""
+    return ex.radii_table(spark, list(RADII))
+
+
+QUERIES["nc_radii"] = nc_radii
 
 
 def nc_match(spark: SparkSession, sf_dir: str) -> DataFrame:

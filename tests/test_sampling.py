@@ -197,3 +197,11 @@ def test_quality_workloads_are_whole(monkeypatch):
     want += [(3, n, sizes, (2.0,), ex.METHODS, "scattered_reps", 1000, 0.01) for n in (0.0, 10.0, 20.0, 30.0, 40.0, 60.0, 80.0)]
     want += [(d, 25.0, sizes, (2.0,), ex.METHODS, "scattered_reps", 1000, 0.01) for d in (5, 8, 10, 12, 15)]
     assert asked == want
+
+
+def test_quality_at_published_size(spark):
+    """50,000 and 8 x 500 points with 10 % noise: one per cent finds the clusters, and no fewer than uniform sampling."""
+    from leafbias.plans import experiments as ex
+
+    nc = {r.method: r.nc for r in ex.quality(spark, one_big(), [1.0], ("pass", "grid", "uniform")).collect()}
+    assert nc["pass"] >= 8 and nc["pass"] >= nc["uniform"] >= nc["grid"]
