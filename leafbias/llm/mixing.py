@@ -7,14 +7,15 @@ siblings first, and only a whole subtree that runs short passes the rest up, whe
 siblings of the ancestor take it. Each split is the closed form of that filling: children
 in the order of supply over weight, with running sums, so there is no iteration.
 
-A leaf then takes whole epochs and a prefix of one more. The order of an epoch is a hash of
-seed, epoch and document, so it doesn't depend on partitions. Prefixes are cut through
-two levels of hash buckets, so that no task orders a whole leaf, only the one bucket where
-the budget runs out; the document on which it runs out comes if at least half of it fits.
+A leaf then takes whole epochs and a prefix of the tokens of one more. The order of an epoch
+is a hash of seed, epoch and document, so it doesn't depend on partitions. Prefixes are cut
+through two levels of hash buckets, so that no task orders a whole leaf, only the one bucket
+where the budget runs out; of the document on which it runs out, the tokens that still fit
+are taken, so that a leaf takes its budget to the token.
 
 Null languages and sources are leaves of their own. Null and empty texts have no tokens and
-come with the prefix in which their hash lies. Rows that repeat a ``doc_id`` are one
-document in the order and come together. Weights of nodes that aren't named are the supply
+come with the prefix in which their hash lies. Rows that repeat a ``doc_id`` follow one
+another in the order. Weights of nodes that aren't named are the supply
 to the power ``temper``; a weight of zero takes nothing. Empty tables give empty results.
 """
 
@@ -27,6 +28,8 @@ from .common import WORD, staged
 
 LEVELS = ("domain", "lang", "source")
 BUCKETS = 256
+#: Target weights of the query: ten domains alike, whatever they supply; below, supply to the power ``temper``.
+TARGETS = {(f"domain{d}",): 1.0 for d in range(10)}
 
 
 def default_domain(source: Column) -> Column:
@@ -90,9 +93,10 @@ def budgets(leaves: DataFrame, total: Column, weights: dict[tuple, float] | None
 
 
 def mixed(docs: DataFrame, share: float = 0.6, weights: dict[tuple, float] | None = None, temper: float = 0.7, max_epochs: int = 2, seed: int = 7, domain: Column | None = None) -> DataFrame:
-    """(doc_id, domain, lang, source, epoch, n_tokens): a row for each document and epoch chosen.
+    """(doc_id, domain, lang, source, epoch, n_tokens, take): a row for each document and epoch chosen.
 
-    ``share`` is the budget as a share of all tokens.
+    ``share`` is the budget as a share of all tokens; ``take`` are the first tokens of the
+    document that are taken, all but for the last one of a leaf.
     """
     rows = docs.select(
         "doc_id",
@@ -105,7 +109,8 @@ def mixed(docs: DataFrame, share: float = 0.6, weights: dict[tuple, float] | Non
     leaves = staged(rows.groupBy(*LEVELS).agg(F.sum("n_tokens").alias("tokens")), "leaves")
     plan = budgets(leaves, F.lit(float(share)), weights, temper, max_epochs)
     plan = plan.withColumn("_whole", F.when(F.col("tokens") > 0, F.floor(F.col("budget") / F.col("tokens") + 1e-9)).otherwise(F.lit(0)).cast("int"))
-    plan = plan.withColumn("_rest", F.greatest(F.lit(0.0), F.col("budget") - F.col("_whole") * F.col("tokens")))
+    rest = F.col("budget") - F.col("_whole") * F.col("tokens")
+    plan = plan.withColumn("_rest", F.when(rest < 1e-6, F.lit(0.0)).otherwise(rest))
     plan = staged(plan.select(*[F.col(c).alias(f"_{c}") for c in LEVELS], "_whole", "_rest"), "plan")
 
     def of_leaf(left: DataFrame, right: DataFrame) -> Column:
@@ -115,8 +120,9 @@ def mixed(docs: DataFrame, share: float = 0.6, weights: dict[tuple, float] | Non
         return on
 
     dealt = rows.join(plan, of_leaf(rows, plan)).drop(*[f"_{c}" for c in LEVELS])
-    dealt = dealt.withColumn("_h", F.xxhash64(F.lit(seed), F.col("_whole"), F.col("doc_id")))
-    dealt = dealt.withColumn("_b1", F.shiftrightunsigned("_h", 56).cast("int")).withColumn("_b2", (F.shiftrightunsigned("_h", 48) % BUCKETS).cast("int"))
+    text = F.concat_ws("|", F.lit(str(seed)), F.col("_whole").cast("string"), F.coalesce(F.col("doc_id").cast("string"), F.lit("")))
+    dealt = dealt.withColumn("_h", F.conv(F.substring(F.md5(text), 1, 15), 16, 10).cast("long"))  # 60 bits
+    dealt = dealt.withColumn("_b1", F.shiftright("_h", 52).cast("int")).withColumn("_b2", (F.shiftright("_h", 44) % BUCKETS).cast("int"))
     leaf = list(LEVELS)
 
     def cut(level: DataFrame, bucket: str) -> DataFrame:
@@ -132,22 +138,60 @@ def mixed(docs: DataFrame, share: float = 0.6, weights: dict[tuple, float] | Non
     inside = near.where("_b1 = _edge").withColumn("_rest", F.col("_left")).drop("_edge", "_left")
     second = staged(cut(inside.groupBy(*leaf, "_rest", "_b2").agg(F.sum("n_tokens").alias("n")), "_b2"), "edges")
     close = inside.join(second, of_leaf(inside, second)).drop(*[f"_{c}" for c in leaf])
-    last = Window.partitionBy(*leaf).orderBy(F.struct("_h", "doc_id")).rangeBetween(Window.unboundedPreceding, Window.currentRow)
-    fine = close.where("_b2 = _edge").withColumn("_sum", F.sum("n_tokens").over(last)).where("_sum - n_tokens / 2 <= _left")
-    out = ["doc_id", *leaf, "epoch", "n_tokens"]
-    prefix = [
-        near.where("_b1 < _edge").withColumn("epoch", F.col("_whole")),
-        close.where("_b2 < _edge").withColumn("epoch", F.col("_whole")),
-        fine.withColumn("epoch", F.col("_whole")),
-    ]
+    last = Window.partitionBy(*leaf).orderBy("_h", "doc_id", "n_tokens").rowsBetween(Window.unboundedPreceding, -1)
+    fine = close.where("_b2 = _edge").withColumn("_room", F.floor(F.col("_left") - F.coalesce(F.sum("n_tokens").over(last), F.lit(0))))
+    fine = fine.where("_room >= 1 or (n_tokens = 0 and _room >= 0)").withColumn("take", F.least("n_tokens", F.col("_room")))
+    out = ["doc_id", *leaf, "epoch", "n_tokens", "take"]
     whole = dealt.where("_whole > 0").withColumn("epoch", F.explode(F.sequence(F.lit(0), F.col("_whole") - 1)))
-    chosen = whole.select(*out)
-    for p in prefix:
-        chosen = chosen.union(p.where("_rest > 0").select(*out))
+    chosen = whole.withColumn("take", F.col("n_tokens")).select(*out)
+    for p in (near.where("_b1 < _edge").withColumn("take", F.col("n_tokens")), close.where("_b2 < _edge").withColumn("take", F.col("n_tokens")), fine):
+        chosen = chosen.union(p.where("_rest > 0").withColumn("epoch", F.col("_whole")).select(*out))
     return chosen
 
 
 def keep_mixed(docs: DataFrame, share: float = 0.8, **options) -> DataFrame:
-    """The rows of ``docs`` that one pass takes, with all their columns."""
-    chosen = mixed(docs, share=share, max_epochs=1, **options).select(F.col("doc_id").alias("_kept_id")).distinct()
+    """The rows of ``docs`` that one pass takes, with all their columns.
+
+    Rows are whole: the document on which a leaf's budget runs out stays if at least half of it fits.
+    """
+    chosen = mixed(docs, share=share, max_epochs=1, **options).where("2 * take >= n_tokens").select(F.col("doc_id").alias("_kept_id")).distinct()
     return docs.join(chosen, docs["doc_id"].eqNullSafe(chosen["_kept_id"]), "left_semi")
+
+
+def _level_sql(depth: int, weight: str, above: str, temper: float, epochs: int) -> str:
+    """CTE l<depth>: the shares of the nodes of a level."""
+    cols = list(LEVELS[:depth])
+    up = cols[:-1]
+    by = f"PARTITION BY {', '.join(up)}" if up else ""
+    on = " AND ".join(f"n.{c} IS NOT DISTINCT FROM a.{c}" for c in up) or "true"
+    names = ", ".join(cols)
+    order = f"{by} ORDER BY r NULLS LAST, {names} ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING"
+    return (
+        f"n{depth} AS (SELECT {names}, sum(tokens * {float(epochs)}) AS supply FROM leaves GROUP BY {names}), "
+        f"w{depth} AS (SELECT n.*, a.budget, {weight.format(supply='supply', temper=temper)} AS w FROM n{depth} n JOIN {above} a ON {on}), "
+        f"r{depth} AS (SELECT *, CASE WHEN w > 0 THEN supply / w END AS r FROM w{depth}), "
+        f"s{depth} AS (SELECT *, sum(w) OVER ({by}) AS every, coalesce(sum(CASE WHEN w > 0 THEN supply ELSE 0 END) OVER ({order}), 0) AS taken, coalesce(sum(w) OVER ({order}), 0) AS gone FROM r{depth}), "
+        f"t{depth} AS (SELECT *, greatest(0.0, budget - taken) / greatest(every - gone, 1e-300) AS lvl FROM s{depth}), "
+        f"u{depth} AS (SELECT *, max(CASE WHEN lvl <= r THEN lvl END) OVER ({by}) AS stands FROM t{depth}), "
+        f"l{depth} AS (SELECT {names}, CASE WHEN w <= 0 THEN 0.0 WHEN stands IS NULL THEN supply ELSE least(supply, stands * w) END AS budget FROM u{depth})"
+    )
+
+
+def mixed_sql(share: float = 0.6, targets: dict[tuple, float] = TARGETS, temper: float = 0.7, max_epochs: int = 2, seed: int = 7) -> str:
+    """DuckDB twin of ``mixed`` over documents, with target weights of domains."""
+    plain = "CASE WHEN {supply} > 0 THEN pow({supply}, {temper}) ELSE 0.0 END"
+    named = "CASE domain " + " ".join(f"WHEN '{path[0]}' THEN {w}" for path, w in targets.items()) + f" ELSE {plain} END"
+    leaf = ", ".join(LEVELS)
+    same = " AND ".join(f"d.{c} IS NOT DISTINCT FROM p.{c}" for c in LEVELS)
+    return (
+        "WITH d AS (SELECT doc_id, 'domain' || coalesce(nullif(regexp_extract(source, '([0-9])', 1), ''), substr(source, 1, 1), '-') AS domain, lang, source, "
+        r"CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS n FROM documents), "
+        f"leaves AS (SELECT {leaf}, sum(n) AS tokens FROM d GROUP BY {leaf}), l0 AS (SELECT sum(tokens) * {share} AS budget FROM leaves), "
+        + ", ".join(_level_sql(k, named if k == 1 else plain, f"l{k - 1}", temper, max_epochs) for k in (1, 2, 3))
+        + f", p0 AS (SELECT l3.*, tokens, CASE WHEN tokens > 0 THEN CAST(floor(budget / tokens + 1e-9) AS INTEGER) ELSE 0 END AS whole FROM l3 JOIN leaves q ON {' AND '.join(f'l3.{c} IS NOT DISTINCT FROM q.{c}' for c in LEVELS)}), "
+        "p AS (SELECT *, CASE WHEN budget - whole * tokens < 1e-6 THEN 0.0 ELSE budget - whole * tokens END AS rest FROM p0), "
+        f"e AS (SELECT d.*, whole, rest, CAST(('0x' || substr(md5('{seed}|' || whole || '|' || coalesce(CAST(doc_id AS VARCHAR), '')), 1, 15)) AS BIGINT) AS h FROM d JOIN p ON {same}), "
+        f"f AS (SELECT *, floor(rest - coalesce(sum(n) OVER (PARTITION BY {leaf} ORDER BY h, doc_id, n ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)) AS room FROM e) "
+        f"SELECT doc_id, {leaf}, CAST(unnest(range(0, whole)) AS INTEGER) AS epoch, n AS n_tokens, n AS take FROM e WHERE whole > 0 "
+        f"UNION ALL SELECT doc_id, {leaf}, whole, n, CAST(least(n, room) AS BIGINT) FROM f WHERE rest > 0 AND (room >= 1 OR (n = 0 AND room >= 0))"
+    )

@@ -358,7 +358,8 @@ def test_mixing(spark, docs, none):
     n = {i: len(t.split()) for i, t, _, _ in rows}
     total = sum(n.values())
     got = mixing.mixed(df, share=0.5).collect()
-    assert abs(sum(r.n_tokens for r in got) / total - 0.5) < 0.01
+    assert abs(sum(r.take for r in got) - 0.5 * total) < 8  # a token at most for each leaf
+    assert sum(r.take < r.n_tokens for r in got) <= 6
     weights = {("domain1",): 1.0, ("domain2",): 1.0, ("domain3",): 0.0}
     got = mixing.mixed(df, share=0.6, weights=weights, max_epochs=1).collect()
     supply = collections.Counter()
@@ -366,16 +367,33 @@ def test_mixing(spark, docs, none):
         supply["domain" + s[3]] += n[i]
     have = collections.Counter()
     for r in got:
-        have[r.domain] += r.n_tokens
-    assert have["domain3"] == 0 and abs(have["domain2"] - min(supply["domain2"], 0.3 * total)) < 60
-    assert abs(have["domain1"] - (0.6 * total - have["domain2"])) < 120
+        have[r.domain] += r.take
+    assert have["domain3"] == 0 and abs(have["domain2"] - min(supply["domain2"], 0.3 * total)) < 3
+    assert abs(have["domain1"] - (0.6 * total - have["domain2"])) < 6
     got = mixing.mixed(df, share=1.5, max_epochs=2).collect()
-    assert abs(sum(r.n_tokens for r in got) / total - 1.5) < 0.01
+    assert abs(sum(r.take for r in got) - 1.5 * total) < 8
     assert max(collections.Counter((r.doc_id, r.epoch) for r in got).values()) == 1
     assert mixing.mixed(none).count() == 0
     assert mixing.mixed(docs, share=2.0, max_epochs=2).where("n_tokens > 0").count() == 2 * sum(bool((t or "").split()) for t in TEXTS)
 
 
+def test_mixing_against_sql(spark, docs):
+    """The selection, with nulls, ties, empty texts and a leaf that is short, equals its SQL."""
+    import duckdb
+    import pandas as pd
+
+    rng = random.Random(4)
+    rows = [(i, " w" * rng.randrange(0, 30) if i % 50 else None, rng.choice(["en", "en", "fr", None]), rng.choice(["src1", "src1", "src1", "src10", "src2", "src31", "web", None])) for i in range(1500)]
+    rows += [(7, "one two", "en", "src1"), (7, "one two", "en", "src1")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    con = duckdb.connect()
+    con.register("documents", pd.DataFrame(rows, columns=["doc_id", "text", "lang", "source"]))
+    for share in (0.2, 0.6, 1.3):
+        want = con.execute(f"SELECT doc_id, domain, lang, source, epoch, n_tokens, take FROM ({mixing.mixed_sql(share)}) q").fetchall()
+        got = [tuple(r) for r in mixing.mixed(df, share=share, weights=mixing.TARGETS).collect()]
+        assert collections.Counter(got) == collections.Counter(want) and len(got) > 100
+
+
 def test_budgets_against_filling(spark):
     leaves = [("d1", "en", "a", 100), ("d1", "en", "b", 10), ("d1", "fr", "c", 50), ("d2", "en", "d", 500), ("d2", None, None, 5)]
     df = spark.createDataFrame(leaves, "domain string, lang string, source string, tokens long")
