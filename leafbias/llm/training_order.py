@@ -22,6 +22,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+from pyarrow import fs
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -142,6 +143,51 @@ def record(payload: bytes, at: int, id_bytes: int) -> tuple[int, int, list[int]]
     return int(d), int(p), np.frombuffer(payload, f"<u{id_bytes}", n, at + HEAD.itemsize).tolist()
 
 
+def save_files(made: DataFrame, uri: str) -> DataFrame:
+    """One binary file for each shard under ``uri``, and the index table (shard, first_slot, n, stride, id_bytes, name).
+
+    ``uri`` is a folder that every executor reaches by a file system of Arrow (file, s3, gs,
+    hdfs). A file is written under another name and moved, so that a task that runs again
+    leaves whole files only. Slot s is ``stride`` bytes at (s - first_slot) * stride of its file.
+    """
+
+    def write(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        system, root = _system(uri)
+        system.create_dir(root, recursive=True)
+        names = ("shard", "first_slot", "n", "stride", "id_bytes", "payload")
+        for batch in batches:
+            for shard, first, n, stride, wide, payload in zip(*(batch.column(c).to_pylist() for c in names)):
+                name = f"shard-{shard:012d}.bin"
+                own = f"{root}/.{name}.{uuid.uuid4().hex}"
+                with system.open_output_stream(own, compression=None) as out:
+                    out.write(payload)
+                system.move(own, f"{root}/{name}")
+                yield {"shard": [shard], "first_slot": [first], "n": [n], "stride": [stride], "id_bytes": [wide], "name": [name]}
+
+    index = arrow_map(made.select("shard", "first_slot", "n", "stride", "id_bytes", "payload"), write, "shard long, first_slot long, n long, stride long, id_bytes int, name string")
+    index.write.mode("overwrite").parquet(f"{uri.rstrip('/')}/_index")
+    return made.sparkSession.read.parquet(f"{uri.rstrip('/')}/_index")
+
+
+def _system(uri: str) -> tuple[fs.FileSystem, str]:
+    return fs.FileSystem.from_uri(uri if "://" in uri or uri.startswith("file:") else f"file://{uri}")
+
+
+def read_files(uri: str, slot: int = 0) -> Iterator[tuple[int, int, int, list[int]]]:
+    """(slot, doc_id, piece, ids) from ``slot`` on: one seek, then file after file; no Spark is needed."""
+    import pyarrow.parquet as pq
+
+    system, root = _system(uri)
+    index = pq.read_table(f"{root}/_index", filesystem=system).sort_by("first_slot").to_pylist()
+    for row in index:
+        if row["first_slot"] + row["n"] <= slot:
+            continue
+        with system.open_input_file(f"{root}/{row['name']}") as f:
+            f.seek(max(0, slot - row["first_slot"]) * row["stride"])
+            for s in range(max(slot, row["first_slot"]), row["first_slot"] + row["n"]):
+                yield (s, *record(f.read(row["stride"]), 0, row["id_bytes"]))
+
+
 def listing(made: DataFrame) -> DataFrame:
     """(slot, shard, byte_offset, doc_id, piece, length, ids_crc32), read back from the payloads."""
     import zlib

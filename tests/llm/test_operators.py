@@ -478,6 +478,21 @@ def test_training_order_saved(spark, docs, tmp_path, monkeypatch):
     assert all(zlib.crc32(np.array(ids, "<u4").tobytes()) == r.ids_crc32 for (_, _, _, ids), r in zip(training_order.read_from(stored), listed))
 
 
+def test_training_order_files(spark, docs, none, tmp_path):
+    """Fixed-stride files: any slot is one seek away, and a second run leaves whole files."""
+    made = training_order.shards(docs, length=64, shard=10).cache()
+    want = list(training_order.read_from(made, 0, shard=10))
+    for _ in range(2):
+        index = training_order.save_files(made, str(tmp_path / "order"))
+    assert index.agg(F.sum("n")).first()[0] == len(want)
+    for slot in (0, 1, 9, 10, 13, len(want) - 1):
+        assert list(training_order.read_files(str(tmp_path / "order"), slot)) == want[slot:]
+    row = index.where("shard = 1").first()
+    raw = (tmp_path / "order" / row["name"]).read_bytes()
+    assert len(raw) == row["n"] * row.stride and training_order.record(raw, 3 * row.stride, row.id_bytes) == want[13][1:]
+    assert not [p for p in (tmp_path / "order").iterdir() if p.name.startswith(".shard")]
+
+
 def test_packing(spark, docs, none):
     tokenizer = packing.encoder().tokenizer
     texts = [r.text or "" for r in docs.collect()] + ["́x \x1c\x1d y z İSTANBUL ΣΑΣ é", "don't WE'LL 12345 --- ß ﬁ"]
