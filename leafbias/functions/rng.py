@@ -6,6 +6,9 @@ numbers. The SQL twins hold the same text and give the same doubles.
 
 from __future__ import annotations
 
+import hashlib
+
+import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -76,6 +79,50 @@ def binomial_inv(n: Column, p: Column, seed: int, stream: int, *keys: Column | s
     return F.when((n <= 0) | (p <= 0), F.lit(0).cast("long")).when(p >= 1, n.cast("long")).otherwise(drawn)
 
 
+def uniform01_np(seed: int, stream: int, *keys: np.ndarray) -> np.ndarray:
+    """The same doubles for arrays of keys."""
+    head, out = f"{seed}|{stream}|", np.empty(len(keys[0]))
+    for i, row in enumerate(zip(*(k.tolist() for k in keys))):
+        out[i] = int(hashlib.md5((head + "|".join(map(str, row))).encode()).hexdigest()[:13], 16)
+    return out / _TWO52
+
+
+#: Expected successes from which a count comes from a generator seeded by its keys, without parts.
+MANY = 30_000.0
+
+
+def binomial_np(n: np.ndarray, p: np.ndarray, seed: int, stream: int, *keys: np.ndarray) -> np.ndarray:
+    """``binomial_inv`` for arrays, all rows in step; counts beyond ``MANY`` take the same time as others."""
+    n, p = np.asarray(n, np.int64), np.asarray(p, float)
+    out = np.where(p >= 1, np.maximum(n, 0), 0)
+    live = (n > 0) & (p > 0) & (p < 1)
+    for i in np.flatnonzero(live & (n * p > MANY)):
+        word = f"{seed}|{stream}|" + "|".join(str(k[i]) for k in keys)
+        out[i] = np.random.default_rng(int(hashlib.md5(word.encode()).hexdigest(), 16)).binomial(n[i], p[i])
+    at = np.flatnonzero(live & (n * p <= MANY))
+    if not len(at):
+        return out
+    parts = np.maximum(1, np.ceil(n[at] * p[at] / PART)).astype(np.int64)
+    row = np.repeat(at, parts)
+    c = np.arange(len(row)) - np.repeat(np.cumsum(parts) - parts, parts)
+    many = np.repeat(parts, parts)
+    m = n[row] // many + (c < n[row] % many)
+    u, q = uniform01_np(seed, stream, *(k[row] for k in keys), c), p[row]
+    mean = m * q
+    top = np.minimum(m, np.ceil(mean + 12 * np.sqrt(mean) + 30)).astype(np.int64)
+    pmf, total, k = np.exp(m * np.log1p(-q)), np.zeros(len(row)), np.zeros(len(row), np.int64)
+    todo, step = np.arange(len(row)), 0
+    while len(todo):
+        total[todo] += pmf[todo]
+        under = total[todo] <= u[todo]
+        k[todo] += under
+        pmf[todo] *= (m[todo] - step) / (step + 1) * q[todo] / (1 - q[todo])
+        todo = todo[under & (step < top[todo])]
+        step += 1
+    np.add.at(out, row, k)
+    return out
+
+
 def distinct_hit(k: float, m: float) -> float:
     """Expected distinct cells hit by k draws over m equally likely ones."""
     return m * (1 - (1 - 1 / m) ** k) if m > 1 else float(min(m, k))

@@ -6,7 +6,6 @@ its leaf). The directory has one row for each leaf: f, box, log density, bias fa
 
 from __future__ import annotations
 
-import json
 import math
 
 import pandas as pd
@@ -18,8 +17,9 @@ from ..functions.rng import ORDER, uniform01
 from ..plans.spec import IndexStats, SampleSpec, level_sizes, max_fanout
 from ..sources.points import dims_of
 
-#: Rows that a piece of a global order is meant for, pieces at most, and sampled rows for each.
-PIECE_ROWS, PIECES, SAMPLED = 100_000, 1 << 14, 20
+#: Rows that a piece of a global order is meant for, pieces at most, sampled rows for each, and
+#: cuts up to which a row is compared with all of them.
+PIECE_ROWS, PIECES, SAMPLED, FLAT = 100_000, 1 << 14, 20, 64
 #: Share of a dimension's extent that a side of a box counts for at least.
 MIN_SIDE = 1e-6
 #: How far from a quantile's rank its bracket reaches, and rows that are bracketed as a whole.
@@ -43,26 +43,34 @@ def global_rank(df: DataFrame, *order: Column | str, name: str = "rank", pieces:
 
     Sampled tuples of all order columns cut the rows into pieces, whose number grows with
     the rows; rows that tie on one column are cut by the next. Ranks are exact for any
-    cuts. A row finds its piece in two steps of a square root of the pieces each. The pieces'
+    cuts. Beyond ``FLAT`` cuts a row finds its piece in two steps of their square root each. The pieces'
     counts, at most ``PIECES`` rows, give the offsets. Nulls come first, in the first piece.
     """
     cols = [F.col(c) if isinstance(c, str) else c for c in order]
     keys = [f"_k{j}" for j in range(len(cols))]
     df = df.withColumns(dict(zip(keys, cols)))
-    schema = df.select(*keys).schema
+    kinds = {f.name: f.dataType for f in df.select(*keys).schema.fields}
     cuts = _cuts(df.select(*keys), pieces or 0)
-    if cuts:
-        wide = math.isqrt(len(cuts)) + 1
-        fields = ",".join(f"{f.name}:{f.dataType.simpleString()}" for f in schema.fields)
-        as_rows = lambda some: [dict(zip(keys, c)) for c in some]
-        heads = F.from_json(F.lit(json.dumps(as_rows(cuts[::wide]))), f"array<struct<{fields}>>")
-        blocks = F.from_json(F.lit(json.dumps([as_rows(cuts[i : i + wide]) for i in range(0, len(cuts), wide)])), f"array<array<struct<{fields}>>>")
+
+    def from_on(cut: tuple) -> Column:
+        """Whether a row lies at or after a cut, column by column."""
+        at = F.lit(True)
+        for k, v in reversed(list(zip(keys, cut))):
+            at = (F.col(k) > F.lit(v)) | ((F.col(k) == F.lit(v)) & at)
+        return F.coalesce(at, F.lit(False)).cast("int")
+
+    wide = len(cuts) if len(cuts) <= FLAT else math.isqrt(len(cuts)) + 1
+    piece = F.lit(0)
+    for cut in cuts[:: wide if len(cuts) > FLAT else 1]:  # sums of comparisons stay inside generated code
+        piece = piece + from_on(cut)
+    if len(cuts) > FLAT:
+        rows = [F.struct(*[F.lit(v).cast(kinds[k]).alias(k) for k, v in zip(keys, c)]) for c in cuts]
+        blocks = F.array(*[F.array(*rows[i : i + wide]) for i in range(0, len(rows), wide)])
         own = F.struct(*keys)
-        df = df.withColumn("_block", F.size(F.filter(heads, lambda c: c <= own)))
-        within = F.size(F.filter(F.element_at(blocks, F.col("_block")), lambda c: c <= own))
-        df = df.withColumn("_piece", F.when(F.col("_block") > 0, (F.col("_block") - 1) * wide + within).otherwise(0)).drop("_block")
-    else:
-        df = df.withColumn("_piece", F.lit(0))
+        df = df.withColumn("_block", piece)
+        within = F.size(F.filter(F.element_at(blocks, F.greatest(F.lit(1), F.col("_block"))), lambda c: c <= own))
+        piece = F.when(F.col("_block") > 0, (F.col("_block") - 1) * wide + within).otherwise(0)
+    df = df.withColumn("_piece", piece).drop("_block")
     counts = df.groupBy("_piece").agg(F.count(F.lit(1)).alias("_n"))
     ahead = Window.orderBy("_piece").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.select("_piece", F.coalesce(F.sum("_n").over(ahead), F.lit(0)).alias("_ahead"))

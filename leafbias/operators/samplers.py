@@ -8,11 +8,14 @@ average). Draws within a leaf are with replacement unless said otherwise.
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.rng import ABORT, ACCEPT, CHILD, COUNT, LEAF_SLOT, NODE, ORDER, SLOT, SPLIT, binomial_inv, uniform01
+from ..functions.rng import ABORT, ACCEPT, CHILD, COUNT, LEAF_SLOT, NODE, ORDER, SLOT, SPLIT, binomial_inv, binomial_np, uniform01
 from ..plans.spec import IndexStats, SampleSpec, level_sizes
 from ..sources.leafstore import on_blocks
 from ..sources.points import dims_of
@@ -159,19 +162,41 @@ def gross_size(spec: SampleSpec, stats: IndexStats, form: str = "exact") -> floa
     return spec.m / shrink / stats.g_avg if form == "average" else spec.m / shrink * stats.g_avg
 
 
-def split_evenly(rows: DataFrame, widest: int, seed: int, level: int) -> DataFrame:
-    """Multinomial split of ``n`` over the cells lo to hi - 1, all equally likely: a row for each cell with its count.
+def split_evenly(node: np.ndarray, n: np.ndarray, fan: np.ndarray, seed: int, level: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Multinomial split of ``n`` over ``fan`` cells, all equally likely: (row, cell, count) of the cells that get any.
 
-    Ranges are halved until they are single cells, and a half gets a binomial share, so that
-    each step is a projection of its own row and nothing moves.
+    Ranges of cells are halved until they are single, and a half gets a binomial share; all
+    ranges of all nodes go in step.
     """
-    for _ in range(max(0, widest - 1).bit_length()):
-        mid = F.floor((F.col("lo") + F.col("hi")) / 2).cast("long")
-        left = binomial_inv(F.col("n"), (F.col("_mid") - F.col("lo")) / (F.col("hi") - F.col("lo")), seed, SPLIT, F.lit(level), "node", "lo", "hi")
-        halved = rows.withColumn("_mid", mid).withColumn("_left", F.when(F.col("hi") - F.col("lo") > 1, left).otherwise(F.lit(0)))
-        halves = F.array(F.struct("lo", F.col("_mid").alias("hi"), F.col("_left").alias("n")), F.struct(F.col("_mid").alias("lo"), "hi", (F.col("n") - F.col("_left")).alias("n")))
-        rows = halved.select("node", F.explode(F.filter(halves, lambda x: x["n"] > 0)).alias("half")).select("node", "half.lo", "half.hi", "half.n")
-    return rows.select("node", F.col("lo").alias("cell"), "n")
+    row, lo, hi, n = np.arange(len(node)), np.zeros(len(node), np.int64), np.asarray(fan, np.int64), np.asarray(n, np.int64)
+    while (hi - lo > 1).any():
+        mid = (lo + hi) // 2
+        left = np.where(hi - lo > 1, binomial_np(n, (mid - lo) / (hi - lo), seed, SPLIT, np.full(len(row), level), node[row], lo, hi), 0)
+        row, lo, hi, n = np.concatenate([row, row]), np.concatenate([lo, mid]), np.concatenate([mid, hi]), np.concatenate([left, n - left])
+        some = n > 0
+        row, lo, hi, n = row[some], lo[some], hi[some], n[some]
+    return row, lo, n
+
+
+def _one_level(rows: DataFrame, level: int, sizes: list[int], f_max: int, seed: int) -> DataFrame:
+    """(node, n) of the level below: what goes on from each node, split over its children.
+
+    Each node is a row that is worked out by itself, in numpy, since halving ranges by
+    inversion takes hundreds of steps a node.
+    """
+    below, top = sizes[level - 1], level == len(sizes) - 1
+
+    def down(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in batches:
+            node, n = pdf["node"].to_numpy(np.int64), pdf["n"].to_numpy(np.int64)
+            fan = np.minimum(f_max, below - node * f_max)
+            if not top:
+                n = binomial_np(n, fan / f_max, seed, NODE, np.full(len(node), level), node)
+                node, n, fan = node[n > 0], n[n > 0], fan[n > 0]
+            row, cell, count = split_evenly(node, n, fan, seed, level)
+            yield pd.DataFrame({"node": node[row] * f_max + cell, "n": count})
+
+    return rows.mapInPandas(down, "node long, n long")
 
 
 def descend_batch(directory: DataFrame, spec: SampleSpec, stats: IndexStats, gross: str = "exact") -> tuple[DataFrame, list[DataFrame]]:
@@ -185,16 +210,11 @@ def descend_batch(directory: DataFrame, spec: SampleSpec, stats: IndexStats, gro
     sizes = level_sizes(stats.leaves, stats.f_max)
     spark, total, seed, seen = directory.sparkSession, round(gross_size(spec, stats, gross)), spec.seed + 1_000_003, []
     rows = spark.range(1).select(F.col("id").alias("node"), F.lit(total).cast("long").alias("n")).where("n > 0")
-    tasks = spark.sparkContext.defaultParallelism
     for level in range(len(sizes) - 1, 0, -1):
-        fan = F.least(F.lit(stats.f_max), F.lit(sizes[level - 1]) - F.col("node") * stats.f_max)
-        if level < len(sizes) - 1:
-            rows = rows.withColumn("n", binomial_inv(F.col("n"), fan / float(stats.f_max), seed, NODE, F.lit(level), "node")).where("n > 0")
-            if level == len(sizes) - 2:  # one row so far; its children are dealt out once
-                rows = rows.repartition(max(1, min(tasks, sizes[level])), "node")
-        cells = rows.select("node", F.lit(0).cast("long").alias("lo"), fan.cast("long").alias("hi"), "n")
-        rows = split_evenly(cells, min(stats.f_max, sizes[level - 1]), seed, level).select((F.col("node") * stats.f_max + F.col("cell")).alias("node"), "n")
+        rows = _one_level(rows, level, sizes, stats.f_max, seed)
         seen.append(rows.select("node", F.col("n").alias("reached"), F.lit(level - 1).alias("level")))
+        if 1 < level == len(sizes) - 1:  # one row has become up to f_max; they are dealt out once
+            rows = rows.repartition(max(1, min(spark.sparkContext.defaultParallelism, sizes[level - 1])), "node")
     leaves = rows.select(F.col("node").alias("leaf_id"), "n").join(directory.select("leaf_id", "f", "bias_g"), "leaf_id")
     keep = F.col("f") / float(stats.f_max) * F.col("bias_g") if len(sizes) > 1 else F.col("bias_g")
     kept = leaves.withColumn("draws", binomial_inv(F.col("n"), keep, seed, ACCEPT, "leaf_id"))
@@ -269,7 +289,7 @@ def sample_from_points(points: DataFrame, spec: SampleSpec, f_max: int, packing=
     """Packs, builds the directory and samples: the case without an index."""
     from .index import build_directory, index_stats, pack_curve
 
-    indexed = (packing or pack_curve)(points, f_max)
+    indexed = (packing or pack_curve)(points, f_max).persist()  # directory and sample both read it
     directory = build_directory(indexed, spec)
     return leaf_pass(indexed, directory, spec, index_stats(directory, f_max))
 

@@ -63,8 +63,8 @@ def fetch_leaves(indexed: DataFrame, hits: DataFrame, expected: float | None = N
 
 
 def save_directory(directory: DataFrame, path: str) -> None:
-    """The small sequential file of the directory, sorted by leaf."""
-    directory.repartitionByRange("leaf_id").sortWithinPartitions("leaf_id").write.mode("overwrite").parquet(path)
+    """The small sequential files of the directory, sorted by leaf; as many as tasks may read at once."""
+    directory.repartitionByRange(directory.sparkSession.sparkContext.defaultParallelism, "leaf_id").sortWithinPartitions("leaf_id").write.mode("overwrite").parquet(path)
 
 
 class _Blocks(DataSourceReader):
