@@ -14,6 +14,8 @@ a general word, both wherever it stands in a document that holds the entity. Rar
 have no floor: what occurs only beside a value that occurs once gives it away. Copies are
 documents as others are. Base spans are always replaced by their kind.
 
+Credentials that a text sets (``SECRET``) are spans of their own, besides the base and the terms.
+
 Pairs are formed only where n_te at its greatest, min(n_t, n_e), would reach ``generalise``;
 that loses no pair, and spares those of common words.
 
@@ -40,6 +42,8 @@ PATTERNS = {
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
 TERM = r"[\p{L}\p{M}\p{N}]++"
+#: A credential that is set in a text: a name for one, a sign of assignment, and 16 or more letters and digits.
+SECRET = r"(?i)\b(?:api[_-]?key|access[_-]?key|private[_-]?key|token|secret|passw(?:or)?d|pwd)\b[\x22\x27]?[\x20\t]*[:=][\x20\t]*[\x22\x27]?[A-Za-z0-9+/_=-]{16,}+"
 GENERALISE, REMOVE = 0.75, 0.95
 SPAN = "array<struct<s:int,e:int,v:string>>"
 
@@ -142,14 +146,15 @@ def masked(text: Column, base: Column) -> Column:
 
 
 def with_terms(rows: DataFrame) -> DataFrame:
-    """Adds ``base``: spans with kind, place and value, by kind and start; ``terms``: distinct terms; and
-    where there are base spans ``words``: every term with its place."""
+    """Adds ``base``: spans with kind, place and value, by kind and start; ``secrets``: as these; ``terms``:
+    distinct terms; and where there are base spans ``words``: every term with its place."""
     rows = rows.withColumns({f"_{k}": c for k, c in base_spans(F.col("text")).items()})
 
     def of(kind: str):
         return lambda x: F.struct(F.lit(kind).alias("kind"), x["s"].alias("s"), x["e"].alias("e"), x["v"].alias("v"))
 
     rows = rows.withColumn("base", F.concat(*[F.transform(F.col(f"_{k}"), of(k)) for k in KINDS])).drop(*[f"_{k}" for k in KINDS])
+    rows = rows.withColumn("secrets", F.transform(spans_of(F.col("text"), SECRET), of("secret")))
     rows = rows.withColumn("_open", masked(F.col("text"), F.col("base")))
     found = F.array_distinct(F.regexp_extract_all(F.col("_open"), F.lit(TERM), F.lit(0)))
     words = F.when(F.size("base") > 0, word_spans(F.col("_open"))).otherwise(F.array().cast(SPAN))
@@ -192,7 +197,7 @@ def numbered(docs: DataFrame) -> DataFrame:
 
 
 def detect(rows: DataFrame, generalise: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
-    """(_row, doc_id, base, told): base spans and the spans of disclosing terms, for every row of (_row, doc_id, text).
+    """(_row, doc_id, base, secrets, told): base spans, credentials and disclosing terms of every row of (_row, doc_id, text).
 
     What is found is staged together with the numbers of its rows.
     """
@@ -205,7 +210,7 @@ def detect(rows: DataFrame, generalise: float = GENERALISE, remove: float = REMO
     spans = F.collect_list(F.struct(F.col("s"), F.col("e"), F.concat(F.lit("term_"), F.col("action")).alias("kind")))
     told = words.join(marked, ["_row", "term"]).groupBy("_row").agg(F.transform(F.sort_array(spans), lambda x: F.struct(x["kind"].alias("kind"), x["s"].alias("s"), x["e"].alias("e"))).alias("told"))
     empty = F.array().cast("array<struct<kind:string,s:int,e:int>>")
-    return found.join(told, "_row", "left").select("_row", "doc_id", "base", F.coalesce("told", empty).alias("told"))
+    return found.join(told, "_row", "left").select("_row", "doc_id", "base", "secrets", F.coalesce("told", empty).alias("told"))
 
 
 def _of_kind(kind: str):
@@ -213,11 +218,16 @@ def _of_kind(kind: str):
 
 
 def digest(docs: DataFrame, **thresholds) -> DataFrame:
-    """(doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_terms)."""
+    """(doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_terms, n_secret, n_found); ``n_found`` counts all but terms."""
     found = detect(doc_table(docs).withColumn("_row", F.monotonically_increasing_id()), **thresholds)
     counts = [F.size(F.filter("base", _of_kind(k))).cast("long").alias(f"n_{k}") for k in KINDS]
-    plain = F.transform("base", lambda x: F.struct(x["kind"].alias("kind"), x["s"].alias("s"), x["e"].alias("e")))
-    return found.select("doc_id", *counts, F.sha2(listed(F.col("base")).cast("binary"), 256).alias("base_sha256"), listed(F.concat(plain, F.col("told"))).alias("spans"), F.size("told").cast("long").alias("n_terms"))
+
+    def plain(spans: str) -> Column:
+        return F.transform(spans, lambda x: F.struct(x["kind"].alias("kind"), x["s"].alias("s"), x["e"].alias("e")))
+
+    every = listed(F.concat(plain("base"), plain("secrets"), F.col("told")))
+    more = [F.size("told").cast("long").alias("n_terms"), F.size("secrets").cast("long").alias("n_secret"), (F.size("base") + F.size("secrets")).cast("long").alias("n_found")]
+    return found.select("doc_id", *counts, F.sha2(listed(plain("base")).cast("binary"), 256).alias("base_sha256"), every.alias("spans"), *more)
 
 
 def general_word(term: Column) -> Column:
@@ -243,7 +253,7 @@ def sanitise(docs: DataFrame, **thresholds) -> DataFrame:
         return general_word(F.substring(F.col("_t"), x["s"] + 1, x["e"] - x["s"]))
 
     put = F.concat(
-        F.transform("base", lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), F.concat(F.lit("<"), F.upper(x["kind"]), F.lit(">")).alias("put"))),
+        F.transform(F.concat("base", "secrets"), lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), F.concat(F.lit("<"), F.upper(x["kind"]), F.lit(">")).alias("put"))),
         F.transform("told", lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), F.when(x["kind"] == "term_removed", "").otherwise(of(x)).alias("put"))),
     )
     joined = found.select("doc_id", F.col("_t").alias("text"), F.sort_array(put).alias("spans"))

@@ -137,6 +137,15 @@ def test_pii_terms_whole_documents(spark):
     assert "orro" not in clean[0] and "77x" not in clean[0] and "qq" not in clean[1] and "qq" not in clean[2] and clean[10] == texts[10]
 
 
+def test_pii_secrets(spark):
+    texts = ['set token = "04dbebab91ab85687d33" now', "API_KEY:abcdefgh12345678/+==", "the token of love is = sweet", "a secret = short1", None, "mytoken = 04dbebab91ab85687d33", "pwd='Aa0-_Aa0-_Aa0-_Aa0' token=x"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r for r in pii.digest(df).collect()}
+    assert [got[i].n_secret for i in range(7)] == [1, 1, 0, 0, 0, 0, 1] and all(r.n_found == r.n_secret for r in got.values())
+    assert got[0].spans == "secret:4:33" and got[1].spans == f"secret:0:{len(texts[1])}"
+    assert {r.doc_id: r.text for r in pii.sanitise(df).collect()}[0] == 'set <SECRET>" now'
+
+
 def test_pii_sanitise_after_shuffles(spark):
     """Spans meet their own text whatever the partitions; what is generalised keeps its kind."""
     texts = [f"person Bird{'abcd'[i % 40 // 10]}{'abcdefghij'[i % 10]} of code A{i % 40} no {i % 40} sees mail{i % 40}@x.example.org and goes" for i in range(200)] + [None, "", "plain words only"]
