@@ -4,9 +4,14 @@ from __future__ import annotations
 
 import hashlib
 
-from pyspark.sql import DataFrame, SparkSession, Window
+import pandas as pd
+from pyspark.sql import DataFrame, Row, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
+from pyspark.sql.types import DoubleType
+
+from ..functions.rng import ABORT, CHILD, COUNT, SLOT, binomial_np, uniform01_np
+from ..plans.spec import level_sizes
 
 
 def as_of(left: DataFrame, right: DataFrame, keys: list[str], order: list[str], values: list[str]) -> DataFrame:
@@ -47,6 +52,85 @@ def nearest_on_line(points: DataFrame, coord: str, pieces: int = 64) -> DataFram
     return pairs.groupBy("pid").agg(F.min(F.struct(F.round(F.abs(F.col("_x") - F.col("_y")), 12), F.col("pid2").alias("pid2"))).alias("m")).select("pid", F.col("m.pid2").alias("pid2"))
 
 
+def nearest_in_plane(points: DataFrame, per_dim: int = 32) -> DataFrame:
+    """(pid, pid2): the nearest other point in all dimensions; of equal ones the smallest pid.
+
+    Points meet those of cells within a ring around their own. What is nearer than the ring
+    reaches is settled; the rest goes on with a ring twice as wide, until it covers everything.
+    """
+    names = [c for c in points.columns if c[0] == "x" and c[1:].isdigit()]
+    cell = {f"_g{j}": F.least(F.lit(per_dim - 1), F.floor(F.col(c) * per_dim)) for j, c in enumerate(names)}
+    keys = list(cell)
+    placed = points.select("pid", *names).withColumns(cell)
+    other = placed.select(F.col("pid").alias("pid2"), *[F.col(c).alias(f"_{c}") for c in names], *keys)
+    open_, ring, done = placed, 1, []
+    while True:
+        reach = open_
+        for k in keys:
+            reach = reach.withColumn(k, F.explode(F.sequence(F.greatest(F.lit(0), F.col(k) - ring), F.least(F.lit(per_dim - 1), F.col(k) + ring))))
+        away = sum(((F.col(c) - F.col(f"_{c}")) ** 2 for c in names), F.lit(0.0))
+        best = reach.join(other, keys).where("pid <> pid2").groupBy("pid").agg(F.min(F.struct(F.round(away, 12).alias("gap"), F.col("pid2").alias("pid2"))).alias("m"))
+        if ring >= per_dim:
+            done.append(best)
+            break
+        settled = best.where(F.col("m.gap") < F.lit((ring / per_dim) ** 2))
+        done.append(settled)
+        open_ = open_.join(settled.select("pid"), "pid", "left_anti").persist()
+        if open_.isEmpty():
+            break
+        ring *= 2
+    out = done[0]
+    for more in done[1:]:
+        out = out.unionByName(more)
+    return out.select("pid", F.col("m.pid2").alias("pid2"))
+
+
+def theta_pairs(small: DataFrame, other: DataFrame, low: str, high: str) -> DataFrame:
+    """Pairs with ``low`` of the first below ``high`` of the second; the first has to be small, and is sent out."""
+    return other.join(F.broadcast(small), F.col(low) < F.col(high))
+
+
+@udtf(returnType="leaf_id: bigint, draw_no: int, slot: int")
+class LeafPass:
+    """The leaf pass over a directory in SQL: leaf_pass(TABLE(SELECT leaf_id, f, bias_g ...), trials, points, seed)."""
+
+    def eval(self, leaf: Row, trials: int, points: int, seed: int):
+        import numpy as np
+
+        key = np.array([leaf["leaf_id"]])
+        draws = int(binomial_np(np.array([trials]), np.array([leaf["f"] / float(points) * leaf["bias_g"]]), seed, COUNT, key)[0])
+        for k in range(1, draws + 1):
+            yield leaf["leaf_id"], k, int(uniform01_np(seed, SLOT, key, np.array([k]))[0] * leaf["f"])
+
+
+@udtf(returnType="iter: bigint, visits: int, leaf_id: bigint")
+class TreeDescent:
+    """Early-abort paths above the leaves: tree_descent(leaves, f_max, seed, first, count)."""
+
+    def eval(self, leaves: int, f_max: int, seed: int, first: int, count: int):
+        import numpy as np
+
+        sizes = level_sizes(leaves, f_max)
+        at = lambda stream, i, level: float(uniform01_np(seed, stream, np.array([i]), np.array([level]))[0])
+        for i in range(first, first + count):
+            node, visits = 0, 0
+            for level in range(len(sizes) - 1, 0, -1):
+                node = node * f_max + int(at(CHILD, i, level) * min(f_max, sizes[level - 1] - node * f_max))
+                visits += 1
+                if level > 1 and at(ABORT, i, level) > min(f_max, sizes[level - 2] - node * f_max) / f_max:
+                    node = None
+                    break
+            yield i, visits, node
+
+
+@F.pandas_udf(DoubleType())
+def weighted_median(value: pd.Series, weight: pd.Series) -> float:
+    """The smallest value at which half of the weight is reached."""
+    order = value.argsort(kind="stable")
+    upto = weight.iloc[order].cumsum()
+    return float(value.iloc[order][(upto >= upto.iloc[-1] / 2 - 1e-12).to_numpy()].iloc[0]) if len(value) else None
+
+
 @udtf(returnType="leaf_id: bigint, draw_no: int, slot: int")
 class LeafDraws:
     """Draws with replacement of one leaf: leaf_draws(leaf_id, f, draws, seed)."""
@@ -60,3 +144,6 @@ class LeafDraws:
 def register(spark: SparkSession) -> None:
     """Makes the table functions known to SQL."""
     spark.udtf.register("leaf_draws", LeafDraws)
+    spark.udtf.register("leaf_pass", LeafPass)
+    spark.udtf.register("tree_descent", TreeDescent)
+    spark.udf.register("weighted_median", weighted_median)

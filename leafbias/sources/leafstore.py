@@ -30,6 +30,12 @@ def save(indexed: DataFrame, path: str, leaves_per_block: int = LEAVES_PER_BLOCK
     layout.coalesce(1).write.mode("overwrite").parquet(f"{path.rstrip('/')}/_layout")
 
 
+def save_bucketed(rows: DataFrame, table: str, path: str, buckets: int, key: str = "leaf_id") -> DataFrame:
+    """Writes ``rows`` as a table in buckets of ``key``; tables with as many buckets join on it without a shuffle."""
+    rows.repartition(buckets, key).write.bucketBy(buckets, key).sortBy(key).mode("overwrite").option("path", path).saveAsTable(table)
+    return rows.sparkSession.table(table)
+
+
 def load(spark: SparkSession, path: str) -> DataFrame:
     """The points of a store; ``block_id`` knows the store's own block size."""
     held = spark.read.parquet(f"{path.rstrip('/')}/_layout").first()[0]

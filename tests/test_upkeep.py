@@ -129,3 +129,25 @@ def test_keeper_survives_replays(spark, indexed, tmp_path):
     assert spark.read.parquet(f"{tmp_path}/keeper/points/version=1").select("leaf_id").distinct().count() <= 3
     once = spark.read.parquet(f"{tmp_path}/keeper/directory")
     assert once.agg(F.max("log_dens")).first()[0] >= held.agg(F.max(F.col("f") * 0)).first()[0]
+
+
+def test_bucketed_join_moves_nothing(spark, indexed, tmp_path):
+    a = leafstore.save_bucketed(indexed.select("leaf_id", "x0"), "bucketed_points", f"{tmp_path}/a", 4)
+    b = leafstore.save_bucketed(index.leaf_boxes(indexed), "bucketed_boxes", f"{tmp_path}/b", 4)
+    joined = a.join(b.hint("merge"), "leaf_id")
+    assert joined.count() == indexed.count()
+    assert "Exchange" not in joined._jdf.queryExecution().executedPlan().toString()
+    for t in ("bucketed_points", "bucketed_boxes"):
+        spark.sql(f"DROP TABLE {t}")
+
+
+def test_nearest_in_plane(spark):
+    from leafbias.operators.relational import nearest_in_plane
+
+    x = np.random.default_rng(6).random((200, 2)) ** 3
+    x[:5] = x[5:10]  # ties
+    df = spark.createDataFrame([(i, float(a), float(b)) for i, (a, b) in enumerate(x)], "pid long, x0 double, x1 double")
+    gap = np.round(((x[:, None] - x[None]) ** 2).sum(-1), 12)
+    np.fill_diagonal(gap, 9)
+    for per_dim in (4, 64):
+        assert {r.pid: r.pid2 for r in nearest_in_plane(df, per_dim).collect()} == dict(enumerate(gap.argmin(axis=1).tolist()))
