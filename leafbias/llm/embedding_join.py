@@ -2,7 +2,8 @@
 
 Unit vectors whose cosine is at least ``c`` lie within the Euclidean distance
 r = sqrt(2 - 2c). Pivots cut the vectors into cells, one for each pivot, and every vector
-lives in the cell of its nearest pivot. By the triangle inequality a vector x can only have
+lives in the cell of its nearest pivot. Pivots are the centres of a bounded sample's clusters,
+so that clusters become cells and few vectors lie near another one. By the triangle inequality a vector x can only have
 a partner y in another cell with pivot p if d(x, p) <= d(x, own pivot) + 2r, and, as the
 space is Euclidean, only if x is within r of the plane between the two pivots; it is
 replicated to the cells that pass both tests, and, as one copy of a pair is enough, only to
@@ -33,6 +34,8 @@ from .components import connected_components
 COSINE = 0.95
 #: Vectors a pivot and a block are meant for, and the most pivots (which bounds what is sent out).
 CELL, BLOCK, MAX_PIVOTS = 4096, 4096, 2048
+#: Sampled vectors for each pivot, and rounds in which pivots move to the means of what they hold.
+SAMPLED, MOVES = 16, 4
 
 
 def unit(vectors: np.ndarray) -> np.ndarray:
@@ -62,6 +65,27 @@ def points(vectors: DataFrame) -> DataFrame:
     return arrow_map(rows, work, "vec_id long, data binary")
 
 
+def spread_pivots(v: np.ndarray, count: int, seed: int = 11) -> np.ndarray:
+    """``count`` unit vectors amid the unit vectors ``v``: drawn far from each other, then moved to the means of their cells."""
+    rng = np.random.default_rng(seed)
+    count = min(count, len(v))
+    p = [v[0]]
+    gap = 2 - 2 * (v @ p[0])
+    while len(p) < count:
+        mass = np.cumsum(np.maximum(gap, 0.0))
+        k = int(np.searchsorted(mass, rng.random() * mass[-1])) if mass[-1] > 0 else len(p)
+        p.append(v[min(k, len(v) - 1)])
+        gap = np.minimum(gap, 2 - 2 * (v @ p[-1]))
+    p = np.array(p)
+    for _ in range(MOVES):
+        home = (v @ p.T).argmax(axis=1)
+        sums = np.zeros_like(p)
+        np.add.at(sums, home, v)
+        size = np.sqrt((sums * sums).sum(axis=1, keepdims=True))
+        p = np.where(size > 1e-9, sums / np.maximum(size, 1e-9), p)
+    return p
+
+
 class Pivots:
     """Pivots of one vector length, and the cells that a vector has to enter."""
 
@@ -132,9 +156,11 @@ def range_join(classes: DataFrame, cosine: float = COSINE, cell: int = CELL, blo
     """(id, links, root) partial link counts and spanning links of points (id, n, data) of one length."""
     spark = classes.sparkSession
     count = min(MAX_PIVOTS, max(1, -(-classes.count() // cell)))
-    chosen = [r["data"] for r in classes.orderBy(F.xxhash64("data"), "id").limit(count).select("data").collect()]
-    if not chosen:
+    # at most SAMPLED * MAX_PIVOTS vectors
+    sample = [r["data"] for r in classes.orderBy(F.xxhash64("data"), "id").limit(SAMPLED * count).select("data").collect()]
+    if not sample:
         return spark.createDataFrame([], "id long, links long, root long")
+    chosen = [x.tobytes() for x in spread_pivots(unit(_packed(sample)), count)]
     pivots = spark.sparkContext.broadcast((chosen, cosine))  # at most MAX_PIVOTS vectors
 
     def sizes(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:

@@ -87,6 +87,20 @@ BASE = [
 ]
 
 
+def test_embeddings_of_clusters_replicate_little():
+    """Pivots amid clusters: a vector of clustered data enters few other cells, of any number of clusters."""
+    rng = np.random.default_rng(7)
+    for clusters in (8, 40):
+        centres = rng.normal(size=(clusters, 48))
+        v = embedding_join.unit(np.repeat(centres, 2000 // clusters, axis=0) + 0.15 * rng.normal(size=(2000 // clusters * clusters, 48)))
+        v = v[rng.permutation(len(v))]
+        own = embedding_join.Pivots([x.tobytes() for x in embedding_join.spread_pivots(v[: 16 * clusters], clusters)], 0.95)
+        home, enter = own.enter(v)
+        assert enter.sum() < 0.5 * len(v) and np.bincount(home).max() < len(v) // 2
+        taken = embedding_join.Pivots([x.tobytes() for x in v[:clusters]], 0.95).enter(v)[1]
+        assert enter.sum() < 0.5 * taken.sum()
+
+
 def test_pii_base(spark, docs, none):
     rng = random.Random(3)
     texts = ["".join(rng.choice("aB1.@-+ ()52%_é😀x,\n") for _ in range(rng.randrange(80))) for _ in range(300)]
