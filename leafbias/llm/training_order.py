@@ -1,10 +1,14 @@
 """Token-ID / binary output (operator 9): fixed-stride shards in training order.
 
 Documents are tokenised and cut into sequences of at most ``LENGTH`` ids. The sequences
-are staged and numbered densely by their place there, and a keyed Feistel permutation with
-cycle-walking gives every number its global slot, so the training order is a function of the
-staged table and the key. Ids move once: rows go to the range partition of their slot; ``SHARD`` consecutive slots make one shard, whose payload
-holds one record of fixed stride for each slot. Slot s lies in shard s // SHARD at byte
+are staged, and numbered densely in the order of a hash of document and piece; a keyed Feistel
+permutation with cycle-walking gives every number its global slot, so the training order is a
+function of the documents and the key, whatever their files and partitions.
+
+Numbers are found over narrow rows, and come back to the staged ids as one array for each
+staging task: the ids are staged in buckets of tasks and meet their slots there. Ids move
+once: rows go to the range partition of their slot; ``SHARD`` consecutive slots make one
+shard, whose payload holds one record of fixed stride for each slot. Slot s lies in shard s // SHARD at byte
 (s % SHARD) * stride, so that a reader goes on sequentially from any slot.
 
 A record is: doc_id (int64), piece (int32), number of ids (int32), then the ids (uint16 for
@@ -30,6 +34,8 @@ from .common import arrow_map, delete_at_exit, mix64, shared_dir, staged
 from .packing import TOKENIZER, encoder, pieces
 
 LENGTH, SHARD, KEY = 1024, 1024, 20240607
+#: Sequences that one bucket of numbers is meant for.
+BUCKET_ROWS = 200_000
 HEAD = np.dtype([("doc_id", "<i8"), ("piece", "<i4"), ("n", "<i4")])
 
 
@@ -65,36 +71,57 @@ class Feistel:
 
 
 def numbered(rows: DataFrame) -> tuple[DataFrame, int]:
-    """``rows`` with a dense ``number`` from 0 by their ``_seq``, and how many there are.
+    """Narrow rows (doc_id, piece, ids_crc32, ...) with a dense ``number`` from 0, and how many there are.
 
-    ``_seq`` holds the task that staged a row and its place there; the tasks' counts, one
-    small row each, give the offsets, so that no row moves.
+    The order is that of a hash of document and piece, then these and the ids; rows that are
+    equal in all are one as good as another. Hash buckets are ranked by themselves, and their
+    counts give the offsets.
     """
-    task = F.shiftright("_seq", 33)
-    counts = staged(rows.groupBy(task.alias("_task")).agg(F.count(F.lit(1)).alias("n")), "counts")
-    total = counts.agg(F.sum("n")).first()[0] or 0
-    ahead = Window.orderBy("_task").rowsBetween(Window.unboundedPreceding, -1)  # a row for each staging task
-    offsets = counts.select("_task", F.coalesce(F.sum("n").over(ahead), F.lit(0)).alias("_ahead"))
-    placed = rows.withColumn("_task", task).join(F.broadcast(offsets), "_task")
-    return placed.withColumn("number", F.col("_ahead") + F.col("_seq").bitwiseAND(F.lit((1 << 33) - 1))).drop("_task", "_ahead", "_seq"), total
+    total = rows.count()
+    buckets = max(1, -(-total // BUCKET_ROWS))
+    rows = rows.withColumn("_h", F.xxhash64("doc_id", "piece")).withColumn("_b", F.pmod("_h", F.lit(buckets)))
+    counts = staged(rows.groupBy("_b").agg(F.count(F.lit(1)).alias("n")), "counts")
+    ahead = Window.orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)  # a row for each bucket
+    offsets = counts.select("_b", F.coalesce(F.sum("n").over(ahead), F.lit(0)).alias("_ahead"))
+    within = F.row_number().over(Window.partitionBy("_b").orderBy("_h", "doc_id", "piece", "ids_crc32"))
+    return rows.withColumn("_at", within).join(offsets, "_b").withColumn("number", F.col("_at") - 1 + F.col("_ahead")).drop("_h", "_b", "_at", "_ahead"), total
 
 
 def in_order(made: DataFrame, key: int = KEY) -> tuple[DataFrame, int]:
-    """Sequences (with ``_seq``) with their global ``slot``, and how many there are."""
-    rows, total = numbered(made)
+    """Staged sequences (with ``_task`` and ``_seq``, their staging task and place there) with their global ``slot``, and how many there are."""
+    narrow, total = numbered(made.select("_task", "_seq", "doc_id", "piece", "ids_crc32"))
 
     @F.pandas_udf("long")
     def slot(number: pd.Series) -> pd.Series:
         return pd.Series(Feistel(max(1, total), key).slot(number.to_numpy()))
 
-    return rows.withColumn("slot", slot("number")).drop("number"), total
+    placed = narrow.select("_task", "_seq", slot("number").alias("slot"))
+    of_task = placed.groupBy("_task").agg(F.transform(F.sort_array(F.collect_list(F.struct("_seq", "slot"))), lambda x: x["slot"]).alias("_slots"))
+    joined = made.join(of_task, "_task")  # buckets of tasks: only the slots move
+    return joined.withColumn("slot", F.element_at("_slots", F.col("_seq") + 1)).drop("_slots", "_task", "_seq"), total
+
+
+def staged_by_task(made: DataFrame) -> DataFrame:
+    """``made`` staged with ``_task`` and ``_seq``, in at least as many buckets of tasks as there are tasks; rows stay where they are written."""
+    spark, name = made.sparkSession, f"leafbias_sequences_{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/{name}"
+    # with fewer buckets than shuffle partitions the planner would move both sides of the join
+    tasks = max(1, made.rdd.getNumPartitions(), int(spark.conf.get("spark.sql.shuffle.partitions")))
+    rows = made.withColumn("_id", F.monotonically_increasing_id())
+    rows = rows.withColumns({"_task": F.shiftright("_id", 33), "_seq": F.col("_id").bitwiseAND(F.lit((1 << 33) - 1)).cast("int")}).drop("_id")
+    rows.write.bucketBy(min(tasks, 100_000), "_task").option("path", path).saveAsTable(name)
+    held = spark.table(name)
+    spark.sql(f"DROP TABLE {name}")  # the entry of the catalog; the files stay until the session ends
+    delete_at_exit(spark, path)
+    return held
 
 
 def shards(docs: DataFrame, length: int = LENGTH, shard: int = SHARD, key: int = KEY, tokenizer: str = TOKENIZER, folder: str | None = None) -> DataFrame:
     """(shard, first_slot, n, stride, id_bytes, payload): the training set as fixed-stride shards."""
     wide = 2 if encoder(tokenizer, folder).tokenizer.get_vocab_size() <= 1 << 16 else 4
-    made = pieces(docs, length, tokenizer, folder, id_bytes=wide).select("doc_id", "piece", "ids").withColumn("_seq", F.monotonically_increasing_id())
-    rows, total = in_order(staged(made, "sequences"), key)
+    made = pieces(docs, length, tokenizer, folder, id_bytes=wide).select("doc_id", "piece", "ids_crc32", "ids")
+    rows, total = in_order(staged_by_task(made), key)
+    rows = rows.drop("ids_crc32")
     rows = rows.withColumn("shard", F.floor(F.col("slot") / shard).cast("long"))
     stride = HEAD.itemsize + wide * length
 

@@ -501,6 +501,24 @@ def test_training_order_saved(spark, docs, tmp_path, monkeypatch):
     assert all(zlib.crc32(np.array(ids, "<u4").tobytes()) == r.ids_crc32 for (_, _, _, ids), r in zip(training_order.read_from(stored), listed))
 
 
+def test_training_order_is_of_the_documents(spark, docs, monkeypatch):
+    """Slots don't depend on partitions or on the order of rows, and ids don't move to be numbered."""
+    monkeypatch.setattr(training_order, "BUCKET_ROWS", 20)
+    more = docs.select("doc_id", "text").union(spark.range(300).selectExpr("id + 1000 AS doc_id", "repeat(concat('w', id % 7, ' '), id % 90) AS text")).union(docs.select("doc_id", "text").limit(3))
+    want = None
+    for parts in (1, 4, 13):
+        made = training_order.shards(more.repartition(parts, F.rand(parts)), length=64, shard=16)
+        got = sorted(map(tuple, training_order.listing(made).collect()))
+        want = want or got
+        assert got == want and [r[0] for r in got] == list(range(len(got)))
+    made = training_order.staged_by_task(training_order.pieces(more, 64, id_bytes=2))
+    rows, _ = training_order.in_order(made)
+    lines = rows.hint("merge")._jdf.queryExecution().executedPlan().toString().splitlines()
+    scan = next(i for i, line in enumerate(lines) if "FileScan" in line and ",ids#" in line)
+    depth = lines[scan].index("FileScan")
+    assert "Exchange" not in "".join(line for line in lines[:scan] if line.find("Exchange") in range(depth))
+
+
 def test_training_order_files(spark, docs, none, tmp_path):
     """Fixed-stride files: any slot is one seek away, and a second run leaves whole files."""
     made = training_order.shards(docs, length=64, shard=10).cache()
