@@ -89,7 +89,8 @@ def nc_metro(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def size_error_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ex.size_error_curve(ex.Bench(planted(spark, one_big()).drop("true_id")), [1.0, 2.0, 3.0, 4.0, 5.0], 3)
+    rows = ex.size_error_curve(ex.Bench(planted(spark, one_big()).drop("true_id")), [1.0, 2.0, 3.0, 4.0, 5.0], 3)
+    return rows.select("m_pct", "m", F.round("error_pct", 6).alias("error_pct"), F.round("theory_pct", 6).alias("theory_pct"))
 
 
 def grouping_matters(spark: SparkSession, sf_dir: str) -> DataFrame:

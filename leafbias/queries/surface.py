@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.rng import ACCEPT, CHILD, LEAF_SLOT, ORDER
+from ..functions.rng import ACCEPT, CHILD, LEAF_SLOT, ORDER, uniform01
 from ..operators import relational as rel
 from ..operators import samplers as sp
 from ..operators.index import build_directory, leaf_boxes
@@ -139,3 +139,66 @@ ORACLE_SQL["small_cluster_share"] = (
     f"a AS (SELECT true_id FROM drw JOIN idx USING (leaf_id, slot) JOIN pts USING (pid)), b AS (SELECT true_id FROM pts ORDER BY {_u(7, ORDER, 'pid')}, pid LIMIT 510) "
     "SELECT 'pass' AS method, true_id, count(*) AS n FROM a GROUP BY true_id UNION ALL SELECT 'uniform', true_id, count(*) FROM b GROUP BY true_id"
 )
+
+EXPONENTS = (0.5, 1.0, 2.0, 3.0)
+
+
+def small_cluster_by_exponent(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sample points in each of two clusters as the exponent grows; the published count needs one over three."""
+    from ..plans import experiments as ex
+    from ..sources.planted import planted
+
+    points = planted(spark, two()).persist()
+    bench, labels, out = ex.Bench(points.drop("true_id")), points.select("pid", "true_id"), None
+    for a in EXPONENTS:
+        drawn = bench.sample("pass", SampleSpec(510, a, 7)).join(labels, "pid").groupBy("true_id").agg(F.count(F.lit(1)).alias("n")).withColumn("a", F.lit(a))
+        out = drawn if out is None else out.unionByName(drawn)
+    return out.select("a", "true_id", "n")
+
+
+QUERIES["small_cluster_by_exponent"] = small_cluster_by_exponent
+_by = " UNION ALL ".join(f"SELECT * FROM (WITH {sql.directory(2, a)}, {sql.counts('510', 7)}, {sql.draws(7)} SELECT CAST({a} AS DOUBLE) AS a, true_id, count(*) AS n FROM drw JOIN idx USING (leaf_id, slot) JOIN pts USING (pid) GROUP BY true_id) q{k}" for k, a in enumerate(EXPONENTS))
+ORACLE_SQL["small_cluster_by_exponent"] = f"WITH {sql.indexed('', f_max=max_fanout(2), points=_two, dims=2)} {_by}"
+
+
+@query(f"WITH {_base()} SELECT pid, leaf_id FROM idx JOIN dir USING (leaf_id), st WHERE {_u(SEED, ORDER, 'pid')} < least(1.0, {M} / mass * bias_g)")
+def strata_thinned(spark, sf_dir):
+    """Leaves as strata of any number: each point with its leaf's fraction, by a join and not by a plan."""
+    spec = SampleSpec(M, 1.0, SEED)
+    i, d, s = _index(spark, sf_dir, "lineitem2d", spec)
+    fractions = sp.strata(d, spec, s)
+    return i.join(fractions, "leaf_id").where(uniform01(SEED, ORDER, "pid") < F.least(F.lit(1.0), F.col("fraction"))).select("pid", "leaf_id")
+
+
+_z2 = sql.zkey_sql(["x0", "x1"])
+
+
+@query(
+    f"WITH {sql.indexed('events2d')}, beg AS (SELECT leaf_id, min({_z2}) AS start_key FROM idx GROUP BY leaf_id), "
+    f"fresh AS (SELECT pid, {_z2} AS key FROM idx WHERE pid % 3 = 0), put AS (SELECT pid, coalesce(max(beg.leaf_id), 0) AS leaf_id FROM fresh LEFT JOIN beg ON start_key <= key GROUP BY pid), "
+    "al AS (SELECT pid, leaf_id FROM idx WHERE pid % 7 <> 0 UNION ALL SELECT pid + 10000000, leaf_id FROM put) SELECT leaf_id, count(*) AS f, CAST(sum(pid) AS BIGINT) AS pid_sum, CAST(count(*) - 1 AS INTEGER) AS top_slot FROM al GROUP BY leaf_id"
+)
+def updates_by_leaf(spark, sf_dir):
+    """What each leaf holds after updates: untouched leaves keep theirs, inserts go to the leaf of their curve range."""
+    from ..operators.index import apply_updates
+
+    indexed = packed(spark, sf_dir, "events2d")
+    gone = indexed.where("pid % 7 = 0").select(F.lit("delete").alias("op"), "pid", "x0", "x1")
+    fresh = indexed.where("pid % 3 = 0").select(F.lit("insert").alias("op"), (F.col("pid") + 10_000_000).alias("pid"), "x0", "x1")
+    after = apply_updates(indexed, gone.unionByName(fresh))
+    return after.groupBy("leaf_id").agg(F.count(F.lit(1)).alias("f"), F.sum("pid").alias("pid_sum"), F.max("slot").alias("top_slot"))
+
+
+def _size_errors() -> str:
+    from ..sources.planted import one_big
+
+    n = one_big().rows
+    parts = []
+    for share in (1.0, 2.0, 3.0, 4.0, 5.0):
+        m = round(n * share / 100)
+        sizes = " UNION ALL ".join(f"SELECT * FROM (WITH {sql.counts(str(m), 200 + s)} SELECT sum(draws) AS size FROM cnt) c{s}" for s in range(3))
+        parts.append(f"SELECT CAST({share} AS DOUBLE) AS m_pct, CAST({m} AS BIGINT) AS m, round(100 * avg(abs(size - {m})) / {m}, 6) AS error_pct, round(100 * sqrt(2 / (pi() * {m})), 6) AS theory_pct FROM ({sizes}) z{m}")
+    return f"WITH {sql.indexed('', f_max=max_fanout(3), points=planted_sql(one_big()), dims=3)}, {sql.directory(3)} " + " UNION ALL ".join(parts)
+
+
+ORACLE_SQL["size_error_curve"] = _size_errors()
