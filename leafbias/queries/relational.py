@@ -213,8 +213,8 @@ def agg_approximate(spark, sf_dir):
     return e.select("event_type", (F.abs(F.col("a") - F.col("n")) <= 0.1 * F.col("n")).alias("near"))
 
 
-@query()
+@query(f"SELECT CAST(3 AS BIGINT) AS leaf_id, CAST(k AS INTEGER) AS draw_no, CAST(floor({sql.uniform01_sql(7, 2, '3', 'k')} * 10) AS INTEGER) AS slot FROM range(1, 5) t(k)")
 def sql_leaf_draws(spark, sf_dir):
-    """The table function over a directory, in SQL."""
+    """Four draws of one leaf of ten points by a table function, from SQL."""
     rel.register(spark)
     return spark.sql("SELECT leaf_id, draw_no, slot FROM leaf_draws(3L, 10, 4, 7)")
