@@ -75,7 +75,7 @@ def main() -> None:
         time_of(f"kernel_stored_{tag}", lambda s: baselines.kernel_biased(dense, m, 1.0, seed=s, density_col="stored"))
 
     try:
-        load(spark, sf_dir, "lineitem3d").write.parquet(f"{work}/points3d")
+        load(spark, sf_dir, "lineitem3d").repartition(int(cpus)).write.parquet(f"{work}/points3d")  # the table is one file
         points = spark.read.parquet(f"{work}/points3d")
         n = points.count()
         stored(points.limit(5000), "warm")

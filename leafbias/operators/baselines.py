@@ -17,6 +17,8 @@ from ..sources.points import dims_of
 
 #: Kernel centres up to which they are sent to every executor.
 MAX_KERNELS = 20_000
+#: Kernels up to which meeting all is quicker than looking for near ones; the sums are the same.
+FEW = 2_000
 
 
 def uniform_fixed(points: DataFrame, m: int, seed: int = 7) -> DataFrame:
@@ -124,14 +126,18 @@ def kernel_model(points: DataFrame, k: int = 1000, bw_scale: float = 1.0, seed:
 def _bumps(x: np.ndarray, centres: np.ndarray, widths: np.ndarray) -> np.ndarray:
     """Sums of the product bumps of all ``centres`` at the points ``x``, some points at a time."""
     out = np.zeros(len(x))
-    step = max(1, (1 << 20) // max(1, len(centres)))
+    step = max(1, (1 << 17) // max(1, len(centres)))  # a block and its temporaries stay in a core's cache
+    x, c = x / widths, centres / widths
     for i in range(0, len(x), step):
-        value = np.ones((len(x[i : i + step]), len(centres)))
-        for j, b in enumerate(widths):
-            z = (x[i : i + step, j, None] - centres[None, :, j]) / b
-            value *= np.maximum(0.0, 1 - z * z) * (0.75 / b)
+        value = np.ones((len(x[i : i + step]), len(c)))
+        for j in range(len(widths)):
+            z = x[i : i + step, j, None] - c[None, :, j]
+            z *= z
+            np.subtract(1.0, z, out=z)
+            np.maximum(z, 0.0, out=z)
+            value *= z
         out[i : i + step] = value.sum(axis=1)
-    return out
+    return out * np.prod(0.75 / widths)
 
 
 def _bumps_near(x: np.ndarray, centres: np.ndarray, widths: np.ndarray, grid: dict[tuple, np.ndarray]) -> np.ndarray:
@@ -178,13 +184,14 @@ def kernel_density(points: DataFrame, k: int = 1000, bw_scale: float = 1.0, seed
     return points.withColumn("density", density(*names))
 
 
-def kernel_biased(points: DataFrame, m: int, a: float = 1.0, k: int = 1000, bw_scale: float = 1.0, seed: int = 7, density_col: str | None = None, neighbourhood: str = "cells") -> DataFrame:
+def kernel_biased(points: DataFrame, m: int, a: float = 1.0, k: int = 1000, bw_scale: float = 1.0, seed: int = 7, density_col: str | None = None, neighbourhood: str | None = None) -> DataFrame:
     """A point comes with probability alpha density^a, clipped and rescaled; the sum over all points is needed for every a.
 
     ``density_col`` names a density stored beforehand. For a < 0 densities are floored at the
     smallest positive one.
     """
-    dense = points.withColumnRenamed(density_col, "density") if density_col else kernel_density(points, k, bw_scale, seed + 4, neighbourhood)
+    # the factor takes some passes over all densities, which are worked out once
+    dense = points.withColumnRenamed(density_col, "density") if density_col else kernel_density(points, k, bw_scale, seed + 4, neighbourhood or ("all" if k <= FEW else "cells")).persist()
     floor = (dense.where("density > 0").agg(F.min("density")).first()[0] or 1.0) if a < 0 else 0.0
     rated = dense.withColumn("_rate", F.pow(F.greatest(F.col("density"), F.lit(floor)), F.lit(float(a))))
     alpha = _rescaled(rated.select(F.lit(1.0).alias("w"), F.col("_rate").alias("rate")), m)
