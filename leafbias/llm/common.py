@@ -97,14 +97,6 @@ def give_back() -> None:
         pass
 
 
-def texts_of(batch: pa.RecordBatch) -> tuple[pa.Array, pa.Array, np.ndarray, np.ndarray]:
-    """``doc_id`` column, text column, and the UTF-8 bytes and offsets of the texts."""
-    text = batch.column("text").cast(pa.large_string())
-    _, offsets, data = text.buffers()
-    at = np.frombuffer(offsets, np.int64)[text.offset : text.offset + len(text) + 1]
-    return batch.column("doc_id"), text, (np.frombuffer(data, np.uint8) if data else np.zeros(0, np.uint8)), at
-
-
 def slices(texts: pa.Array, limit: int) -> Iterator[tuple[int, int]]:
     """Ranges of rows with about ``limit`` bytes of text each."""
     size = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False))
