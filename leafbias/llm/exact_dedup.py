@@ -170,11 +170,11 @@ def admit(snapshot: Snapshot, batch: DataFrame, docs: DataFrame) -> DataFrame:
     groups = staged(grouped(batch), "batch")
     asked = screen(snapshot, groups).where("maybe").select("sha")
     pairs = staged(groups.join(asked, "sha").select("sha", F.col("keep_id").alias("new_id")).join(snapshot.buckets.select("sha", F.col("keep_id").alias("old_id"), F.col("n").alias("old_n")), "sha"), "positives")
-    wanted = pairs.select(F.explode(F.array("new_id", "old_id")).alias("doc_id")).distinct()
-    texts = doc_table(docs).join(wanted, "doc_id", "left_semi").select("doc_id", normalised(F.col("text")).alias("norm"))
+    wanted = pairs.select(F.explode(F.array("new_id", "old_id")).alias("_end")).distinct()
+    texts = doc_table(docs).join(wanted, F.col("doc_id").eqNullSafe(F.col("_end")), "left_semi").select("doc_id", normalised(F.col("text")).alias("norm"))
     texts = texts.withColumn("sha", F.unhex(F.sha2(F.col("norm").cast("binary"), 256)))
-    ends = pairs.select("sha", F.col("new_id").alias("doc_id")).union(pairs.select("sha", F.col("old_id").alias("doc_id"))).distinct()
-    checked = texts.join(ends, ["doc_id", "sha"]).groupBy("sha").agg((F.min("norm") == F.max("norm")).alias("same"))
+    ends = pairs.select(F.col("sha").alias("_sha"), F.col("new_id").alias("_end")).union(pairs.select("sha", "old_id")).distinct()
+    checked = texts.join(ends, (F.col("sha") == F.col("_sha")) & F.col("doc_id").eqNullSafe(F.col("_end"))).groupBy("sha").agg((F.min("norm") == F.max("norm")).alias("same"))
     hits = pairs.drop("new_id").join(checked, "sha")
     return groups.select("sha", F.col("keep_id").alias("new_id"), F.col("n").alias("new_n")).join(hits, "sha", "left")
 

@@ -277,6 +277,16 @@ def test_exact_dedup(spark, docs, none):
     assert kept.columns == docs.columns and {r.doc_id for r in kept.collect()} == {ids[0] for ids in groups.values()}
 
 
+def test_exact_dedup_checks_bytes_of_null_ids(spark):
+    """Representatives without an id are compared byte by byte as others are."""
+    df = spark.createDataFrame([(None, "same  text"), (None, "same text"), (3, "same text"), (None, "other"), (5, "last"), (9, "last")], "doc_id long, text string")
+    rows = exact_dedup.digests(df).withColumn("old", F.coalesce(F.col("doc_id") > 4, F.lit(True)))
+    came = exact_dedup.admit(exact_dedup.build_snapshot(rows.where("old")), rows.where("not old"), df).collect()
+    assert [(r.new_id, r.new_n, r.old_id, r.old_n, r.same) for r in came] == [(3, 1, None, 2, True)]
+    got = sorted(((r.doc_id, r.keep_id, r.group_size, r.kept) for r in exact_dedup.exact_dedup(df).collect()), key=str)
+    assert got == sorted([(None, 3, 3, False), (None, 3, 3, False), (3, 3, 3, True), (None, None, 1, True), (5, 5, 2, True), (9, 5, 2, False)], key=str)
+
+
 def test_fuse_filter():
     rng = np.random.default_rng(4)
     for n in (0, 1, 2, 10, 1000, 50_000):
