@@ -12,6 +12,7 @@ from leafbias.plans.spec import IndexStats, SampleSpec, level_sizes
 QUERIES = [
     "descent_visits",
     "descent_sample",
+    "descent_naive",
 ]
 
 
