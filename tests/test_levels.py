@@ -13,6 +13,7 @@ QUERIES = [
     "descent_visits",
     "descent_sample",
     "descent_naive",
+    "descent_uniform",
 ]
 
 
