@@ -14,6 +14,7 @@ QUERIES = [
     "descent_sample",
     "descent_naive",
     "descent_uniform",
+    "gross_size_forms",
 ]
 
 
