@@ -15,6 +15,7 @@ QUERIES = [
     "descent_naive",
     "descent_uniform",
     "gross_size_forms",
+    "cost_forms",
 ]
 
 
