@@ -16,6 +16,7 @@ QUERIES = [
     "descent_uniform",
     "gross_size_forms",
     "cost_forms",
+    "point_probability_descent",
 ]
 
 
