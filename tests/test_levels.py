@@ -17,6 +17,7 @@ QUERIES = [
     "gross_size_forms",
     "cost_forms",
     "point_probability_descent",
+    "sql_tree_descent",
 ]
 
 
