@@ -18,6 +18,7 @@ QUERIES = [
     "cost_forms",
     "point_probability_descent",
     "sql_tree_descent",
+    "batch_counts",
 ]
 
 
