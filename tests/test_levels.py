@@ -19,6 +19,7 @@ QUERIES = [
     "point_probability_descent",
     "sql_tree_descent",
     "batch_counts",
+    "batch_nodes",
 ]
 
 
