@@ -151,3 +151,14 @@ def test_nearest_in_plane(spark):
     np.fill_diagonal(gap, 9)
     for per_dim in (4, 64):
         assert {r.pid: r.pid2 for r in nearest_in_plane(df, per_dim).collect()} == dict(enumerate(gap.argmin(axis=1).tolist()))
+
+
+def test_nearest_on_line_with_copies(spark):
+    """Copies, equal distances on both sides, and places that round to the same: the smallest pid of all."""
+    from leafbias.operators.relational import nearest_on_line
+
+    x = [0.0, 0.5, 0.5, 1.0, 0.5, 0.25, 0.75, 0.5, 0.1, 0.1 + 1e-14, 0.1 + 2e-14, 0.4, 1.0]
+    pid = [40, 7, 9, 3, 5, 20, 21, 6, 33, 32, 31, 30, 2]
+    df = spark.createDataFrame(list(zip(pid, x)), "pid long, x0 double")
+    brute = {p: min((round(abs(a - b), 12), q) for q, b in zip(pid, x) if q != p)[1] for p, a in zip(pid, x)}
+    assert {r.pid: r.pid2 for r in nearest_on_line(df, "x0", 3).collect()} == brute
