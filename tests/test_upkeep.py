@@ -162,3 +162,19 @@ def test_nearest_on_line_with_copies(spark):
     df = spark.createDataFrame(list(zip(pid, x)), "pid long, x0 double")
     brute = {p: min((round(abs(a - b), 12), q) for q, b in zip(pid, x) if q != p)[1] for p, a in zip(pid, x)}
     assert {r.pid: r.pid2 for r in nearest_on_line(df, "x0", 3).collect()} == brute
+
+
+def test_nearest_in_plane_with_copies(spark):
+    """Many copies of few places: they are met once, and no pairs of copies are made."""
+    from leafbias.operators.relational import nearest_in_plane
+
+    rng = np.random.default_rng(5)
+    xy = np.concatenate([np.round(rng.random((30, 2)), 1).repeat(20, axis=0), [[0.0, 0.0], [1.0, 1.0]], np.round(rng.random((60, 2)), 3)])
+    pid = rng.permutation(len(xy))
+    df = spark.createDataFrame([(int(p), float(a), float(b)) for p, (a, b) in zip(pid, xy)], "pid long, x0 double, x1 double")
+    gap = np.round(((xy[:, None] - xy[None]) ** 2).sum(axis=2), 12)
+    np.fill_diagonal(gap, np.inf)
+    brute = {int(p): int(min(pid[np.flatnonzero(g == g.min())])) for p, g in zip(pid, gap)}
+    assert {r.pid: r.pid2 for r in nearest_in_plane(df).collect()} == brute
+    alone = spark.createDataFrame([(k, 0.3, 0.3) for k in range(5_000)], "pid long, x0 double, x1 double")
+    assert {(r.pid, r.pid2) for r in nearest_in_plane(alone).collect()} == {(0, 1), *((k, 0) for k in range(1, 5_000))}
