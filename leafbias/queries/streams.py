@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -21,12 +20,8 @@ def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return st.event_stream(spark, f"{sf_dir}/events.parquet")
 
 
-def _name() -> str:
-    return "t" + uuid.uuid4().hex
-
-
 def stream_tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = st.run_to_end(st.windowed_counts(_events(spark, sf_dir)), _name(), "complete")
+    rows = st.run_to_end(st.windowed_counts(_events(spark, sf_dir)), "complete")
     return rows.select(F.col("w.start").cast("timestamp_ntz").alias("day"), "event_type", "n", F.round("mean", 6).alias("mean"))
 
 
@@ -35,7 +30,7 @@ ORACLE_SQL["stream_tumbling"] = "SELECT date_trunc('day', ts) AS day, event_type
 
 
 def stream_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = st.run_to_end(st.windowed_counts(_events(spark, sf_dir), "1 day", "6 hours"), _name(), "complete")
+    rows = st.run_to_end(st.windowed_counts(_events(spark, sf_dir), "1 day", "6 hours"), "complete")
     return rows.groupBy("event_type").agg(F.sum("n").alias("n"))
 
 
@@ -44,7 +39,7 @@ ORACLE_SQL["stream_sliding"] = "SELECT event_type, CAST(4 * count(*) AS BIGINT)
 
 
 def stream_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = st.run_to_end(st.sessions(_events(spark, sf_dir)), _name(), "complete")
+    rows = st.run_to_end(st.sessions(_events(spark, sf_dir)), "complete")
     return rows.groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"), F.sum("n").alias("events"))
 
 
@@ -53,7 +48,7 @@ ORACLE_SQL["stream_sessions"] = "SELECT user_id, CAST(sum(fresh) AS BIGINT) AS s
 
 
 def stream_deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return st.run_to_end(st.deduplicated(_events(spark, sf_dir)), _name()).agg(F.count(F.lit(1)).alias("n"))
+    return st.run_to_end(st.deduplicated(_events(spark, sf_dir))).agg(F.count(F.lit(1)).alias("n"))
 
 
 QUERIES["stream_deduplicated"] = stream_deduplicated
@@ -62,7 +57,7 @@ ORACLE_SQL["stream_deduplicated"] = "SELECT count(DISTINCT event_id) AS n FROM e
 
 def stream_reservoir(spark: SparkSession, sf_dir: str) -> DataFrame:
     keep = st.stream_reservoir(None, 200)
-    st.run_to_end(_events(spark, sf_dir), "", each=keep)
+    st.run_to_end(_events(spark, sf_dir), each=keep)
     return spark.createDataFrame([(e,) for _, e in keep.rows], "event_id long")
 
 
@@ -74,7 +69,7 @@ def stream_static_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Events on the fly against a static table of users' first types."""
     static = spark.createDataFrame([("purchase", 1.0), ("view", 0.1)], "event_type string, rate double")
     joined = _events(spark, sf_dir).join(F.broadcast(static), "event_type").groupBy("event_type").agg(F.round(F.sum(F.col("value") * F.col("rate")), 4).alias("weighted"))
-    return st.run_to_end(joined, _name(), "complete")
+    return st.run_to_end(joined, "complete")
 
 
 QUERIES["stream_static_join"] = stream_static_join
@@ -101,7 +96,7 @@ def directory_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
         seen.append(number)
         keeper.apply(batch, number)  # a replay
 
-    st.run_to_end(stream, "", each=each, checkpoint=fresh_path(spark, "query"))
+    st.run_to_end(stream, each=each, checkpoint=fresh_path(spark, "query"))
     return keeper.directory.select("leaf_id", "f", F.round("log_vol", 6).alias("log_vol"), F.round("log_dens", 6).alias("log_dens"))
 
 
@@ -117,7 +112,7 @@ ORACLE_SQL["directory_stream"] = (
 def stream_leaf_counters(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Counts and extents of leaves as state; the last state of each leaf."""
     rows = _events(spark, sf_dir).select((F.col("user_id") % 50).cast("long").alias("leaf_id"), F.col("value").alias("x0"))
-    sent = st.run_to_end(st.leaf_counters(rows), _name(), "update")
+    sent = st.run_to_end(st.leaf_counters(rows), "update")
     return sent.groupBy("leaf_id").agg(F.max("n").alias("n"), F.min("lo").alias("lo"), F.max("hi").alias("hi"))
 
 
@@ -127,7 +122,7 @@ ORACLE_SQL["stream_leaf_counters"] = "SELECT CAST(user_id % 50 AS BIGINT) AS lea
 
 def stream_stream_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Purchases within a day after a click of the same user, both sides streams."""
-    return st.run_to_end(st.followed(_events(spark, sf_dir), "click", "purchase"), _name())
+    return st.run_to_end(st.followed(_events(spark, sf_dir), "click", "purchase"))
 
 
 QUERIES["stream_stream_join"] = stream_stream_join
@@ -137,7 +132,7 @@ ORACLE_SQL["stream_stream_join"] = "SELECT a.user_id, a.event_id, b.event_id AS
 def stream_window_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A sample of each day's events, biased by the day's count in cells of value: a grid kept by the stream."""
     cells = _events(spark, sf_dir).withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day").alias("w"), F.floor(F.col("value") / 10).alias("cell")).agg(F.count(F.lit(1)).alias("n"))
-    held = st.run_to_end(cells, _name(), "complete")
+    held = st.run_to_end(cells, "complete")
     day = held.groupBy(F.col("w.start").alias("day")).agg(F.sum(F.sqrt("n")).alias("mass"))
     chance = held.select(F.col("w.start").alias("day"), "cell", "n").join(day, "day").select("day", "cell", (F.least(F.lit(1.0), 5 / F.col("mass") / F.sqrt("n"))).alias("p"))
     events = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", F.date_trunc("day", F.col("ts").cast("timestamp")).alias("day"), F.floor(F.col("value") / 10).alias("cell"))

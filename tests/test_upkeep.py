@@ -178,3 +178,11 @@ def test_nearest_in_plane_with_copies(spark):
     assert {r.pid: r.pid2 for r in nearest_in_plane(df).collect()} == brute
     alone = spark.createDataFrame([(k, 0.3, 0.3) for k in range(5_000)], "pid long, x0 double, x1 double")
     assert {(r.pid, r.pid2) for r in nearest_in_plane(alone).collect()} == {(0, 1), *((k, 0) for k in range(1, 5_000))}
+
+
+@pytest.mark.parametrize("name", ["stream_sessions"])
+def test_streams_end_in_storage(spark, sf, name):
+    """Results of streams are files that tasks read, no table in the driver's memory."""
+    from leafbias.queries import streams
+
+    assert streams.QUERIES[name](spark, sf).inputFiles()
