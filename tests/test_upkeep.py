@@ -180,7 +180,7 @@ def test_nearest_in_plane_with_copies(spark):
     assert {(r.pid, r.pid2) for r in nearest_in_plane(alone).collect()} == {(0, 1), *((k, 0) for k in range(1, 5_000))}
 
 
-@pytest.mark.parametrize("name", ["stream_sessions"])
+@pytest.mark.parametrize("name", ["stream_sessions", "stream_deduplicated"])
 def test_streams_end_in_storage(spark, sf, name):
     """Results of streams are files that tasks read, no table in the driver's memory."""
     from leafbias.queries import streams
