@@ -9,6 +9,7 @@ import pytest
 
 QUERIES = [
     "directory_footprint",
+    "max_fanouts",
 ]
 
 
