@@ -10,6 +10,7 @@ import pytest
 QUERIES = [
     "directory_footprint",
     "max_fanouts",
+    "nc_match",
 ]
 
 
