@@ -213,8 +213,12 @@ def agg_approximate(spark, sf_dir):
     return e.select("event_type", (F.abs(F.col("a") - F.col("n")) <= 0.1 * F.col("n")).alias("near"))
 
 
-@query(f"SELECT CAST(3 AS BIGINT) AS leaf_id, CAST(k AS INTEGER) AS draw_no, CAST(floor({sql.uniform01_sql(7, 2, '3', 'k')} * 10) AS INTEGER) AS slot FROM range(1, 5) t(k)")
+@query(f"WITH {sql.indexed('orders2d')}, b AS (SELECT leaf_id, count(*) AS f FROM idx GROUP BY leaf_id) SELECT leaf_id, CAST(k AS INTEGER) AS draw_no, CAST(floor({sql.uniform01_sql(7, 2, 'leaf_id', 'k')} * f) AS INTEGER) AS slot FROM b, range(1, 5) t(k)")
 def sql_leaf_draws(spark, sf_dir):
-    """Four draws of one leaf of ten points by a table function, from SQL."""
+    """Four draws of each leaf of the orders by a table function, from SQL."""
+    from ..operators.index import leaf_boxes
+    from .index import packed
+
     rel.register(spark)
-    return spark.sql("SELECT leaf_id, draw_no, slot FROM leaf_draws(3L, 10, 4, 7)")
+    leaf_boxes(packed(spark, sf_dir, "orders2d")).select("leaf_id", "f").createOrReplaceTempView("_drawn_leaves")
+    return spark.sql("SELECT t.leaf_id, t.draw_no, t.slot FROM _drawn_leaves d, LATERAL leaf_draws(d.leaf_id, d.f, 4, 7) t")
