@@ -18,6 +18,7 @@ QUERIES = [
     "scripted_descent",
     "scripted_pass",
     "sql_leaf_draws",
+    "worked_example",
 ]
 
 
