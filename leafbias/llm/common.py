@@ -114,9 +114,12 @@ def word_hashes(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """
     split = pc.ascii_split_whitespace(texts.cast(pa.large_string()))
     coded = split.flatten().dictionary_encode()
-    words = coded.dictionary.cast(pa.large_binary()).to_pylist()
-    table = np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, len(words))
-    real = np.fromiter(map(len, words), np.int64, len(words)) > 0  # white space at an end leaves an empty one
+    words = coded.dictionary
+    _, offsets, data = words.buffers()
+    ends = np.frombuffer(offsets, np.int64)[words.offset : words.offset + len(words) + 1] if len(words) else np.zeros(1, np.int64)
+    raw, bound = data.to_pybytes() if data is not None else b"", ends.tolist()
+    table = np.fromiter((xxhash.xxh64_intdigest(raw[a:z]) for a, z in zip(bound, bound[1:])), np.uint64, len(words))
+    real = np.diff(ends) > 0  # white space at an end leaves an empty one
     at = coded.indices.to_numpy()
     keep = real[at]
     upto = np.concatenate([[0], np.cumsum(keep)])

@@ -1,4 +1,4 @@
-"""Suffix arrays by Larsson-Sadakane refinement and common prefixes by Kasai, in numpy.
+"""Suffix arrays by Larsson-Sadakane refinement to a depth, and common prefixes by Kasai, in numpy.
 
 A text is an array of bytes (uint8) or of any other symbols (uint64), such as hashes of words.
 """
@@ -14,46 +14,91 @@ def _words(text: np.ndarray) -> np.ndarray:
     return np.lib.stride_tricks.sliding_window_view(padded, 8)[: len(text)].copy().view(">u8").ravel().astype(np.uint64)
 
 
-def suffix_array(text: np.ndarray, depth: int) -> np.ndarray:
-    """Places of ``text`` in the order of their suffixes, exact to at least ``depth`` symbols.
+def _by_group(group: np.ndarray, follow: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The order of the pairs (group, follow), and which of them differ from the one before; ``group`` ascends."""
+    low, at = int(follow.max()).bit_length(), (len(group) - 1).bit_length()
+    pairs = group << low
+    pairs |= follow
+    if int(group[-1]).bit_length() + low + at < 64:  # a pair and its place in one number: sorting numbers is several times faster
+        pairs <<= at
+        pairs |= np.arange(len(group))
+        pairs.sort()
+        by = pairs & ((1 << at) - 1)
+        pairs >>= at
+    else:
+        by = np.argsort(pairs, kind="stable")
+        pairs = pairs[by]
+    return by, np.concatenate([[True], pairs[1:] != pairs[:-1]])
+
+
+def _steps(depth: int, h: int) -> list[int]:
+    """What is added to the depth in each round: it doubles, and ends at ``depth``."""
+    out = []
+    while h < depth:
+        out.append(min(h, depth - h))
+        h += out[-1]
+    return out
+
+
+def ranked(text: np.ndarray, depth: int, inside: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Places of ``text`` (those ``inside``) in the order of their suffixes' first ``depth`` symbols, and whether these differ from the ones before.
 
     The first order is by eight bytes, or by one symbol of another kind. Each round doubles
-    the depth and sorts only groups that are still tied, by the rank of the suffix that
-    follows; what lies after the end sorts first.
+    the depth, the last one ends at ``depth``, and sorts only groups that are still tied, by the
+    rank of the suffix that follows; what lies after the end sorts first. Places whose rank
+    no later round asks for are left out.
     """
     n = len(text)
     if not n:
-        return np.zeros(0, np.int64)
+        return np.zeros(0, np.int64), np.zeros(0, bool)
     if text.dtype == np.uint8:
         h, key = 8, _words(text)
-        # a suffix that ends within eight bytes comes before one that goes on with zeros
-        left = np.minimum(n - np.arange(n), 8).astype(np.uint8)
-        order = np.lexsort((left, key)) if (key[-8:] & np.uint64(0xFF) == 0).any() and (text == 0).any() else np.argsort(key, kind="stable")
-        fresh = np.concatenate([[True], (key[order][1:] != key[order][:-1]) | (left[order][1:] != left[order][:-1])])
+        if (text == 0).any():  # a suffix that ends within eight bytes comes before one that goes on with zeros
+            left = np.minimum(n - np.arange(n), 8).astype(np.uint8)
+            order = np.lexsort((left, key))
+            left, key = left[order], key[order]
+            fresh = np.concatenate([[True], (key[1:] != key[:-1]) | (left[1:] != left[:-1])])
+        else:
+            order = np.argsort(key)
+            key = key[order]
+            fresh = np.concatenate([[True], key[1:] != key[:-1]])
     else:
-        h, order = 1, np.argsort(text, kind="stable")
-        fresh = np.concatenate([[True], text[order][1:] != text[order][:-1]])
-    rank = np.empty(n, np.int64)
-    group = np.flatnonzero(fresh)[np.cumsum(fresh) - 1]
-    rank[order] = group
-    while h < depth:
-        size = np.diff(np.append(np.flatnonzero(fresh), n))
-        tied = np.flatnonzero(np.repeat(size > 1, size))
-        if not len(tied):
+        h, order = 1, np.argsort(text)
+        key = text[order]
+        fresh = np.concatenate([[True], key[1:] != key[:-1]])
+    steps = _steps(depth, h)
+    rank = np.zeros(n + max(steps, default=0), np.int32 if n < 1 << 31 else np.int64)  # from one; what lies after the end has zero
+    asked = [inside]  # after each round, from the last one back
+    for s in reversed(steps) if inside is not None else ():
+        more = asked[-1].copy()
+        more[s:] |= asked[-1][: max(n - s, 0)]
+        asked.append(more)
+    asked = asked[::-1] if inside is not None else [None] * (len(steps) + 1)
+    for s, now in zip([0, *steps], asked):
+        if s:
+            size = np.diff(np.append(np.flatnonzero(fresh), len(order)))
+            several = size > 1
+            tied = np.flatnonzero(np.repeat(several, size))
+            at = order[tied]
+            by, fresh[tied] = _by_group(np.repeat(np.arange(several.sum()), size[several]), rank[at + s])
+            order[tied] = at[by]
+        if now is not None:
+            held = now[order]
+            if not held.all():
+                group = np.cumsum(fresh)[held]
+                order, fresh = order[held], np.concatenate([[True], group[1:] != group[:-1]])[: len(group)]
+        if fresh.all():
             break
-        at = order[tied]
-        after = at + h
-        follow = np.where(after < n, rank[np.minimum(after, n - 1)] + 1, 0)
-        mixed = (group[tied] << 32) | follow
-        by = np.argsort(mixed, kind="stable")
-        at, mixed = at[by], mixed[by]
-        order[tied] = at
-        new = np.concatenate([[True], mixed[1:] != mixed[:-1]])
-        fresh[tied] = new
-        group = np.flatnonzero(fresh)[np.cumsum(fresh) - 1]
-        rank[order[tied]] = group[tied]
-        h *= 2
-    return order
+        rank[order] = np.cumsum(fresh)
+    if inside is not None and not inside[order].all():  # all are told apart before the last round
+        held = inside[order]
+        order, fresh = order[held], fresh[held]
+    return order, fresh
+
+
+def suffix_array(text: np.ndarray, depth: int) -> np.ndarray:
+    """Places of ``text`` in the order of their suffixes' first ``depth`` symbols."""
+    return ranked(text, depth)[0]
 
 
 def common_prefixes(text: np.ndarray, order: np.ndarray, lanes: list[tuple[int, int]], cap: int) -> np.ndarray:
@@ -109,18 +154,18 @@ def _matches(text: np.ndarray, lanes: list[tuple[int, int]], length: int) -> tup
     inside = np.zeros(len(text), bool)
     for s, e in lanes:
         inside[s:e] = True
-    order = suffix_array(text, length)
-    order = order[inside[order]]
-    return order, common_prefixes(text, order, lanes, length)[order] >= length if len(order) else np.zeros(0, bool)
+    order, fresh = ranked(text, length, inside)
+    return order, ~fresh
 
 
-def repeated(text: np.ndarray, lanes: list[tuple[int, int]], length: int) -> np.ndarray:
-    """Which places of ``lanes`` start a string of ``length`` symbols that starts at another place of theirs too."""
-    flag = np.zeros(len(text), bool)
+def repeated(text: np.ndarray, lanes: list[tuple[int, int]], length: int) -> tuple[np.ndarray, np.ndarray]:
+    """Which places of ``lanes`` start a string of ``length`` symbols that starts at another place of theirs too, and one place for each string."""
+    flag, one = np.zeros(len(text), bool), np.zeros(len(text), bool)
     order, same = _matches(text, lanes, length)
     flag[order[same]] = True
     flag[order[:-1][same[1:]]] = True
-    return flag
+    one[order[~same]] = True
+    return flag, one
 
 
 def repeated_across(text: np.ndarray, lanes: list[tuple[int, int]], length: int, low: np.ndarray, high: np.ndarray) -> np.ndarray:

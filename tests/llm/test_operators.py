@@ -10,6 +10,7 @@ import re
 import zlib
 
 import numpy as np
+import pandas as pd
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -620,3 +621,37 @@ def test_passages(spark):
     for options in ({}, {"large": 2, "shard_bytes": 800}):
         got = {r.doc_id: (r.n_passages, r.passage_words) for r in substring_dedup.substring_dedup(df, passage=12, phrase=4, **options).collect()}
         assert [got[i] for i in range(len(texts))] == want
+
+
+def test_ranked_to_a_depth():
+    from leafbias.llm.suffix_array import ranked
+
+    rng = np.random.default_rng(3)
+    for text in (rng.integers(97, 99, 400).astype(np.uint8), rng.integers(0, 2, 400).astype(np.uint8), np.frombuffer(b"ab" * 150, np.uint8), rng.integers(0, 3, 300).astype(np.uint64)):
+        inside = np.zeros(len(text), bool)
+        inside[20:120] = inside[130:250] = True
+        for depth in (8, 13, 40):
+            order, fresh = ranked(text, depth, inside)
+            heads = [text[i : i + depth].tolist() for i in order]
+            assert sorted(order.tolist()) == np.flatnonzero(inside).tolist() and heads == sorted(heads)
+            assert fresh.tolist() == [i == 0 or heads[i] != heads[i - 1] for i in range(len(heads))]
+
+
+def test_a_shard_hands_out_one_run_for_each_range():
+    """A large group's runs don't grow with its segments, and merging them finds what its shards share."""
+    rng, length, n, buckets = random.Random(8), 40, 120, 4
+    bits = ["".join(rng.choice("abc") for _ in range(30)) for _ in range(6)]
+    for words in (False, True):
+        texts = ["".join(rng.choice(bits) for _ in range(2)) + str(i) for i in range(n)]
+        data = [(np.frombuffer(t.encode(), np.uint8).astype(np.uint64) if words else np.frombuffer(t.encode(), np.uint8)).tobytes() for t in texts]
+        rows = [(5, i, words, d, i, i, buckets) for i, d in enumerate(data)]
+        shards = [pd.DataFrame(rows[k::3], columns=["anchor", "content", "words", "data", "low", "high", "buckets"]) for k in range(3)]
+        marked = pd.concat([substring_dedup._shard(s, {words: length}) for s in shards])
+        runs = marked[marked["bucket"] >= 0]
+        assert 0 < len(runs) <= 3 * buckets
+        ranges = pd.concat([marked[marked["bucket"] < 0], *[substring_dedup._merged(r, {words: length}) for _, r in runs.groupby("bucket")]])
+        got = [set() for _ in texts]
+        for c, lo, hi in zip(ranges["content"], ranges["lo"], ranges["hi"]):
+            got[c] |= set(range(lo, hi))
+        seen = collections.Counter(w for t in texts for w in ({t[i : i + length] for i in range(len(t) - length + 1)} if words else [t[i : i + length] for i in range(len(t) - length + 1)]))
+        assert got == [{i + j for i in range(len(t) - length + 1) if seen[t[i : i + length]] > 1 for j in range(length)} for t in texts]
