@@ -186,3 +186,12 @@ def test_streams_end_in_storage(spark, sf, name):
     from leafbias.queries import streams
 
     assert streams.QUERIES[name](spark, sf).inputFiles()
+
+
+def test_deduplicated_over_files(spark, sf, tmp_path):
+    """Files follow one another and hold all times: no event is too late, and copies in other files are dropped."""
+    from leafbias.queries import streams
+
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    events.unionByName(events.where("event_id % 3 = 0")).repartition(4).write.parquet(str(tmp_path / "events.parquet"))
+    assert streams.stream_deduplicated(spark, str(tmp_path)).first().n == events.select("event_id").distinct().count()
